@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from signedviews.llm import batched_bpe, binary_ids, pii
+from signedviews.llm import batched_bpe, binary_ids, golay_simhash, pii
 
 BYTE_BPE = "byte_bpe_50k.json"
 
@@ -29,6 +29,10 @@ def op1_token_id_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return binary_ids.token_files(documents(spark, sf_dir), tokenizer_path())
 
 
+def op3_golay_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return golay_simhash.near_duplicates(documents(spark, sf_dir))
+
+
 def op4_batched_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return batched_bpe.encode_decode(documents(spark, sf_dir), tokenizer_path())
 
@@ -37,6 +41,6 @@ def op8_pii_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.detect(documents(spark, sf_dir))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_token_id_files, op4_batched_bpe, op8_pii_spans)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_token_id_files, op3_golay_simhash, op4_batched_bpe, op8_pii_spans)}
 
 ORACLE_SQL: dict[str, str] = {}
