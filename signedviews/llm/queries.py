@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from signedviews.llm import batched_bpe, binary_ids, golay_simhash, pii
+from signedviews.llm import batched_bpe, binary_ids, golay_simhash, kn_quality, pii, weak_toxicity
 
 BYTE_BPE = "byte_bpe_50k.json"
 
@@ -41,6 +41,14 @@ def op8_pii_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.detect(documents(spark, sf_dir))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_token_id_files, op3_golay_simhash, op4_batched_bpe, op8_pii_spans)}
+def op9_weak_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return weak_toxicity.scored(documents(spark, sf_dir), table(spark, sf_dir, "labels"))
+
+
+def op10_kn_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return kn_quality.judged(documents(spark, sf_dir), table(spark, sf_dir, "labels"))
+
+
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_token_id_files, op3_golay_simhash, op4_batched_bpe, op8_pii_spans, op9_weak_toxicity, op10_kn_quality)}
 
 ORACLE_SQL: dict[str, str] = {}
