@@ -13,6 +13,7 @@ from __future__ import annotations
 
 import hashlib
 import json
+from itertools import chain, filterfalse
 
 import numpy as np
 import pyarrow as pa
@@ -20,7 +21,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from signedviews.llm.binary_ids import PIECES
+from signedviews.llm.binary_ids import cut
 from signedviews.llm.common import map_slices
 
 NONE = np.iinfo(np.int64).max
@@ -56,8 +57,7 @@ class BatchedBpe:
         self.special = {t["content"]: t["id"] for t in spec.get("added_tokens", [])}
         for token, i in self.special.items():
             self.token_bytes[i] = token.encode()
-        self.cut = regex.compile("(" + "|".join(regex.escape(t) for t in sorted(self.special, key=len, reverse=True)) + ")") if self.special else None
-        self.pieces = regex.compile(PIECES)
+        self.special_cut = regex.compile("(" + "|".join(regex.escape(t) for t in sorted(self.special, key=len, reverse=True)) + ")") if self.special else None
         self.seen: dict[str, bytes] = {}
 
     def _rank(self, sym: np.ndarray, inside: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -110,22 +110,23 @@ class BatchedBpe:
     def encode(self, texts: list[str]) -> list[bytes]:
         """Each text's ids as little-endian unsigned 32-bit integers."""
         split = [self._split(t) for t in texts]
-        if len(self.seen) > self.CACHE:
-            self.seen.clear()
-            self.seen.update((t, np.array([i], dtype="<u4").tobytes()) for t, i in self.special.items())
-        new = list(set().union(*split) - self.seen.keys()) if split else []
+        new = list(set(filterfalse(self.seen.__contains__, chain.from_iterable(split))))
         for i in range(0, len(new), 50_000):
             part = new[i : i + 50_000]
             self.seen.update(zip(part, (ids.tobytes() for ids in self.merge([p.encode("utf-8", "surrogatepass") for p in part])), strict=True))
         get = self.seen.__getitem__
-        return [b"".join(map(get, s)) for s in split]
+        out = [b"".join(map(get, s)) for s in split]
+        if len(self.seen) > self.CACHE:
+            for p in new:
+                del self.seen[p]
+        return out
 
     def _split(self, text: str) -> list[str]:
-        if self.cut and any(t in text for t in self.special):
+        if self.special_cut and any(t in text for t in self.special):
             for t, i in self.special.items():
                 self.seen[t] = np.array([i], dtype="<u4").tobytes()
-            return [p for part in self.cut.split(text) for p in ([part] if part in self.special else self.pieces.findall(part))]
-        return self.pieces.findall(text)
+            return [p for part in self.special_cut.split(text) for p in ([part] if part in self.special else cut(part))]
+        return cut(text)
 
     def decode(self, ids: np.ndarray) -> str:
         return b"".join(map(self.token_bytes.__getitem__, ids.tolist())).decode("utf-8", "replace")

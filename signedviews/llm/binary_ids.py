@@ -12,9 +12,12 @@ the same doc_id stand next to each other, ordered by their ids' checksum; an emp
 from __future__ import annotations
 
 import hashlib
+import re
 import struct
 import zlib
+from array import array
 from collections.abc import Iterator
+from itertools import chain, filterfalse
 
 import numpy as np
 import pyarrow as pa
@@ -27,6 +30,10 @@ from signedviews.llm.common import filesystem, get_buffer, map_slices, new_folde
 
 #: Fixed value: the pattern of byte-level BPE that splits a text before the merges.
 PIECES = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
+#: The same cuts by Python's faster engine, for texts of ASCII and the Latin letters up to U+017F only.
+OTHER_CHARACTER = re.compile(r"[^\t\n\r -~À-ÖØ-öø-ſ]")
+LATIN_PIECES = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?[A-Za-zÀ-ÖØ-öø-ſ]+| ?[0-9]+| ?[^\t\n\r 0-9A-Za-zÀ-ÖØ-öø-ſ]+|\s+(?!\S)|\s+")
+ANY_PIECES = regex.compile(PIECES)
 MAGIC = b"ZIDS0001"
 TAIL = struct.Struct("<QQ8s")
 #: Fitting the dictionary uses so many documents at most; it only affects size, never content.
@@ -35,6 +42,10 @@ SHARD_DOCUMENTS = 8192
 _encoders: dict[str, "LibraryEncoder"] = {}
 
 
+def cut(text: str) -> list[str]:
+    return (ANY_PIECES if OTHER_CHARACTER.search(text) else LATIN_PIECES).findall(text)
+
+
 class LibraryEncoder:
     """ids by the tokenizers library, which sees each distinct piece of text once while it stays cached."""
 
@@ -55,21 +66,37 @@ class LibraryEncoder:
         pre = spec.get("pre_tokenizer") or {}
         self.by_piece = pre.get("type") == "ByteLevel" and pre.get("use_regex", True) and not pre.get("add_prefix_space") and not spec.get("normalizer")
         self.added = [t["content"] for t in spec.get("added_tokens", [])]
-        self.pieces = regex.compile(PIECES)
         self.seen: dict[str, bytes] = {}
+        end = self.tokenizer.encode("\n", add_special_tokens=False).ids
+        self.end = end[0] if len(end) == 1 else None
+
+    def _encode_pieces(self, pieces: list[str]) -> None:
+        """Words that follow a space go to the library a thousand at a time, with line ends between them: those are pieces of their own and one id."""
+        joined = [p for p in pieces if p[0] == " " and p[1:].isalpha()] if self.end is not None else []
+        for i in range(0, len(joined), 20_000):
+            groups = [joined[j : j + 1000] for j in range(i, min(i + 20_000, len(joined)), 1000)]
+            for group, e in zip(groups, self.tokenizer.encode_batch_fast(["\n".join(g) for g in groups], add_special_tokens=False), strict=True):
+                ids = np.array(e.ids, dtype="<u4")
+                ends = np.flatnonzero(ids == self.end)
+                starts, stops, raw = [0, *(4 * ends + 4).tolist()], [*(4 * ends).tolist(), 4 * ids.size], ids.tobytes()
+                self.seen.update(zip(group, [raw[a:b] for a, b in zip(starts, stops, strict=True)], strict=True))
+        rest = [p for p in pieces if p not in self.seen] if joined else pieces
+        for i in range(0, len(rest), 20_000):
+            part = rest[i : i + 20_000]
+            self.seen.update(zip(part, (array("I", e.ids).tobytes() for e in self.tokenizer.encode_batch_fast(part, add_special_tokens=False)), strict=True))
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Each text's ids as little-endian unsigned 32-bit integers."""
         whole = [not self.by_piece or any(a in t for a in self.added) for t in texts]
-        split = [[] if w else self.pieces.findall(t) for t, w in zip(texts, whole, strict=True)]
-        if len(self.seen) > self.CACHE:
-            self.seen.clear()
-        new = list(set().union(*split) - self.seen.keys()) if split else []
-        for i in range(0, len(new), 20_000):
-            part = new[i : i + 20_000]
-            self.seen.update(zip(part, (np.array(e.ids, dtype="<u4").tobytes() for e in self.tokenizer.encode_batch_fast(part, add_special_tokens=False)), strict=True))
+        split = [[] if w else cut(t) for t, w in zip(texts, whole, strict=True)]
+        new = list(set(filterfalse(self.seen.__contains__, chain.from_iterable(split))))
+        self._encode_pieces(new)
         get = self.seen.__getitem__
-        return [np.array(self.tokenizer.encode(t, add_special_tokens=False).ids, dtype="<u4").tobytes() if w else b"".join(map(get, s)) for t, w, s in zip(texts, whole, split, strict=True)]
+        out = [np.array(self.tokenizer.encode(t, add_special_tokens=False).ids, dtype="<u4").tobytes() if w else b"".join(map(get, s)) for t, w, s in zip(texts, whole, split, strict=True)]
+        if len(self.seen) > self.CACHE:
+            for p in new:
+                del self.seen[p]
+        return out
 
 
 def encoder(path: str) -> LibraryEncoder:
