@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from signedviews.llm import batched_bpe, binary_ids, golay_simhash, kn_quality, pii, weak_toxicity
+from signedviews.llm import batched_bpe, binary_ids, byte_cnn, decontaminate, golay_simhash, kn_quality, permutation_index, pii, weak_toxicity
 
 BYTE_BPE = "byte_bpe_50k.json"
 
@@ -37,6 +37,18 @@ def op4_batched_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return batched_bpe.encode_decode(documents(spark, sf_dir), tokenizer_path())
 
 
+def op5_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.contaminated(documents(spark, sf_dir), table(spark, sf_dir, "benchmark"))
+
+
+def op6_byte_cnn(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return byte_cnn.identified(documents(spark, sf_dir))
+
+
+def op7_permutation_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return permutation_index.neighbours(table(spark, sf_dir, "embeddings"))
+
+
 def op8_pii_spans(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.detect(documents(spark, sf_dir))
 
@@ -49,6 +61,6 @@ def op10_kn_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return kn_quality.judged(documents(spark, sf_dir), table(spark, sf_dir, "labels"))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_token_id_files, op3_golay_simhash, op4_batched_bpe, op8_pii_spans, op9_weak_toxicity, op10_kn_quality)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_token_id_files, op3_golay_simhash, op4_batched_bpe, op5_decontaminate, op6_byte_cnn, op7_permutation_index, op8_pii_spans, op9_weak_toxicity, op10_kn_quality)}
 
 ORACLE_SQL: dict[str, str] = {}
