@@ -209,16 +209,18 @@ def search(index: Index, texts: list[str | None]) -> list[set[int]]:
         terms = np.unique(number[s:e])
         found = block_max_wand(index, terms[terms >= 0].tolist())
         if found:
-            own = shingles(split[d][s - begin[d] : e - begin[d]])
+            own = split[d][s - begin[d] : e - begin[d]]
             out[d].update(index.ids[i] for i, _ in found if verified(index.shingles[i], own))
     return out
 
 
-def verified(item: tuple[set, set, set], passage: set[bytes]) -> bool:
+def verified(item: tuple[set, set, set], passage: list[bytes]) -> bool:
+    """Whether enough of the item, its question and its answer stand in the passage; a part of fewer words than a shingle is looked for as it is."""
+    own, text = shingles(passage), b" %b " % b" ".join(passage)
+    held = lambda s: s in own or (s.count(b" ") < SHINGLE - 1 and b" %b " % s in text)
+    share = lambda part: sum(map(held, part)) / len(part) if part else 1.0
     whole, question, answer = item
-    share = lambda part: len(part & passage) / len(part) if part else 1.0
-    contained = lambda part: share(part) if part and any(b" " in s for s in part) else 1.0
-    return share(whole) >= OVERLAP and contained(question) >= PART and contained(answer) >= PART
+    return share(whole) >= OVERLAP and share(question) >= PART and share(answer) >= PART
 
 
 _indexes: dict[str, Index] = {}
