@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from signedviews.llm import batched_bpe, binary_ids, byte_cnn, decontaminate, golay_simhash, kn_quality, permutation_index, pii, weak_toxicity
+from signedviews.llm import batched_bpe, binary_ids, byte_cnn, decontaminate, ef_trie, golay_simhash, kn_quality, permutation_index, pii, weak_toxicity
 
 BYTE_BPE = "byte_bpe_50k.json"
 
@@ -29,6 +29,10 @@ def op1_token_id_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return binary_ids.token_files(documents(spark, sf_dir), tokenizer_path())
 
 
+def op2_elias_fano_trie(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ef_trie.scored(documents(spark, sf_dir))
+
+
 def op3_golay_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return golay_simhash.near_duplicates(documents(spark, sf_dir))
 
@@ -61,6 +65,6 @@ def op10_kn_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return kn_quality.judged(documents(spark, sf_dir), table(spark, sf_dir, "labels"))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_token_id_files, op3_golay_simhash, op4_batched_bpe, op5_decontaminate, op6_byte_cnn, op7_permutation_index, op8_pii_spans, op9_weak_toxicity, op10_kn_quality)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_token_id_files, op2_elias_fano_trie, op3_golay_simhash, op4_batched_bpe, op5_decontaminate, op6_byte_cnn, op7_permutation_index, op8_pii_spans, op9_weak_toxicity, op10_kn_quality)}
 
 ORACLE_SQL: dict[str, str] = {}
