@@ -28,7 +28,7 @@ from signedviews.llm.common import drop_folder, new_folder, slices, stage_table
 from signedviews.llm.lookup import Lookup, keep_ids, write_lookup
 
 ORDER, QUANTILE, PRIOR_BYTES, SYMBOLS = 5, 0.995, 64, 257
-SLICE = 2_000_000
+SLICE = 1_000_000
 
 
 def grams(texts: list[str | None], order: int = ORDER) -> tuple[np.ndarray, np.ndarray]:
