@@ -13,7 +13,6 @@ from __future__ import annotations
 
 import hashlib
 import json
-from itertools import chain, filterfalse
 
 import numpy as np
 import pyarrow as pa
@@ -21,7 +20,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from signedviews.llm.binary_ids import cut
+from signedviews.llm.binary_ids import cut, fill, looked_up
 from signedviews.llm.common import map_slices
 
 NONE = np.iinfo(np.int64).max
@@ -110,12 +109,12 @@ class BatchedBpe:
     def encode(self, texts: list[str]) -> list[bytes]:
         """Each text's ids as little-endian unsigned 32-bit integers."""
         split = [self._split(t) for t in texts]
-        new = list(set(filterfalse(self.seen.__contains__, chain.from_iterable(split))))
+        found, new = looked_up(self.seen, split)
         for i in range(0, len(new), 50_000):
             part = new[i : i + 50_000]
             self.seen.update(zip(part, (ids.tobytes() for ids in self.merge([p.encode("utf-8", "surrogatepass") for p in part])), strict=True))
-        get = self.seen.__getitem__
-        out = [b"".join(map(get, s)) for s in split]
+        fill(self.seen, split, found)
+        out = [b"".join(f) for f in found]
         if len(self.seen) > self.CACHE:
             for p in new:
                 del self.seen[p]

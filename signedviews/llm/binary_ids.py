@@ -17,7 +17,6 @@ import struct
 import zlib
 from array import array
 from collections.abc import Iterator
-from itertools import chain, filterfalse
 
 import numpy as np
 import pyarrow as pa
@@ -37,7 +36,7 @@ ANY_PIECES = regex.compile(PIECES)
 MAGIC = b"ZIDS0001"
 TAIL = struct.Struct("<QQ8s")
 #: Fitting the dictionary uses so many documents at most; it only affects size, never content.
-DICTIONARY_SAMPLE, DICTIONARY_BYTES, LEVEL = 800, 64 * 1024, 3
+DICTIONARY_SAMPLE, DICTIONARY_BYTES, LEVEL = 800, 64 * 1024, 1
 SHARD_DOCUMENTS = 8192
 _encoders: dict[str, "LibraryEncoder"] = {}
 
@@ -46,10 +45,34 @@ def cut(text: str) -> list[str]:
     return (ANY_PIECES if OTHER_CHARACTER.search(text) else LATIN_PIECES).findall(text)
 
 
+def looked_up(seen: dict[str, bytes], split: list[list[str]]) -> tuple[list[list[bytes | None]], list[str]]:
+    """Of each text's pieces their ids, None for those not seen yet, and the distinct ones of these."""
+    found = [list(map(seen.get, pieces)) for pieces in split]
+    new: set[str] = set()
+    for pieces, ids in zip(split, found, strict=True):
+        new.update(pieces[i] for i in gaps(ids))
+    return found, list(new)
+
+
+def gaps(ids: list[bytes | None]) -> list[int]:
+    out, at = [], -1
+    try:
+        while True:
+            out.append(at := ids.index(None, at + 1))
+    except ValueError:
+        return out
+
+
+def fill(seen: dict[str, bytes], split: list[list[str]], found: list[list[bytes | None]]) -> None:
+    for pieces, ids in zip(split, found, strict=True):
+        for i in gaps(ids):
+            ids[i] = seen[pieces[i]]
+
+
 class LibraryEncoder:
     """ids by the tokenizers library, which sees each distinct piece of text once while it stays cached."""
 
-    CACHE = 400_000
+    CACHE = 900_000
 
     def __init__(self, path: str):
         import json
@@ -89,10 +112,10 @@ class LibraryEncoder:
         """Each text's ids as little-endian unsigned 32-bit integers."""
         whole = [not self.by_piece or any(a in t for a in self.added) for t in texts]
         split = [[] if w else cut(t) for t, w in zip(texts, whole, strict=True)]
-        new = list(set(filterfalse(self.seen.__contains__, chain.from_iterable(split))))
+        found, new = looked_up(self.seen, split)
         self._encode_pieces(new)
-        get = self.seen.__getitem__
-        out = [np.array(self.tokenizer.encode(t, add_special_tokens=False).ids, dtype="<u4").tobytes() if w else b"".join(map(get, s)) for t, w, s in zip(texts, whole, split, strict=True)]
+        fill(self.seen, split, found)
+        out = [np.array(self.tokenizer.encode(t, add_special_tokens=False).ids, dtype="<u4").tobytes() if w else b"".join(f) for t, w, f in zip(texts, whole, found, strict=True)]
         if len(self.seen) > self.CACHE:
             for p in new:
                 del self.seen[p]
