@@ -80,8 +80,11 @@ def new_folder(spark: SparkSession, name: str) -> str:
 
 
 def stage_table(df: DataFrame, uri: str) -> DataFrame:
-    """Cuts the lineage: the frame as a table in the shared folder, which survives lost executors."""
-    df.write.mode("overwrite").parquet(uri)
+    """Cuts the lineage: the frame as a table in the shared folder, which survives lost executors.
+
+    Zstandard, because Snappy's buffers outside the heap wait for a collection, and many small files fill them.
+    """
+    df.write.mode("overwrite").option("compression", "zstd").parquet(uri)
     return df.sparkSession.read.schema(df.schema).parquet(uri)
 
 
