@@ -44,10 +44,17 @@ def view_states(run: Run) -> DataFrame:
     return _running(run.initial, changes, steps, run.view.output)
 
 
+def _states(run: Run) -> tuple[DataFrame, DataFrame]:
+    """View and source states of a run, persisted with it: one row for each event or update, used by every level."""
+    if "states" not in run.notes:
+        run.notes["states"] = view_states(run).persist(), source_states(run).persist()
+    return run.notes["states"]
+
+
 def _matches(run: Run) -> DataFrame:
     """(at, first, last, n): of each view state the first and last source state that equals it."""
-    v, s = view_states(run), source_states(run).withColumnRenamed("at", "_s")
-    return v.join(s, PRINTS, "left").groupBy("at").agg(F.min("_s").alias("first"), F.max("_s").alias("last"), F.count("_s").alias("n"))
+    v, s = _states(run)
+    return v.join(s.withColumnRenamed("at", "_s"), PRINTS, "left").groupBy("at").agg(F.min("_s").alias("first"), F.max("_s").alias("last"), F.count("_s").alias("n"))
 
 
 def convergent(run: Run) -> bool:
@@ -73,7 +80,8 @@ def consistent(run: Run, mode: str = "pairwise") -> bool:
     if mode == "pairwise":
         w = Window.orderBy("at").rowsBetween(Window.unboundedPreceding, -1)
         return m.withColumn("_before", F.max("first").over(w)).where(F.col("_before") > F.col("last")).isEmpty()
-    v, s = view_states(run), source_states(run).withColumnRenamed("at", "_s")
+    v, s = _states(run)
+    s = s.withColumnRenamed("at", "_s")
     sets = v.join(s, PRINTS).groupBy("at").agg(F.array_sort(F.collect_set("_s")).alias("m"))
     lists = sets.agg(F.array_sort(F.collect_list(F.struct("at", "m"))).alias("l"))
     # the smallest match not below the one before; -1 once there is none
@@ -87,12 +95,16 @@ def strongly_consistent(run: Run) -> bool:
 
 def complete(run: Run) -> bool:
     """Strongly consistent, and every source state shows."""
-    return strongly_consistent(run) and source_states(run).join(view_states(run).select(*PRINTS), PRINTS, "left_anti").isEmpty()
+    return strongly_consistent(run) and _states(run)[1].join(_states(run)[0].select(*PRINTS), PRINTS, "left_anti").isEmpty()
 
 
 def levels(runs: list[Run]) -> DataFrame:
     """(algo and five booleans) of each run."""
-    rows = [(r.algo, convergent(r), weakly_consistent(r), consistent(r), strongly_consistent(r), complete(r)) for r in runs]
+    rows = []
+    for r in runs:
+        ends, weak = convergent(r), weakly_consistent(r)
+        ordered = weak and consistent(r)
+        rows.append((r.algo, ends, weak, ordered, ordered and ends, ordered and ends and complete(r)))
     return runs[0].src.spark.createDataFrame(rows, "algo string, convergent boolean, weakly_consistent boolean, consistent boolean, strongly_consistent boolean, complete boolean")
 
 

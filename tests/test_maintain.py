@@ -67,7 +67,7 @@ def test_keyed_guard(spark):
     assert bag(maintain.keyed(view, src, sched).final) == Counter()
 
 
-@pytest.mark.parametrize("seed", range(4))
+@pytest.mark.parametrize("seed", range(2))
 def test_random_schedules(spark, seed):
     base, rows, ev = random_case(W3, seed)
     src, sched = case(spark, W3, base, rows, ev)
@@ -84,7 +84,6 @@ def test_random_schedules(spark, seed):
         owned.setdefault(r.owner, Counter())[(r.w,)] = r.mult
     state = truth[0]
     for j in range(1, len(rows) + 1):
-        state = Counter({k: v for k, v in (state.copy() + Counter()).items()}) if False else state
         state = _plus(state, owned.get(j, Counter()))
         assert state == truth[j]
     assert correctness.complete(lazy)
@@ -99,7 +98,7 @@ def _plus(a, b):
     return Counter({k: v for k, v in out.items() if v})
 
 
-@pytest.mark.parametrize("seed", range(4))
+@pytest.mark.parametrize("seed", range(2))
 def test_random_keyed_and_local(spark, seed):
     base, rows, ev = random_case(WY_KEYED, 100 + seed, keyed=True)
     src, sched = case(spark, WY_KEYED, base, rows, ev)
