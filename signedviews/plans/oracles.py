@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-from signedviews.plans.workloads import LINE_TIES, RULES, SYNTHETIC_K, VIEWS
+from signedviews.plans import examples
+from signedviews.plans.workloads import RULES, SYNTHETIC_K, VIEWS
 from signedviews.sources.updates import PRIME, SPAN, Rule
 
 ORACLES: dict[str, str] = {}
@@ -202,4 +203,4 @@ for _n in (3, 6, 11):
     _io.append(f"SELECT CAST({_n} AS BIGINT) AS k, 'best' AS schedule, CAST(a AS BIGINT) AS io1, CAST(b AS BIGINT) AS io2 FROM ({_one})")
     _io.append(f"SELECT CAST({_n} AS BIGINT), 'worst', CAST(a + p AS BIGINT), CAST(b + 5 * p AS BIGINT) FROM ({_one}), ({_two})")
 ORACLES["synthetic_io_observed"] = " UNION ALL ".join(_io)
-assert LINE_TIES
+ORACLES |= {"example_suite": examples.suite_sql(), "levels": examples.level_sql()}

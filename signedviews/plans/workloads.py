@@ -13,6 +13,7 @@ from signedviews.functions import correctness, cost, signed
 from signedviews.functions.cost import CostParams
 from signedviews.functions.signed import MULT
 from signedviews.operators import aggregates, maintain
+from signedviews.plans import examples
 from signedviews.plans.model import Relation, ViewSpec, ViewSum
 from signedviews.sources import schedule, updates
 from signedviews.sources.source_log import SourceLog, chains
@@ -206,11 +207,12 @@ def starved_updates(spark: SparkSession, folder: str) -> DataFrame:
 
 @query
 def levels(spark: SparkSession, folder: str) -> DataFrame:
-    """Which levels of correctness each method keeps on a log of 12 updates under overlapping queries."""
-    view = VIEWS["supp_line"]
-    src = source(spark, folder, view, limit=12)
-    sched = at(spark, src, "lag3")
-    return correctness.levels([maintain.basic(view, src, sched), maintain.eager(view, src, sched), maintain.lazy(view, src, sched), maintain.mirror(view, src), maintain.recompute(view, src, sched, 4, timeline=True)])
+    return examples.level_table(spark)
+
+
+@query
+def example_suite(spark: SparkSession, folder: str) -> DataFrame:
+    return examples.suite(spark)
 
 
 @query

@@ -5,18 +5,12 @@ from __future__ import annotations
 import random
 from collections import Counter
 
-from signedviews.plans.model import Relation, ViewSpec
+from signedviews.plans.examples import EX5, EXAMPLES, STRAY, W2, W3, WY, WY_KEYED, case
 from signedviews.plans.refmachine import TinyView
 from signedviews.plans.terms import Update
-from signedviews.sources import schedule
-from signedviews.sources.source_log import SourceLog
 
-COLUMNS = {"r1": ("w", "x"), "r2": ("x2", "y"), "r3": ("y3", "z")}
-R1, R2, R3 = (Relation(n, c) for n, c in COLUMNS.items())
-W2 = ViewSpec("w2", (R1, R2), (("x", "x2"),), (("w", "w"),))
-WY = ViewSpec("wy", (R1, R2), (("x", "x2"),), (("w", "w"), ("y", "y")))
-WY_KEYED = ViewSpec("wyk", (Relation("r1", ("w", "x"), key=("w",)), Relation("r2", ("x2", "y"), key=("y",))), (("x", "x2"),), (("w", "w"), ("y", "y")))
-W3 = ViewSpec("w3", (R1, R2, R3), (("x", "x2"), ("y", "y3")), (("w", "w"),))
+__all__ = ["EX5", "EXAMPLES", "STRAY", "W2", "W3", "WY", "WY_KEYED", "case"]
+
 TINY = {
     "w2": TinyView(("r1", "r2"), lambda a, b: a[1] == b[0], lambda a, b: (a[0],)),
     "wy": TinyView(("r1", "r2"), lambda a, b: a[1] == b[0], lambda a, b: (a[0], b[1])),
@@ -26,36 +20,10 @@ TINY["wyk"] = TINY["wy"]
 KEYS = {"r1": lambda r: r[0], "r2": lambda r: r[1]}
 VIEW_KEYS = {"r1": lambda t: t[0], "r2": lambda t: t[1]}
 
-#: name: view, base, updates (relation, sign, row), ev, final under the uncompensated method, truth
-EXAMPLES = {
-    "ex1": (W2, {"r1": [(1, 2)], "r2": [(2, 4)]}, [("r2", 1, (2, 3))], [1], {(1,): 2}, {(1,): 2}),
-    "ex2": (W2, {"r1": [(1, 2)], "r2": []}, [("r2", 1, (2, 3)), ("r1", 1, (4, 2))], [2, 2], {(1,): 1, (4,): 2}, {(1,): 1, (4,): 1}),
-    "ex3": (WY, {"r1": [(1, 2)], "r2": [(2, 3)]}, [("r1", -1, (1, 2)), ("r2", -1, (2, 3))], [2, 2], {(1, 3): 1}, {}),
-    "ex4": (W3, {"r1": [(1, 2)], "r2": [], "r3": []}, [("r1", 1, (4, 2)), ("r3", 1, (5, 3)), ("r2", 1, (2, 5))], [3, 3, 3], {(1,): 2, (4,): 3}, {(1,): 1, (4,): 1}),
-    "ex7": (W3, {"r1": [(1, 2)], "r2": [], "r3": []}, [("r1", 1, (4, 2)), ("r3", 1, (5, 3)), ("r2", 1, (2, 5))], [2, 3, 3], {(1,): 2, (4,): 2}, {(1,): 1, (4,): 1}),
-    "ex8": (W2, {"r1": [(1, 2), (4, 2)], "r2": [(2, 3)]}, [("r1", -1, (4, 2)), ("r2", -1, (2, 3))], [2, 2], {(4,): 1}, {}),
-    "ex9": (W2, {"r1": [(1, 2), (4, 2)], "r2": []}, [("r1", -1, (4, 2)), ("r2", 1, (2, 3))], [2, 2], {(1,): 1, (4,): -1}, {(1,): 1}),
-}
-EX5 = (WY_KEYED, {"r1": [(1, 2)], "r2": [(2, 3)]}, [("r2", 1, (2, 4)), ("r1", 1, (3, 2)), ("r1", -1, (1, 2))], [3, 3, 3])
-#: An insert and a delete of the same row while its query is pending.
-STRAY = (WY_KEYED, {"r1": [(1, 2)], "r2": []}, [("r2", 1, (2, 3)), ("r2", -1, (2, 3))], [2, 2])
-
-
 def updates_of(rows) -> list[Update]:
     return [Update(j, rel, sign, row) for j, (rel, sign, row) in enumerate(rows, 1)]
 
 
-def source(spark, view, base, rows) -> SourceLog:
-    kinds = {n: ", ".join(f"{c} bigint" for c in view.relation(n).columns) for n in view.names}
-    frames = {n: spark.createDataFrame(base[n], kinds[n]) for n in view.names}
-    logs = {n: spark.createDataFrame([(j, s, *row) for j, (rel, s, row) in enumerate(rows, 1) if rel == n], f"seq bigint, sgn int, {kinds[n]}") for n in view.names}
-    return SourceLog(frames, logs)
-
-
-def case(spark, view, base, rows, ev):
-    return source(spark, view, base, rows), schedule.from_pairs(spark, list(enumerate(ev, 1)))
-
-
 def bag(df) -> Counter:
     return Counter({tuple(r[c] for c in df.columns if c != "mult"): r["mult"] for r in df.collect()})
 
