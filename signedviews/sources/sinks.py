@@ -17,11 +17,11 @@ def write_view(view: DataFrame, path: str, epoch: int) -> str:
     """Writes the view as a version of its own and then moves the pointer: readers see the old one or the new one, a replayed epoch overwrites itself."""
     spark, target = view.sparkSession, f"{path}/version={epoch}"
     view.write.mode("overwrite").parquet(target)
-    fs, tmp = _fs(spark, f"{path}/_current.{epoch}.tmp")
+    fs, tmp = _fs(spark, f"{path}/current.{epoch}.tmp")
     out = fs.create(tmp, True)
     out.write(bytearray(json.dumps({"epoch": epoch, "path": target}).encode()))
     out.close()
-    _, current = _fs(spark, f"{path}/_current")
+    _, current = _fs(spark, f"{path}/current.json")
     fs.delete(current, False)
     if not fs.rename(tmp, current):
         raise OSError(f"could not move the pointer of {path}")
@@ -29,10 +29,10 @@ def write_view(view: DataFrame, path: str, epoch: int) -> str:
 
 
 def current(spark: SparkSession, path: str) -> dict | None:
-    fs, p = _fs(spark, f"{path}/_current")
+    fs, p = _fs(spark, f"{path}/current.json")
     if not fs.exists(p):
         return None
-    return json.loads(spark.read.text(f"{path}/_current").first()[0])
+    return json.loads(spark.read.text(f"{path}/current.json").first()[0])
 
 
 def read_view(spark: SparkSession, path: str) -> DataFrame:
