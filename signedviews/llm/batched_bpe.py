@@ -35,7 +35,7 @@ def printable_bytes() -> dict[str, int]:
 
 
 class BatchedBpe:
-    CACHE = 400_000
+    CACHE = 250_000
 
     def __init__(self, path: str):
         with open(path, encoding="utf-8") as f:

@@ -88,6 +88,17 @@ def stage_table(df: DataFrame, uri: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(uri)
 
 
+def stage_packed(df: DataFrame, uri: str, rows: int = 1_000_000) -> DataFrame:
+    """The same, read back in as few partitions as its rows need: what is small goes through further groupings and joins without a shuffle."""
+    out = stage_table(df, uri)
+    return out.coalesce(max(1, -(-out.count() // rows)))
+
+
+def packed_like(df: DataFrame, other: DataFrame) -> DataFrame:
+    """In as many partitions as another packed frame."""
+    return df.coalesce(max(1, other.rdd.getNumPartitions()))
+
+
 def drop_folder(spark: SparkSession, uri: str) -> None:
     path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(uri)
     path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)

@@ -5,6 +5,7 @@ byte 1). Gram counts of all trusted documents are summed per task, then by key;
 continuation counts. Each order has three discounts from its counts of counts. The probabilities of seen
 grams and the back-off weights of seen contexts come from joins of the sharded count tables; they are
 written as sorted shard files, against which a task joins the distinct grams of a slice of documents.
+Count tables are read back in as few partitions as their rows need, so small ones are joined in place.
 
 A document's surprise is minus the mean log10 probability of its bytes, with PRIOR_BYTES bytes at the
 trusted mean added, so that a few characters alone do not decide; perplexity is 10 to that power. A
@@ -24,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from signedviews.llm.common import drop_folder, new_folder, slices, stage_table
+from signedviews.llm.common import drop_folder, new_folder, slices, stage_packed, stage_table
 from signedviews.llm.lookup import Lookup, keep_ids, write_lookup
 
 ORDER, QUANTILE, PRIOR_BYTES, SYMBOLS = 5, 0.995, 64, 257
@@ -81,10 +82,10 @@ def gram_counts(docs: DataFrame, trusted: Lookup, order: int = ORDER) -> DataFra
 
 def build(counts: DataFrame, folder: str, order: int = ORDER) -> list[tuple]:
     """The model's shard files: level 2k holds probabilities of k-grams, level 2k + 1 back-off weights of their contexts."""
-    levels = {order: stage_table(counts, f"{folder}/level-{order}")}
+    levels = {order: stage_packed(counts, f"{folder}/level-{order}")}
     for k in range(order - 1, 0, -1):
         suffix = F.col("key").bitwiseAND(F.lit((1 << 8 * k) - 1))
-        levels[k] = stage_table(levels[k + 1].groupBy(suffix.alias("key")).agg(F.count("*").alias("c")), f"{folder}/level-{k}")
+        levels[k] = stage_packed(levels[k + 1].groupBy(suffix.alias("key")).agg(F.count("*").alias("c")), f"{folder}/level-{k}")
     lower, parts = None, []
     for k in range(1, order + 1):
         n = levels[k].agg(*(F.count(F.when(F.col("c") == i, 1)).alias(f"n{i}") for i in range(1, 5))).first()
@@ -94,7 +95,7 @@ def build(counts: DataFrame, folder: str, order: int = ORDER) -> list[tuple]:
         contexts = rows.groupBy("context").agg(F.sum("c").alias("total"), F.sum("d").alias("mass")).select("context", "total", (F.col("mass") / F.col("total")).alias("weight"))
         rows = rows.join(contexts, "context").withColumn("suffix", F.col("key").bitwiseAND(F.lit((1 << 8 * (k - 1)) - 1)))
         rows = rows.withColumn("below", F.lit(1.0 / SYMBOLS)) if lower is None else rows.join(lower.select(F.col("key").alias("suffix"), F.col("p").alias("below")), "suffix")
-        lower = stage_table(rows.select("key", ((F.col("c") - F.col("d")) / F.col("total") + F.col("weight") * F.col("below")).alias("p")), f"{folder}/p-{k}")
+        lower = stage_packed(rows.select("key", ((F.col("c") - F.col("d")) / F.col("total") + F.col("weight") * F.col("below")).alias("p")), f"{folder}/p-{k}")
         parts += [lower.select(F.lit(2 * k).alias("level"), "key", F.col("p").alias("val")), contexts.select(F.lit(2 * k + 1).alias("level"), F.col("context").alias("key"), F.col("weight").alias("val"))]
     table = parts[0]
     for p in parts[1:]:
