@@ -9,11 +9,13 @@ Count tables are read back in as few partitions as their rows need, so small one
 
 A document's surprise is minus the mean log10 probability of its bytes, with PRIOR_BYTES bytes at the
 trusted mean added, so that a few characters alone do not decide; perplexity is 10 to that power. A
-document is kept if its surprise is at most the QUANTILE of the trusted documents of its language.
+document is kept if its surprise is at most the QUANTILE of its language's trusted documents. One trusted
+document in CALIBRATE, by crc32 of its id, is not counted: the means and quantiles come from those, since
+a model finds what it has counted less surprising than new text of the same kind.
 
 Defined results: a null or empty text has the surprise of its end byte; a null language is a group of its
-own; a language without trusted documents takes the threshold over all trusted ones; without any trusted
-document everything is kept.
+own; a language with fewer than LEAST trusted documents set aside takes the quantile over all of these;
+where none was set aside, the counted ones serve; without any trusted document everything is kept.
 """
 
 from __future__ import annotations
@@ -25,10 +27,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from signedviews.llm.common import drop_folder, new_folder, slices, stage_packed, stage_table
+from signedviews.llm.common import drop_folder, in_fold, new_folder, slices, stage_packed, stage_table
 from signedviews.llm.lookup import Lookup, keep_ids, write_lookup
 
 ORDER, QUANTILE, PRIOR_BYTES, SYMBOLS = 5, 0.995, 64, 257
+CALIBRATE, LEAST = 5, 50
+#: A document's part: not trusted, counted, set aside.
+COUNTED, ASIDE = 1, 2
 SLICE = 1_000_000
 
 
@@ -123,7 +128,7 @@ def log_sums(model: Lookup, texts: list[str | None], order: int = ORDER) -> tupl
 
 
 def perplexities(docs: DataFrame, files: list[tuple], trusted: Lookup, order: int = ORDER) -> DataFrame:
-    """doc_id, lang, n_bytes, log10_sum, trusted for `docs` (doc_id, text, lang)."""
+    """doc_id, lang, n_bytes, log10_sum, part for `docs` (doc_id, text, lang)."""
     model = Lookup(files)
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -131,10 +136,11 @@ def perplexities(docs: DataFrame, files: list[tuple], trusted: Lookup, order: in
             for part in slices(batch, limit=SLICE):
                 sums, sizes = log_sums(model, part.column("text").to_pylist(), order)
                 ids = part.column("doc_id")
-                known, _ = trusted.find(0, ids.fill_null(0).to_numpy(zero_copy_only=False))
-                yield pa.record_batch({"doc_id": ids, "lang": part.column("lang"), "n_bytes": pa.array(sizes), "log10_sum": pa.array(sums), "trusted": pa.array(known & ids.is_valid().to_numpy(zero_copy_only=False))})
+                keys, valid = ids.fill_null(0).to_numpy(zero_copy_only=False), ids.is_valid().to_numpy(zero_copy_only=False)
+                part_of = np.where(valid, COUNTED * trusted.find(0, keys)[0] + ASIDE * trusted.find(1, keys)[0], 0)
+                yield pa.record_batch({"doc_id": ids, "lang": part.column("lang"), "n_bytes": pa.array(sizes), "log10_sum": pa.array(sums), "part": pa.array(part_of, pa.int32())})
 
-    return docs.mapInArrow(score, "doc_id long, lang string, n_bytes long, log10_sum double, trusted boolean")
+    return docs.mapInArrow(score, "doc_id long, lang string, n_bytes long, log10_sum double, part int")
 
 
 def judged(docs: DataFrame, labels: DataFrame, quantile: float = QUANTILE, order: int = ORDER) -> DataFrame:
@@ -142,16 +148,19 @@ def judged(docs: DataFrame, labels: DataFrame, quantile: float = QUANTILE, order
     spark = docs.sparkSession
     folder = new_folder(spark, "quality")
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.col("lang").cast("string").alias("lang"))
-    ids = labels.where("quality = 1 and doc_id is not null").select(F.lit(0).alias("level"), F.col("doc_id").cast("long").alias("key"), F.lit(0.0).alias("val")).distinct()
+    ids = labels.where("quality = 1 and doc_id is not null").select(F.when(in_fold(CALIBRATE, 0), 1).otherwise(0).alias("level"), F.col("doc_id").cast("long").alias("key"), F.lit(0.0).alias("val")).distinct()
     trusted = Lookup(write_lookup(ids, f"{folder}/trusted"))
     files = build(gram_counts(docs.select("doc_id", "text"), trusted, order), folder, order)
     scored = stage_table(perplexities(docs, files, trusted, order), f"{folder}/scored")
-    mean = scored.where("trusted").agg(F.sum("log10_sum") / F.sum("n_bytes")).first()[0] or 0.0
+    sums = {r.part: r for r in scored.where("part > 0").groupBy("part").agg(F.sum("log10_sum").alias("l"), F.sum("n_bytes").alias("n")).collect()}
+    judge = ASIDE if ASIDE in sums else COUNTED
+    mean = sums[judge].l / sums[judge].n if judge in sums else 0.0
     surprise = -(F.col("log10_sum") + F.lit(PRIOR_BYTES * mean)) / (F.col("n_bytes") + F.lit(PRIOR_BYTES))
     scored = scored.withColumn("surprise", surprise)
     cut = lambda: F.percentile_approx("surprise", quantile, 10_000)
-    by_lang = scored.where("trusted").groupBy("lang").agg(cut().alias("_own"))
-    whole = scored.where("trusted").agg(cut()).first()[0]
+    judges = scored.where(F.col("part") == judge)
+    by_lang = judges.groupBy("lang").agg(cut().alias("_own"), F.count("*").alias("_n")).where(F.col("_n") >= LEAST)
+    whole = judges.agg(cut()).first()[0]
     out = scored.join(by_lang.select(F.col("lang").alias("_lang"), "_own"), F.col("lang").eqNullSafe(F.col("_lang")), "left")
     threshold = F.coalesce("_own", F.lit(whole).cast("double"))
     for k in range(1, order + 1):
