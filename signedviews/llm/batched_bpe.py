@@ -149,4 +149,4 @@ def encode_decode(docs: DataFrame, tokenizer: str, texts: bool = False) -> DataF
         out = {"doc_id": batch.column("doc_id"), "n_tokens": pa.array([x.size for x in arrays], pa.int64()), "ids_sha256": pa.array([hashlib.sha256(x).hexdigest() for x in ids]), "decoded_sha256": pa.array([hashlib.sha256(t.encode("utf-8")).hexdigest() for t in decoded])}
         return pa.record_batch(out | ({"ids": pa.array([x.astype(np.int32) for x in arrays], pa.list_(pa.int32())), "decoded": pa.array(decoded)} if texts else {}))
 
-    return map_slices(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), work, schema)
+    return map_slices(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), work, schema, limit=2_000_000)

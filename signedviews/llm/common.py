@@ -54,12 +54,12 @@ def _offsets(column: pa.Array) -> bytes:
     return np.concatenate([[0], np.cumsum(sizes)]).astype(np.int64).tobytes()
 
 
-def map_slices(df: DataFrame, work: Callable[[pa.RecordBatch], pa.RecordBatch | None], schema: str, text_col: str = "text") -> DataFrame:
+def map_slices(df: DataFrame, work: Callable[[pa.RecordBatch], pa.RecordBatch | None], schema: str, text_col: str = "text", limit: int = SLICE_CHARS) -> DataFrame:
     """`work` over bounded slices of a frame with a text column."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in slices(batch, text_col):
+            for part in slices(batch, text_col, limit):
                 out = work(part)
                 if out is not None and out.num_rows:
                     yield out
@@ -88,15 +88,11 @@ def stage_table(df: DataFrame, uri: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(uri)
 
 
-def stage_packed(df: DataFrame, uri: str, rows: int = 1_000_000) -> DataFrame:
-    """The same, read back in as few partitions as its rows need: what is small goes through further groupings and joins without a shuffle."""
+def stage_packed(df: DataFrame, uri: str, rows: int = 1_000_000) -> tuple[DataFrame, int]:
+    """The same, read back in as few partitions as its rows need, and how many these are: what is small goes through further groupings and joins without a shuffle."""
     out = stage_table(df, uri)
-    return out.coalesce(max(1, -(-out.count() // rows)))
-
-
-def packed_like(df: DataFrame, other: DataFrame) -> DataFrame:
-    """In as many partitions as another packed frame."""
-    return df.coalesce(max(1, other.rdd.getNumPartitions()))
+    parts = max(1, -(-out.count() // rows))
+    return out.coalesce(parts), parts
 
 
 def drop_folder(spark: SparkSession, uri: str) -> None:

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from signedviews.llm.common import drop_folder, packed_like, stage_packed
+from signedviews.llm.common import drop_folder, stage_packed
 
 
 def _toward_smallest(pairs: DataFrame) -> DataFrame:
@@ -24,13 +24,13 @@ def components(links: DataFrame, folder: str, most_rounds: int = 60) -> DataFram
     spark = links.sparkSession
     nodes = links.select(F.explode(F.array("a", "b")).alias("u")).distinct()
     stars = links.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct()
-    stars, before = stage_packed(stars, f"{folder}/links-0"), None
+    (stars, parts), before = stage_packed(stars, f"{folder}/links-0"), None
     for i in range(1, most_rounds + 1):
-        both = packed_like(stars.unionByName(stars.select(F.col("v").alias("u"), F.col("u").alias("v"))), stars)
+        both = stars.unionByName(stars.select(F.col("v").alias("u"), F.col("u").alias("v"))).coalesce(parts)
         large = _toward_smallest(both).where("v > u and v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
         small = _toward_smallest(large)
         linked = small.select(F.explode(F.array(F.struct("v", "m"), F.struct(F.col("u").alias("v"), "m"))).alias("x")).select(F.col("x.v").alias("u"), F.col("x.m").alias("v")).where("u <> v").distinct()
-        linked = stage_packed(linked, f"{folder}/links-{i}")
+        linked, parts = stage_packed(linked, f"{folder}/links-{i}")
         now = linked.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         drop_folder(spark, f"{folder}/links-{i - 1}")
         stars = linked

@@ -87,10 +87,10 @@ def gram_counts(docs: DataFrame, trusted: Lookup, order: int = ORDER) -> DataFra
 
 def build(counts: DataFrame, folder: str, order: int = ORDER) -> list[tuple]:
     """The model's shard files: level 2k holds probabilities of k-grams, level 2k + 1 back-off weights of their contexts."""
-    levels = {order: stage_packed(counts, f"{folder}/level-{order}")}
+    levels = {order: stage_packed(counts, f"{folder}/level-{order}")[0]}
     for k in range(order - 1, 0, -1):
         suffix = F.col("key").bitwiseAND(F.lit((1 << 8 * k) - 1))
-        levels[k] = stage_packed(levels[k + 1].groupBy(suffix.alias("key")).agg(F.count("*").alias("c")), f"{folder}/level-{k}")
+        levels[k] = stage_packed(levels[k + 1].groupBy(suffix.alias("key")).agg(F.count("*").alias("c")), f"{folder}/level-{k}")[0]
     lower, parts = None, []
     for k in range(1, order + 1):
         n = levels[k].agg(*(F.count(F.when(F.col("c") == i, 1)).alias(f"n{i}") for i in range(1, 5))).first()
@@ -100,7 +100,7 @@ def build(counts: DataFrame, folder: str, order: int = ORDER) -> list[tuple]:
         contexts = rows.groupBy("context").agg(F.sum("c").alias("total"), F.sum("d").alias("mass")).select("context", "total", (F.col("mass") / F.col("total")).alias("weight"))
         rows = rows.join(contexts, "context").withColumn("suffix", F.col("key").bitwiseAND(F.lit((1 << 8 * (k - 1)) - 1)))
         rows = rows.withColumn("below", F.lit(1.0 / SYMBOLS)) if lower is None else rows.join(lower.select(F.col("key").alias("suffix"), F.col("p").alias("below")), "suffix")
-        lower = stage_packed(rows.select("key", ((F.col("c") - F.col("d")) / F.col("total") + F.col("weight") * F.col("below")).alias("p")), f"{folder}/p-{k}")
+        lower = stage_packed(rows.select("key", ((F.col("c") - F.col("d")) / F.col("total") + F.col("weight") * F.col("below")).alias("p")), f"{folder}/p-{k}")[0]
         parts += [lower.select(F.lit(2 * k).alias("level"), "key", F.col("p").alias("val")), contexts.select(F.lit(2 * k + 1).alias("level"), F.col("context").alias("key"), F.col("weight").alias("val"))]
     table = parts[0]
     for p in parts[1:]:
