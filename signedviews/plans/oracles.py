@@ -112,9 +112,9 @@ SELECT CAST(epoch AS BIGINT) AS epoch, count(*) AS view_rows, CAST(sum(c) AS BIG
 ORACLES["chain3_source_states"] = f"WITH {log(C3, limit=160)}, h AS ({_hist}), e AS (SELECT unnest(range(0, 161, 16)) AS s) SELECT CAST(e.s AS BIGINT) AS s, CAST(coalesce(sum(m), 0) AS BIGINT) AS copies FROM e LEFT JOIN h ON h.s <= e.s GROUP BY e.s"
 _lag = lambda k="(SELECT max(seq) FROM log)": f"least({k}, seq + 8)"
 _evs = f"l AS (SELECT seq, n, {_lag()} AS ev FROM log)"
-ORACLES["eager_terms_by_size"] = f"""WITH {log(C3, limit=60)}, {_evs} SELECT 1 AS bound_size, count(*) AS terms FROM l UNION ALL
+ORACLES["eager_terms_by_size"] = f"""WITH {log(C3, limit=60)}, {_evs} SELECT * FROM (SELECT 1 AS bound_size, count(*) AS terms FROM l UNION ALL
 SELECT 2, count(*) FROM l a JOIN l b ON a.seq < b.seq AND a.n <> b.n AND a.ev >= b.seq UNION ALL
-SELECT 3, count(*) FROM l a JOIN l b ON a.seq < b.seq AND a.n <> b.n AND a.ev >= b.seq JOIN l c ON b.seq < c.seq AND c.n NOT IN (a.n, b.n) AND b.ev >= c.seq"""
+SELECT 3, count(*) FROM l a JOIN l b ON a.seq < b.seq AND a.n <> b.n AND a.ev >= b.seq JOIN l c ON b.seq < c.seq AND c.n NOT IN (a.n, b.n) AND b.ev >= c.seq) WHERE terms > 0"""
 ORACLES["eager_pair_terms"] = f"WITH {log(C3)}, {_evs} SELECT count(*) AS pairs FROM l a JOIN l b ON a.seq < b.seq AND a.n <> b.n AND a.ev >= b.seq"
 ORACLES["pending_depth"] = f"WITH {log(C3)}, {_evs} SELECT b.seq, count(a.seq) AS pending FROM l b LEFT JOIN l a ON a.seq < b.seq AND a.ev >= b.seq GROUP BY b.seq"
 ORACLES["event_trace"] = f"""WITH {log(C3, limit=200)}, {_evs} SELECT seq AS state, 0 AS phase, seq, 'source' AS site, 'S_up' AS kind FROM l UNION ALL SELECT seq, 1, seq, 'warehouse', 'W_up' FROM l
