@@ -203,4 +203,11 @@ for _n in (3, 6, 11):
     _io.append(f"SELECT CAST({_n} AS BIGINT) AS k, 'best' AS schedule, CAST(a AS BIGINT) AS io1, CAST(b AS BIGINT) AS io2 FROM ({_one})")
     _io.append(f"SELECT CAST({_n} AS BIGINT), 'worst', CAST(a + p AS BIGINT), CAST(b + 5 * p AS BIGINT) FROM ({_one}), ({_two})")
 ORACLES["synthetic_io_observed"] = " UNION ALL ".join(_io)
+_k100 = f"{log(C3, limit=100, only='insert')}, u AS ({' UNION ALL '.join(_terms[:-1])}), v AS (SELECT {columns(C3)} {body(C3, {r.name: history(C3, r, i, _ins) for i, r in enumerate(C3.relations)})})"
+ORACLES["observed_costs"] = f"""WITH {_k100} SELECT 'basic' AS algo, CAST(2 * (SELECT count(*) FROM log) AS BIGINT) AS messages, (SELECT count(*) FROM u WHERE NOT contains(bound, '+')) AS rows_moved UNION ALL SELECT 'eager', CAST(2 * (SELECT count(*) FROM log) AS BIGINT), (SELECT count(*) FROM u)
+UNION ALL SELECT 'mirror', 0, 0 UNION ALL SELECT 'recompute', 2, (SELECT count(*) FROM v)"""
+# with a lag of 8, 200 updates show only at the end; a mirror shows each at once; a recomputation shows every 50th
+ORACLES["staleness_by_algo"] = f"WITH {log(SL, limit=200)}, k AS (SELECT count(*) AS k FROM log) SELECT 'eager' AS algo, CAST(k AS BIGINT) AS most FROM k UNION ALL SELECT 'mirror', 0 UNION ALL SELECT 'recompute', CAST(least(k, 50) AS BIGINT) FROM k"
+_refs = (("lineitem", "l_orderkey", "orders", "o_orderkey"), ("orders", "o_custkey", "customer", "c_custkey"), ("events", "user_id", "customer", "c_custkey"), ("labels", "doc_id", "documents", "doc_id"))
+ORACLES["foreign_keys_hold"] = " UNION ALL ".join(f"SELECT '{c}.{a}' AS reference, NOT EXISTS (SELECT 1 FROM {c} WHERE {a} IS NOT NULL AND {a} NOT IN (SELECT {b} FROM {p})) AS holds" for c, a, p, b in _refs)
 ORACLES |= {"example_suite": examples.suite_sql(), "levels": examples.level_sql()}

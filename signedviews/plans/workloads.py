@@ -215,6 +215,36 @@ def example_suite(spark: SparkSession, folder: str) -> DataFrame:
     return examples.suite(spark)
 
 
+@query
+def staleness_by_algo(spark: SparkSession, folder: str) -> DataFrame:
+    """(algo, most): the most updates that were heard but not shown, on 200 updates answered eight late."""
+    view = VIEWS["supp_line"]
+    src = source(spark, folder, view, limit=200)
+    sched = at(spark, src, "lag8")
+    runs = [maintain.eager(view, src, sched), maintain.mirror(view, src, sched), maintain.recompute(view, src, schedule.best(spark, src.k), 50)]
+    return reduce(DataFrame.unionByName, [correctness.staleness(r).agg(F.max("unreflected").cast("bigint").alias("most")).select(F.lit(r.algo).alias("algo"), "most") for r in runs])
+
+
+@query
+def observed_costs(spark: SparkSession, folder: str) -> DataFrame:
+    """(algo, messages, rows_moved): what each method asked and was sent, for 100 inserts, all before the first answer."""
+    view = VIEWS["chain3"]
+    src = source(spark, folder, view, limit=100, only="insert")
+    sched = at(spark, src, "worst")
+    runs = [maintain.basic(view, src, sched), maintain.eager(view, src, sched), maintain.mirror(view, src, sched), maintain.recompute(view, src, sched, 100)]
+    return reduce(DataFrame.unionByName, [cost.observed(r) for r in runs]).select("algo", "messages", "rows_moved")
+
+
+@query
+def foreign_keys_hold(spark: SparkSession, folder: str) -> DataFrame:
+    """(reference, holds): the references that the parent-insert rule may rely on."""
+    from signedviews.sources.tables import check_fk
+
+    pairs = [("lineitem", "l_orderkey", "orders", "o_orderkey"), ("orders", "o_custkey", "customer", "c_custkey"), ("events", "user_id", "customer", "c_custkey"), ("labels", "doc_id", "documents", "doc_id")]
+    rows = [(f"{c}.{a}", check_fk(load(spark, folder, c).select(F.col(a).alias("_a")), "_a", load(spark, folder, p), b)) for c, a, p, b in pairs]
+    return spark.createDataFrame(rows, "reference string, holds boolean")
+
+
 @query
 def messages_by_algo(spark: SparkSession, folder: str) -> DataFrame:
     """(algo, s, messages) on one log; s is the recomputation's period."""

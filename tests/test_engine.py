@@ -183,6 +183,42 @@ def test_sql_front_end(spark):
             sqlfront.parse_view("v", bad, tables)
 
 
+def test_terms_as_a_table_function(spark):
+    sqlfront.register_terms(spark)
+    text = '{"relations": ["r1", "r2"], "updates": [["r2", 1], ["r1", -1]], "ev": [2, 2]}'
+    rows = spark.sql(f"SELECT * FROM query_terms('{text}') ORDER BY seq, term").collect()
+    assert [(r.seq, r.term) for r in rows] == [(1, "+r1 x U1"), (2, "+-U2 x r2"), (2, "--U2 x U1")]
+
+
+def test_registered_views(spark):
+    view, base, rows, ev, _, truth = EXAMPLES["ex2"]
+    src, sched = case(spark, view, base, rows, ev)
+    sqlfront.register(spark, maintain.eager(view, src, sched))
+    assert spark.sql("SELECT sum(mult) FROM w2").first()[0] == sum(truth.values())
+    assert spark.sql("SELECT count(*) FROM w2_events").first()[0] == 8
+
+
+def test_staleness_and_worst_rows(spark):
+    from signedviews.functions import correctness
+
+    view, base, rows, ev, _, _ = EXAMPLES["ex4"]
+    src, sched = case(spark, view, base, rows, ev)
+    assert correctness.staleness_summary(maintain.eager(view, src, sched)).first().most == 3
+    assert correctness.staleness_summary(maintain.mirror(view, src)).first().most == 0
+    plain, truth = maintain.basic(view, src, sched).final, maintain.eager(view, src, sched).final
+    assert [(r.w, r["mult"]) for r in correctness.worst_rows(plain, truth).collect()] == [(4, 2), (1, 1)]
+    assert {r.kind: r.copies for r in correctness.anomaly(plain, truth).collect()} == {"spurious": 3, "missing": 0}
+
+
+def test_parent_inserts_need_no_query(spark):
+    """A customer that no order refers to yet: its own term is dropped, its corrections of pending queries are not."""
+    view = ViewSpec("fk", (Relation("r1", ("w", "x"), key=("x",)), Relation("r2", ("x2", "y"))), (("x", "x2"),), (("w", "w"), ("y", "y")))
+    src, sched = case(spark, view, {"r1": [(1, 1)], "r2": [(1, 5)]}, [("r2", 1, (1, 6)), ("r1", 1, (2, 2)), ("r2", 1, (2, 7))], [3, 3, 3])
+    run = maintain.local(view, src, sched, rules=(maintain.PARENT_INSERT,), parents={"r1": "x"})
+    assert bag(run.final) == Counter({(1, 5): 1, (1, 6): 1, (2, 7): 1})
+    assert {r.rule for r in run.notes["kinds"].where("seq = 2").collect()} == {maintain.PARENT_INSERT}
+
+
 def test_aggregates(spark):
     view = spark.createDataFrame([(1, 5, 1), (1, 7, 2), (2, 9, 1)], "g bigint, v bigint, mult bigint")
     changes = spark.createDataFrame([(1, 7, -2), (2, 9, -1), (3, 4, 1)], "g bigint, v bigint, mult bigint")
