@@ -124,21 +124,22 @@ def label_model(table: np.ndarray, rate: float, start: np.ndarray | None = None,
 def logistic(x: np.ndarray, target: np.ndarray, strength: float = 1.0, rounds: int = 40) -> tuple[np.ndarray, float]:
     """Ridge logistic regression on soft targets; the intercept is free of the penalty."""
     n, m = x.shape
-    x1 = np.hstack([x, np.ones((n, 1), dtype=x.dtype)])
+    x1 = np.hstack([x, np.ones((n, 1), dtype=np.float32)])
+    ahead, back = (lambda v: (x1 @ v.astype(np.float32)).astype(float)), (lambda v: (x1.T @ v.astype(np.float32)).astype(float))
     w, penalty = np.zeros(m + 1), np.full(m + 1, strength)
     penalty[-1] = 1e-6
     step = 1.0 / (0.25 * np.linalg.norm(x1, ord="fro") ** 2 / max(n, 1) * n + strength)
     # conjugate directions on the Newton system, which never forms the Hessian
     for _ in range(rounds):
-        p = 1 / (1 + np.exp(-np.clip(x1 @ w, -30, 30)))
-        g = x1.T @ (target - p) - penalty * w
+        p = 1 / (1 + np.exp(-np.clip(ahead(w), -30, 30)))
+        g = back(target - p) - penalty * w
         if np.abs(g).max() < 1e-4:
             break
         h = np.maximum(p * (1 - p), 1e-4)
         d, r = np.zeros_like(w), g.copy()
         q, rr = r.copy(), r @ r
         for _ in range(60):
-            hq = x1.T @ (h * (x1 @ q)) + penalty * q
+            hq = back(h * ahead(q)) + penalty * q
             a = rr / max(q @ hq, 1e-12)
             d += a * q
             r -= a * hq
@@ -151,37 +152,40 @@ def logistic(x: np.ndarray, target: np.ndarray, strength: float = 1.0, rounds: i
 
 
 def fit(texts: list[str], labels: list[int]) -> Model:
-    parsed = [read(t) for t in texts]
+    """Reads the texts again for each pass instead of holding their words."""
     y = np.array(labels, dtype=float)
     rate = float(np.clip(y.mean(), 0.005, 0.5)) if y.size else DEFAULT_RATE
-    parsed = [(w, present | stems_of(present)) for w, present in parsed]
+
+    def features(text: str) -> frozenset:
+        present = read(text)[1]
+        return present | stems_of(present)
+
     df: list[dict[bytes, int]] = [{}, {}]
-    for (_, present), v in zip(parsed, labels, strict=True):
+    for t, v in zip(texts, labels, strict=True):
         if v:
-            for w in present:
+            for w in features(t):
                 df[1][w] = df[1].get(w, 0) + 1
     df[1] = {w: c for w, c in df[1].items() if c >= LEAST_DOCUMENTS and w}
-    for (_, present), v in zip(parsed, labels, strict=True):
+    held = [features(t) & df[1].keys() for t in texts]
+    for present, v in zip(held, labels, strict=True):
         if not v:
-            for w in present & df[1].keys():
+            for w in present:
                 df[0][w] = df[0].get(w, 0) + 1
     n1, n0 = max(1.0, y.sum()), max(1.0, (1 - y).sum())
     odds = {w: np.log((c + 0.5) / (n1 + 1)) - np.log((df[0].get(w, 0) + 0.5) / (n0 + 1)) for w, c in df[1].items()}
     learned = frozenset(w for w, o in odds.items() if df[1][w] >= 0.02 * n1 and o > np.log(20) and df[0].get(w, 0) <= 0.002 * n0)
     if not texts:
-        from itertools import chain
-
-        seed = sorted(ABUSE)
-        parsed = [read(" ".join(x.decode() for x in seed[i : i + 3])) for i in range(len(seed))] + [read("")] * (20 * len(seed))
-        texts = [" ".join(x.decode() for x in chain(p[0])) for p in parsed]
-    table = np.array([votes(t, *p, learned) for t, p in zip(texts, parsed, strict=True)])
+        seed = sorted(x.decode() for x in ABUSE)
+        texts = [" ".join(seed[i : i + 3]) for i in range(len(seed))] + [""] * (20 * len(seed))
+        held = [frozenset()] * len(texts)
+    table = np.array([votes(t, w, present | own, learned) for t, own in zip(texts, held, strict=True) for w, present in [read(t)]])
     said = np.array(labels, dtype=int)[:, None] if labels else np.zeros((len(texts), 0), dtype=int)
     post, _, _ = label_model(np.hstack([table, said]), rate, y if labels else None)
     spread = {w: abs(o) * np.sqrt(df[1][w]) for w, o in odds.items()}
     vocab = sorted(set(sorted(spread, key=lambda w: (-spread[w], w))[:VOCABULARY]) | (ABUSE & set(odds)))
     place = {w: i for i, w in enumerate(vocab)}
     x = np.zeros((len(texts), len(vocab) + len(VOTERS)), dtype=np.float32)
-    for r, (_, present) in enumerate(parsed):
+    for r, present in enumerate(held):
         for w in present:
             if w in place:
                 x[r, place[w]] = 1
