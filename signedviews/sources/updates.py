@@ -56,15 +56,19 @@ def derive(relations: list[tuple[Relation, DataFrame, Rule | None]], limit: int
     for number, (r, df, rule) in enumerate(relations):
         if rule is None:
             continue
-        own = F.expr(f"({rule.id} * {PRIME}) % {SPAN}")
+        # one scan for all classes: each changing row comes once, or twice where it is inserted and later deleted
+        event = lambda sgn, later: F.struct(F.lit(sgn).alias("sgn"), F.lit(later).alias("later"))
+        events = F.when(_among(rule, rule.insert), F.array(event(1, 0))).when(_among(rule, rule.delete), F.array(event(-1, 0))).when(_among(rule, rule.both), F.array(event(1, 0), event(-1, SPAN)))
         ties = [F.expr(t).cast("bigint") for t in rule.ties] + [F.lit(0).cast("bigint")] * (5 - len(rule.ties))
-
-        def changed(residues: tuple[int, ...], sgn: int, later: int, df=df, rule=rule, r=r, own=own, ties=ties, number=number) -> DataFrame:
-            rows = df.where(_among(rule, residues))
-            payload = [F.struct(*r.columns).alias(f"p_{r.name}")]
-            return r_payload(rows, r, [(own + later).cast("bigint").alias("o"), F.lit(number).alias("n"), F.lit(sgn).alias("sgn"), F.col(rule.id).cast("bigint").alias("i"), *(t.alias(f"t{x}") for x, t in enumerate(ties))], payload)
-
-        parts += [changed(rule.insert, 1, 0), changed(rule.delete, -1, 0), changed(rule.both, 1, 0), changed(rule.both, -1, SPAN)]
+        own = dict(r.rename)
+        rows = df.where(_among(rule, (*rule.insert, *rule.delete, *rule.both))).select(
+            F.explode(events).alias("_event"),
+            F.expr(f"({rule.id} * {PRIME}) % {SPAN}").alias("_order"),
+            F.col(rule.id).cast("bigint").alias("i"),
+            *(t.alias(f"t{x}") for x, t in enumerate(ties)),
+            F.struct(*(F.col(own.get(c, c)).alias(c) for c in r.columns)).alias(f"p_{r.name}"),
+        )
+        parts.append(rows.select((F.col("_order") + F.col("_event.later")).cast("bigint").alias("o"), F.lit(number).alias("n"), F.col("_event.sgn").alias("sgn"), "i", *(f"t{x}" for x in range(5)), f"p_{r.name}"))
     if not parts:
         return {}
     log = reduce(lambda a, b: a.unionByName(b, allowMissingColumns=True), parts)
@@ -75,13 +79,6 @@ def derive(relations: list[tuple[Relation, DataFrame, Rule | None]], limit: int
     return {r.name: log.where(F.col("n") == number).select("seq", "sgn", f"p_{r.name}.*") for number, (r, _, rule) in enumerate(relations) if rule is not None}
 
 
-def r_payload(rows: DataFrame, r: Relation, order: list[Column], payload: list[Column]) -> DataFrame:
-    """Order columns beside the relation's columns under their own names."""
-    own = dict(r.rename)
-    shaped = rows.select(*order, *(F.col(own.get(c, c)).alias(c) for c in r.columns))
-    return shaped.select(*[c for c in shaped.columns if c not in r.columns], *payload)
-
-
 def from_snapshots(old: DataFrame, new: DataFrame, first_seq: int = 1) -> DataFrame:
     """The changes between two dumps as a log (seq, sgn, columns): deletes, then inserts, each by its values."""
     changes = old.exceptAll(new).select(F.lit(-1).alias("sgn"), "*").unionByName(new.exceptAll(old).select(F.lit(1).alias("sgn"), "*"))
