@@ -85,8 +85,9 @@ def all_terms(view: ViewSpec, src: SourceLog, sched: Schedule, most: int | None
 
 def _epochs(sched: Schedule) -> DataFrame:
     """(seq, epoch): the first update from seq on after whose answer nothing is pending."""
-    w = Window.orderBy("seq").rowsBetween(0, Window.unboundedFollowing)
-    return sched.table().select("seq", F.first(F.when(F.col("ev") == F.col("seq"), F.col("seq")), ignorenulls=True).over(w).alias("epoch"))
+    # from the last update down, so that the frame only grows
+    w = Window.orderBy(F.desc("seq")).rowsBetween(Window.unboundedPreceding, 0)
+    return sched.table().select("seq", F.min(F.when(F.col("ev") == F.col("seq"), F.col("seq"))).over(w).alias("epoch"))
 
 
 def _step(df: DataFrame, step: Column, output: list[str]) -> DataFrame:
@@ -269,8 +270,8 @@ def keyed(view: ViewSpec, src: SourceLog, sched: Schedule, guard: bool = True, w
         # an event shows at the first quiet position from it on
         quiet = _quiet(sched, queried)
         marks = events.select("pos").distinct().select(F.col("pos").alias("step"), F.lit(0).alias("_q")).unionByName(quiet.select("step", F.lit(1).alias("_q")))
-        w = Window.orderBy("step", "_q").rowsBetween(0, Window.unboundedFollowing)
-        shown = marks.withColumn("_show", F.first(F.when(F.col("_q") == 1, F.col("step")), ignorenulls=True).over(w)).where("_q = 0").select(F.col("step").alias("pos"), F.when(F.col("step") == 0, F.lit(0)).otherwise(F.col("_show")).cast("bigint").alias("step")).distinct()
+        w = Window.orderBy(F.desc("step"), F.desc("_q")).rowsBetween(Window.unboundedPreceding, 0)
+        shown = marks.withColumn("_show", F.min(F.when(F.col("_q") == 1, F.col("step"))).over(w)).where("_q = 0").select(F.col("step").alias("pos"), F.when(F.col("step") == 0, F.lit(0)).otherwise(F.col("_show")).cast("bigint").alias("step")).distinct()
         events = events.join(shown, "pos")
     else:
         events = events.withColumn("step", F.col("pos"))
