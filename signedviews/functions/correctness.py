@@ -100,8 +100,14 @@ def complete(run: Run) -> bool:
 
 def levels(runs: list[Run]) -> DataFrame:
     """(algo and five booleans) of each run."""
-    rows = []
+    rows, exact = [], {}
     for r in runs:
+        # what several measures read is computed once: a run's changes, and the source states of a view and log
+        r.steps.persist()
+        key = (r.view.name, id(r.src.updates))
+        if key not in exact:
+            exact[key] = source_states(r).persist()
+        r.notes["states"] = view_states(r).persist(), exact[key]
         ends, weak = convergent(r), weakly_consistent(r)
         ordered = weak and consistent(r)
         rows.append((r.algo, ends, weak, ordered, ordered and ends, ordered and ends and complete(r)))

@@ -13,6 +13,7 @@ from signedviews.plans.model import Relation, ViewSpec
 from signedviews.sources import schedule
 from signedviews.sources.schedule import Schedule
 from signedviews.sources.source_log import SourceLog
+from signedviews.sources.tables import literal
 
 COLUMNS = {"r1": ("w", "x"), "r2": ("x2", "y"), "r3": ("y3", "z")}
 R1, R2, R3 = (Relation(n, c) for n, c in COLUMNS.items())
@@ -37,9 +38,9 @@ STRAY = (WY_KEYED, {"r1": [(1, 2)], "r2": []}, [("r2", 1, (2, 3)), ("r2", -1, (2
 
 
 def source(spark: SparkSession, view: ViewSpec, base: dict, rows: list) -> SourceLog:
-    kinds = {n: ", ".join(f"{c} bigint" for c in view.relation(n).columns) for n in view.names}
-    frames = {n: spark.createDataFrame(base[n], kinds[n]) for n in view.names}
-    logs = {n: spark.createDataFrame([(j, s, *row) for j, (rel, s, row) in enumerate(rows, 1) if rel == n], f"seq bigint, sgn int, {kinds[n]}") for n in view.names}
+    columns = {n: list(view.relation(n).columns) for n in view.names}
+    frames = {n: literal(spark, base[n], columns[n]) for n in view.names}
+    logs = {n: literal(spark, [(j, s, *row) for j, (rel, s, row) in enumerate(rows, 1) if rel == n], ["seq", "sgn", *columns[n]]) for n in view.names}
     return SourceLog(frames, logs)
 
 

@@ -14,6 +14,8 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from signedviews.sources.tables import literal
+
 
 @dataclass
 class Schedule:
@@ -60,7 +62,7 @@ def batched(spark: SparkSession, k: int, g: int) -> Schedule:
 
 
 def from_pairs(spark: SparkSession, pairs: list[tuple[int, int]]) -> Schedule:
-    return Schedule(spark, len(pairs), frame=spark.createDataFrame(pairs, "seq bigint, ev bigint"))
+    return Schedule(spark, len(pairs), frame=literal(spark, pairs, ["seq", "ev"]))
 
 
 def random(spark: SparkSession, k: int, seed: int) -> Schedule:
