@@ -79,12 +79,21 @@ def new_folder(spark: SparkSession, name: str) -> str:
     return f"{base_uri(spark).rstrip('/')}/{name}-{uuid.uuid4().hex[:12]}"
 
 
+def few_files(df: DataFrame, each: int = 4) -> DataFrame:
+    """In at most so many partitions for each core: enough to keep them busy, without hundreds of small files.
+
+    On local file systems without Hadoop's native library every file that is created starts processes, which
+    fork the whole executor.
+    """
+    return df.coalesce(each * max(1, df.sparkSession.sparkContext.defaultParallelism))
+
+
 def stage_table(df: DataFrame, uri: str) -> DataFrame:
     """Cuts the lineage: the frame as a table in the shared folder, which survives lost executors.
 
     Zstandard, because Snappy's buffers outside the heap wait for a collection, and many small files fill them.
     """
-    df.write.mode("overwrite").option("compression", "zstd").parquet(uri)
+    few_files(df, 2).write.mode("overwrite").option("compression", "zstd").parquet(uri)
     return df.sparkSession.read.schema(df.schema).parquet(uri)
 
 

@@ -29,7 +29,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from signedviews.llm.common import drop_folder, map_slices, new_folder, stage_table, words
+from signedviews.llm.common import drop_folder, few_files, map_slices, new_folder, stage_table, words
 from signedviews.llm.components import components
 
 #: Fixed value: the generator polynomial of the (23, 12) Golay code, x^11 + x^10 + x^6 + x^5 + x^4 + x^2 + 1.
@@ -294,4 +294,4 @@ def near_duplicates(docs: DataFrame, hot: int = HOT) -> DataFrame:
     named = rooted.join(rooted.groupBy("root").agg(F.min("least").alias("component_id")), "root").select("fp", "component_id")
     named = stage_table(named, f"{folder}/named")
     drop_folder(spark, f"{folder}/distinct")
-    return marked.join(named, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+    return few_files(marked.join(named, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id"))
