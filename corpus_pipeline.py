@@ -11,7 +11,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from signedviews.llm import batched_bpe, decontaminate, golay_simhash, kn_quality, pii
+from signedviews.llm import batched_bpe, decontaminate, kn_quality, near_sets, pii
 from signedviews.llm.common import drop_folder, few_files, new_folder, stage_table
 from signedviews.llm.lookup import keep_ids
 from signedviews.llm.queries import documents, table, tokenizer_path
@@ -23,8 +23,8 @@ def good_text(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near-duplicates the document with the smallest id; of repeated rows of it one."""
-    groups = golay_simhash.near_duplicates(docs)
+    """Of each group of near-duplicates (Jaccard similarity of five-word shingles 0.8 or more) the document with the smallest id; of repeated rows of it one."""
+    groups = near_sets.near_duplicates(docs)
     folder = new_folder(spark, "one-of-each")
     chosen = stage_table(groups.where("doc_id <=> component_id").select("doc_id"), f"{folder}/chosen")
     out = keep_ids(docs, chosen, folder)

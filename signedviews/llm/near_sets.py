@@ -1,0 +1,198 @@
+"""Near-duplicates by Jaccard similarity of word shingles, every link verified on the shingle sets.
+
+A text's set is the hashes of its word shingles. Its smallest values under BANDS * ROWS hash functions, cut into
+bands of ROWS, are the keys under which it meets others: two sets of similarity s share a key but for a chance of
+(1 - s ** ROWS) ** BANDS, below one in 10 million at 0.8. That chance is the only loss; no row, key or pair is left out.
+
+Equal texts are one node. A key's nodes are first compared with its smallest one; afterwards all pairs of a key
+that still lie in different components are. So a component is that of all links among the candidates, and a
+cluster of n copies costs about n comparisons.
+
+Defined results: a text of fewer words than a shingle has one shingle, all its words; texts without words are alike;
+a null doc_id takes part but never names a component unless all its members are null; an empty table gives no rows.
+"""
+
+from __future__ import annotations
+
+from collections.abc import Iterator
+from functools import partial
+
+import numpy as np
+import pyarrow as pa
+import xxhash
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from signedviews.llm.common import few_files, map_slices, new_folder, stage_table, words
+from signedviews.llm.components import components
+
+SHINGLE, SIMILARITY = 5, 0.8
+BANDS, ROWS = 32, 4
+#: A node's comparisons are dealt out over so many groups, so that one of a large cluster is not one task's work.
+SALTS = 8
+#: Cross pairs of a key are handed on in runs of about this many.
+PAIRS_AT_ONCE = 1_000_000
+_hash = partial(xxhash.xxh64_intdigest, seed=42)
+_draw = np.random.default_rng(20240607)
+_FLIP = _draw.integers(0, 1 << 64, BANDS * ROWS, dtype=np.uint64)
+_TIMES = _draw.integers(0, 1 << 63, BANDS * ROWS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+
+
+def shingle_set(text: str | None, shingle: int = SHINGLE) -> np.ndarray:
+    """Sorted distinct hashes of the text's word shingles."""
+    w = words(text)
+    if not w:
+        return np.zeros(0, np.uint64)
+    parts = [b" ".join(w)] if len(w) < shingle else map(b" ".join, zip(*(w[i:] for i in range(shingle)), strict=False))
+    return np.unique(np.fromiter(map(_hash, parts), dtype=np.uint64))
+
+
+def band_keys(own: np.ndarray) -> np.ndarray:
+    """The set's BANDS keys (signed)."""
+    least = np.full(BANDS * ROWS, ~np.uint64(0), dtype=np.uint64)
+    for i in range(0, own.size, 2048):
+        mixed = (own[i : i + 2048, None] ^ _FLIP) * _TIMES
+        mixed ^= mixed >> np.uint64(32)
+        mixed *= np.uint64(0x9E3779B97F4A7C15)
+        np.minimum(least, mixed.min(axis=0), out=least)
+    rows = least.reshape(BANDS, ROWS)
+    return np.array([xxhash.xxh64_intdigest(r.tobytes(), seed=i) for i, r in enumerate(rows)], dtype=np.uint64).view(np.int64)
+
+
+def alike(a: np.ndarray, b: np.ndarray, similarity: float = SIMILARITY) -> bool:
+    """Whether two sets' Jaccard similarity is at least `similarity`; two empty sets are alike."""
+    both = np.intersect1d(a, b, assume_unique=True).size
+    return both >= similarity * (a.size + b.size - both) - 1e-9
+
+
+def _fits(m, n, similarity: float):
+    """Whether sets of these sizes can be alike."""
+    return np.minimum(m, n) >= similarity * np.maximum(m, n) - 1e-9
+
+
+def _by_key(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """(node, size, root) of each key of two nodes or more, over rows (key, node, size, root) sorted by key."""
+    rest = [np.zeros(0, np.int64)] * 4
+
+    def groups(rows: list[np.ndarray]) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+        starts = np.concatenate([[0], np.flatnonzero(np.diff(rows[0])) + 1])
+        sizes = np.diff(np.concatenate([starts, [rows[0].size]]))
+        for s, n in zip(starts[sizes > 1].tolist(), sizes[sizes > 1].tolist(), strict=True):
+            yield rows[1][s : s + n], rows[2][s : s + n], rows[3][s : s + n]
+
+    for batch in batches:
+        rows = [np.concatenate([r, batch.column(c).to_numpy()]) for r, c in zip(rest, ("key", "node", "size", "root"), strict=True)]
+        last = int(np.searchsorted(rows[0], rows[0][-1])) if rows[0].size else 0
+        rest = [r[last:] for r in rows]
+        if last:
+            yield from groups([r[:last] for r in rows])
+    if rest[0].size:
+        yield from groups(rest)
+
+
+def _pairs(parts: Iterator[tuple[np.ndarray, np.ndarray]]) -> Iterator[pa.RecordBatch]:
+    """(a, b) in batches, each pair once as far as the batch goes."""
+    held, count = [], 0
+
+    def batch() -> pa.RecordBatch:
+        a, b = (np.concatenate(x) for x in zip(*held, strict=True))
+        both = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)], axis=1), axis=0)
+        return pa.record_batch({"a": pa.array(both[:, 0].copy()), "b": pa.array(both[:, 1].copy())})
+
+    for a, b in parts:
+        if a.size:
+            held.append((a, b))
+            count += a.size
+        if count >= PAIRS_AT_ONCE:
+            yield batch()
+            held, count = [], 0
+    if held:
+        yield batch()
+
+
+def _with_smallest(batches: Iterator[pa.RecordBatch], similarity: float) -> Iterator[pa.RecordBatch]:
+    def parts():
+        for node, size, _ in _by_key(batches):
+            first = int(np.argmin(node))
+            ok = _fits(size, size[first], similarity) & (node != node[first])
+            yield np.full(int(ok.sum()), node[first]), node[ok]
+
+    yield from _pairs(parts())
+
+
+def _across(batches: Iterator[pa.RecordBatch], similarity: float) -> Iterator[pa.RecordBatch]:
+    def parts():
+        for node, size, root in _by_key(batches):
+            if (root == root[0]).all():
+                continue
+            for i in range(node.size - 1):
+                ok = (root[i + 1 :] != root[i]) & _fits(size[i + 1 :], size[i], similarity)
+                yield np.full(int(ok.sum()), node[i]), node[i + 1 :][ok]
+
+    yield from _pairs(parts())
+
+
+def _verified(pairs: DataFrame, texts: DataFrame, shingle: int, similarity: float) -> DataFrame:
+    """Those of `pairs` (a, b) whose sets are alike; texts: node, text. A text of `a` comes once a group, then those of its partners."""
+    salted = pairs.withColumn("salt", F.pmod(F.xxhash64("b"), F.lit(SALTS)))
+    firsts = salted.select("a", "salt").distinct().join(texts, F.col("a") == F.col("node")).select("a", "salt", F.lit(None).cast("long").alias("b"), "text")
+    others = salted.join(texts, F.col("b") == F.col("node")).select("a", "salt", "b", "text")
+
+    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = np.zeros(0, np.uint64)
+        for batch in batches:
+            out = []
+            for a, b, text in zip(batch.column("a").to_pylist(), batch.column("b").to_pylist(), batch.column("text"), strict=True):
+                other = shingle_set(text.as_py(), shingle)
+                if b is None:
+                    own = other
+                elif alike(own, other, similarity):
+                    out.append((a, b))
+            if out:
+                yield pa.record_batch({"a": pa.array([x for x, _ in out], pa.int64()), "b": pa.array([x for _, x in out], pa.int64())})
+
+    return firsts.unionByName(others).repartition("a", "salt").sortWithinPartitions("a", "salt", F.col("b").asc_nulls_first()).mapInArrow(compare, "a long, b long")
+
+
+def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, similarity: float = SIMILARITY) -> DataFrame:
+    """doc_id, component_id (smallest doc_id that links reach) for `docs` (doc_id, text): links are similarities of at least `similarity`."""
+    spark = docs.sparkSession
+    folder = new_folder(spark, "near-sets")
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text")).withColumn("node", F.xxhash64("text"))
+
+    def sign(batch: pa.RecordBatch) -> pa.RecordBatch:
+        sizes, keys = [], []
+        for t in batch.column("text").to_pylist():
+            own = shingle_set(t, shingle)
+            sizes.append(own.size)
+            keys.append(band_keys(own).tobytes())
+        return pa.record_batch({"doc_id": batch.column("doc_id"), "node": batch.column("node"), "size": pa.array(sizes, pa.int64()), "keys": pa.array(keys, pa.binary())})
+
+    def post(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            key = np.frombuffer(b"".join(batch.column("keys").to_pylist()), dtype=np.int64)
+            node, size, root = (np.repeat(batch.column(c).to_numpy(), BANDS) for c in ("node", "size", "root"))
+            yield pa.record_batch({"key": pa.array(key), "node": pa.array(node), "size": pa.array(size), "root": pa.array(root)})
+
+    marked = stage_table(map_slices(docs, sign, "doc_id long, node long, size long, keys binary"), f"{folder}/marked")
+    nodes = marked.groupBy("node").agg(F.min("doc_id").alias("least"), F.first("size").alias("size"), F.first("keys").alias("keys"))
+    nodes = stage_table(nodes, f"{folder}/nodes")
+    posts = lambda df: df.mapInArrow(post, "key long, node long, size long, root long").repartition("key").sortWithinPartitions("key", "node")
+
+    def texts(pairs: DataFrame, name: str) -> DataFrame:
+        used = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
+        once = docs.join(used, "node", "left_semi").groupBy("node").agg(F.first("text").alias("text"))
+        return stage_table(once, f"{folder}/{name}")
+
+    stars = stage_table(posts(nodes.withColumn("root", F.col("node"))).mapInArrow(partial(_with_smallest, similarity=similarity), "a long, b long").distinct(), f"{folder}/stars")
+    links = stage_table(_verified(stars, texts(stars, "star-texts"), shingle, similarity), f"{folder}/star-links")
+    roots = stage_table(components(links, folder), f"{folder}/star-roots")
+    rooted = nodes.join(roots, nodes.node == roots.u, "left").select("node", "size", "keys", F.coalesce("root", "node").alias("root"))
+    across = posts(rooted).mapInArrow(partial(_across, similarity=similarity), "a long, b long").distinct().join(stars, ["a", "b"], "left_anti")
+    across = stage_table(across, f"{folder}/across")
+    more = stage_table(_verified(across, texts(across, "across-texts"), shingle, similarity), f"{folder}/across-links")
+    if not more.isEmpty():
+        roots = components(links.unionByName(more), folder)
+    named = nodes.join(roots, nodes.node == roots.u, "left").select("node", "least", F.coalesce("root", "node").alias("root"))
+    named = stage_table(named.join(named.groupBy("root").agg(F.min("least").alias("component_id")), "root").select("node", "component_id"), f"{folder}/named")
+    return few_files(marked.select("doc_id", "node").join(named, "node").select("doc_id", "component_id"))

@@ -11,7 +11,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from signedviews.llm import batched_bpe, binary_ids, byte_cnn, common, decontaminate, ef_trie, golay_simhash, kn_quality, permutation_index, pii, weak_toxicity
+from signedviews.llm import batched_bpe, binary_ids, byte_cnn, common, decontaminate, ef_trie, golay_simhash, kn_quality, near_sets, permutation_index, pii, weak_toxicity
 from signedviews.llm.queries import tokenizer_path
 
 ODD = [None, "", " ", "a", "aaaaaaaaaaaa", "x <|endoftext|> y<|endoftext|>", "   \n\n  b", "é" * 40, "\U0001f600 ok ½²", "don't  we'll\t\tz", "z" * 3000, "ab " * 2000, "Ünïcode \x1c text\x85here\xa0"]
@@ -396,3 +396,48 @@ def test_repeated_ids_leave_one_row(spark):
 
     docs = spark.createDataFrame([(1, "a b c d e", "en", "s", 9), (1, "a b c d e", "en", "s", 9), (2, "a b c d e", "en", "s", 9)], "doc_id bigint, text string, lang string, source string, n_chars bigint")
     assert [r.doc_id for r in corpus_pipeline.one_of_each_group(spark, docs, "").collect()] == [1]
+
+
+def jaccard_groups(texts):
+    """Component of each text by brute force over all pairs of five-word shingle sets."""
+    def shingles(t):
+        w = common.words(t)
+        return {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set()
+
+    sets, root = [shingles(t) for t in texts], list(range(len(texts)))
+    for j, b in enumerate(sets):
+        for i, a in enumerate(sets[:j]):
+            if len(a & b) >= 0.8 * len(a | b) and root[i] != root[j]:
+                old, new = max(root[i], root[j]), min(root[i], root[j])
+                root = [new if r == old else r for r in root]
+    return root
+
+
+def test_pipeline_keeps_one_of_each_group_of_similar_sets(spark):
+    import corpus_pipeline
+
+    rng = random.Random(31)
+    texts = [*prose(32, 40, 200), *ODD]
+    for t in texts[:20]:
+        for _ in range(4):
+            w = t.split()
+            for _ in range(max(1, len(w) // 60)):
+                w[rng.randrange(len(w))] = f"new{rng.randrange(1000)}"
+            texts.append(" ".join(w))
+    want = jaccard_groups(texts)
+    far = [i for i, r in enumerate(want) if r < i and (golay_simhash.fingerprint(texts[i]) ^ golay_simhash.fingerprint(texts[r])).bit_count() > golay_simhash.MOST_BITS]
+    assert len(far) > 10
+    docs = spark.createDataFrame([(i, t, "en", "s", 1) for i, t in enumerate(texts)], "doc_id bigint, text string, lang string, source string, n_chars bigint")
+    assert {r.doc_id: r.component_id for r in near_sets.near_duplicates(docs).collect()} == dict(enumerate(want))
+    assert {r.doc_id for r in corpus_pipeline.one_of_each_group(spark, docs, "").collect()} == set(want)
+    assert near_sets.near_duplicates(docs.limit(0)).collect() == []
+
+
+def test_near_sets_links_that_miss_the_smallest_node():
+    """Nodes of one key: pairs other than those with its smallest node are compared, unless they are joined already."""
+    import pyarrow as pa
+
+    rows = pa.record_batch({"key": pa.array([7, 7, 7, 8]), "node": pa.array([1, 2, 3, 1]), "size": pa.array([10, 9, 9, 10]), "root": pa.array([1, 2, 3, 1])})
+    pairs = lambda f: [(r["a"], r["b"]) for b in f(iter([rows]), 0.8) for r in b.to_pylist()]
+    assert pairs(near_sets._with_smallest) == [(1, 2), (1, 3)]
+    assert pairs(near_sets._across) == [(1, 2), (1, 3), (2, 3)]
