@@ -325,7 +325,7 @@ def events_props_eager(spark: SparkSession, folder: str) -> DataFrame:
 
 def event_log(spark: SparkSession, folder: str) -> DataFrame:
     """Sign-ups and errors as inserts and deletes in the order of their clock."""
-    e = load(spark, folder, "events").where("event_type in ('signup', 'error') and event_id < 4000")
+    e = load(spark, folder, "events").where("event_type in ('signup', 'error')")
     return e.withColumn("seq", F.row_number().over(Window.orderBy("ts", "event_id")).cast("bigint")).withColumn("sgn", F.when(F.col("event_type") == "signup", 1).otherwise(-1))
 
 

@@ -287,3 +287,24 @@ def test_plans_have_no_cartesian_product(spark):
 
 def test_updates_of_examples():
     assert [u.seq for u in updates_of(EXAMPLES["ex4"][2])] == [1, 2, 3]
+
+
+def test_event_queries_take_every_event(spark, tmp_path):
+    from bisect import bisect_right
+    from collections import Counter
+    from datetime import datetime, timedelta
+
+    from signedviews.plans import workloads
+
+    start = datetime(2024, 1, 1)
+    rows = [(i * 37 % 9001, start + timedelta(minutes=7 * i % 601), 1, ("signup", "error", "view")[i % 3], float(i % 11 * 5), "{}") for i in range(240)]
+    spark.createDataFrame(rows, "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string").write.parquet(f"{tmp_path}/events.parquet")
+    log = sorted((r[1], r[0], r[3], round(r[4] * 60)) for r in rows if r[3] != "view")
+    assert any(r[1] >= 4000 for r in log)
+    times, done, want = [r[0] for r in log], start, []
+    for seq, (ts, _, _, late) in enumerate(log, 1):
+        done = max(done, ts + timedelta(seconds=late))
+        want.append((seq, max(seq, bisect_right(times, done))))
+    assert sorted(tuple(r) for r in workloads.QUERIES["events_clocked_schedule"](spark, str(tmp_path)).select("seq", "ev").collect()) == want
+    rate = Counter((ts.replace(minute=0), kind) for ts, _, kind, _ in log)
+    assert {(r.window_start, r.rel): r.updates for r in workloads.QUERIES["monitor_update_rate"](spark, str(tmp_path)).collect()} == rate
