@@ -14,8 +14,10 @@ document in CALIBRATE, by crc32 of its id, is not counted: the means and quantil
 a model finds what it has counted less surprising than new text of the same kind.
 
 Defined results: a null or empty text has the surprise of its end byte; a null language is a group of its
-own; a language with fewer than LEAST trusted documents set aside takes the quantile over all of these;
-where none was set aside, the counted ones serve; without any trusted document everything is kept.
+own; another language's quantile never judges it: with fewer than LEAST trusted documents set aside there is
+too little to tell its clean text by, its threshold is null and all its documents are kept (a quantile of 1 asks
+for no more than the largest seen, so one will do); where none was set aside in any language, the counted ones
+serve; without any trusted document everything is kept.
 """
 
 from __future__ import annotations
@@ -159,14 +161,12 @@ def judged(docs: DataFrame, labels: DataFrame, quantile: float = QUANTILE, order
     scored = scored.withColumn("surprise", surprise)
     cut = lambda: F.percentile_approx("surprise", quantile, 10_000)
     judges = scored.where(F.col("part") == judge)
-    by_lang = judges.groupBy("lang").agg(cut().alias("_own"), F.count("*").alias("_n")).where(F.col("_n") >= LEAST)
-    whole = judges.agg(cut()).first()[0]
-    out = scored.join(by_lang.select(F.col("lang").alias("_lang"), "_own"), F.col("lang").eqNullSafe(F.col("_lang")), "left")
-    threshold = F.coalesce("_own", F.lit(whole).cast("double"))
+    by_lang = judges.groupBy("lang").agg(cut().alias("threshold"), F.count("*").alias("_n")).where(F.col("_n") >= (LEAST if quantile < 1 else 1))
+    out = scored.join(by_lang.select(F.col("lang").alias("_lang"), "threshold"), F.col("lang").eqNullSafe(F.col("_lang")), "left")
     for k in range(1, order + 1):
         drop_folder(spark, f"{folder}/p-{k}")
         drop_folder(spark, f"{folder}/level-{k}")
-    return out.select("doc_id", "lang", "surprise", F.pow(F.lit(10.0), "surprise").alias("perplexity"), threshold.alias("threshold"), F.coalesce(F.col("surprise") <= threshold, F.lit(True)).alias("keep"))
+    return out.select("doc_id", "lang", "surprise", F.pow(F.lit(10.0), "surprise").alias("perplexity"), "threshold", F.coalesce(F.col("surprise") <= F.col("threshold"), F.lit(True)).alias("keep"))
 
 
 def kept(docs: DataFrame, labels: DataFrame) -> DataFrame:

@@ -366,6 +366,17 @@ def test_op10_perplexity(spark):
     assert kn_quality.judged(frame(spark, []), labels).collect() == []
 
 
+def test_op10_no_language_is_judged_by_another(spark):
+    rng = random.Random(41)
+    other = lambda: " ".join("".join(rng.choice("qxzwvj") for _ in range(rng.randrange(2, 9))) for _ in range(40))
+    texts = [*prose(42, 400), *(other() for _ in range(60)), "\u2603\u00a7\u00b6#%&" * 60]
+    langs = ["en"] * 400 + ["xx"] * 60 + ["en"]
+    labels = spark.createDataFrame([(i, 1) for i in range(420)], "doc_id bigint, quality int")
+    got = {r.doc_id: r for r in kn_quality.judged(frame(spark, texts, langs), labels).collect()}
+    assert got[0].threshold is not None and not got[460].keep
+    assert all(got[i].keep and got[i].threshold is None for i in range(400, 460))
+
+
 def test_pipeline_on_real_rows(spark):
     """Every stage's decisions against the stage's own rules, on a whole small table."""
     import corpus_pipeline
