@@ -1,18 +1,20 @@
-"""Language-model scoring with a two-level n-gram trie in Elias-Fano form.
+"""Language-model scoring with an n-gram trie in Elias-Fano form.
 
 Level one is the vocabulary: 64-bit hashes of words in sorted shards with their counts; a word's number is
-its place. Level two holds each word's successors: pairs (word, next word) sorted, cut into shards of like
-size, a context with very many successors over several. A shard keeps, all memory-mapped:
+its place. Level k holds what follows each gram of k - 1 words. Levels from two on are cut into shards of like
+size by ranges of word pairs, a word with very many successors over several; the longer grams lie with the pair
+they begin with, so a shard is a subtree and a gram's number is its place in the shard's level. For each level
+a shard keeps, all memory-mapped:
 
 * pointers: where each context's successors begin, a monotone sequence in Elias-Fano form;
 * successors: numbers made monotone by their context's offset, in Elias-Fano form, so that a lookup takes
   the few entries with the same high bits inside its context's range and searches their low bits;
 * one byte for each successor: the quantised log10 of its discounted share; two bytes for each context: the
-  quantised log10 of the weight that it leaves to level one.
+  quantised log10 of the weight that it leaves to the level below.
 
-The model interpolates: P(w | u) = share(u, w) + weight(u) * (c(w) + 1) / (N + V + 1), with three discounts
-per shard from its counts of counts. A text's end stands before its first word and after its last. Counts
-cover every training text; nothing is pruned.
+The model interpolates: P(w | h u) = share(h u, w) + weight(h u) * P(w | u), down to (c(w) + 1) / (N + V + 1).
+Each level has three discounts, from the counts of counts of all its shards together. A text's end stands before
+its first word and after its last; no gram reaches further back. Counts cover every training text; nothing is pruned.
 
 Defined results: a null or empty text has one token, its end; words never seen in training take level
 one's share of an unseen word; without training texts the score is the base score.
@@ -30,13 +32,17 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from signedviews.llm.common import get_buffer, in_fold, new_folder, pack_arrays, put_bytes, slices, unpack_arrays, words
+from signedviews.llm.common import get_buffer, in_fold, new_folder, pack_arrays, put_bytes, shard_frame, slices, unpack_arrays, words
 
 #: Fixed value: stands for the end of a text; no word contains a space.
 END = xxhash.xxh3_64_intdigest(b" ")
-VOCABULARY_SHARD, PAIR_SHARD = 250_000, 2_500_000
+#: Words of the longest gram.
+ORDER = 3
+VOCABULARY_SHARD, GRAM_SHARD = 250_000, 2_000_000
 SHARE_STEP, WEIGHT_STEP = 8 / 255, 8 / 65535
-PAIRS_AT_ONCE, WORDS_AT_ONCE = 4_000_000, 1_000_000
+TOKENS_AT_ONCE, WORDS_AT_ONCE = 3_000_000, 1_000_000
+#: Files that a worker keeps mapped at once.
+MOST_MAPPED = 1024
 
 
 # ---- Elias-Fano ----------------------------------------------------------------------------------------
@@ -214,6 +220,8 @@ _mapped: dict[str, dict[str, np.ndarray]] = {}
 
 def mapped(uri: str) -> dict[str, np.ndarray]:
     if uri not in _mapped:
+        while len(_mapped) >= MOST_MAPPED:
+            _mapped.pop(next(iter(_mapped)))
         _mapped[uri] = unpack_arrays(get_buffer(uri))
     return _mapped[uri]
 
@@ -249,7 +257,14 @@ class Vocabulary:
         return np.concatenate(parts) if parts else np.zeros(0, np.int64)
 
 
-# ---- level two -----------------------------------------------------------------------------------------
+# ---- the levels above ----------------------------------------------------------------------------------
+
+
+def radix(vocabulary: Vocabulary) -> int:
+    """A gram's key is its context's number times this plus its last word's number; the largest digit stands for unknown words."""
+    if vocabulary.size >= (1 << 32) - 1:
+        raise OverflowError("a vocabulary of 2^32 words needs wider keys")
+    return vocabulary.size + 1
 
 
 def pair_cuts(vocabulary: Vocabulary, pieces: int) -> np.ndarray:
@@ -270,160 +285,262 @@ def pair_cuts(vocabulary: Vocabulary, pieces: int) -> np.ndarray:
     out = []
     for goal in goals:
         u, share = at(goal)
-        out.append(u << 32 | (at(int(total * share))[0] if share > 0 else 0))
+        out.append(u * radix(vocabulary) + (at(int(total * share))[0] if share > 0 else 0))
     return np.unique(np.array(out, dtype=np.uint64))
 
 
-def discounts(counts: np.ndarray) -> np.ndarray:
-    """By count 0, 1, 2, 3 and more."""
-    n = np.bincount(np.minimum(counts, 5), minlength=6)[1:5].astype(float)
+def counts_of_counts(counts: np.ndarray) -> list[int]:
+    """How many grams were counted once, twice, three and four times."""
+    return np.bincount(np.minimum(counts, 5), minlength=6)[1:5].tolist()
+
+
+def discounts(n: list[int]) -> np.ndarray:
+    """By count 0, 1, 2, 3 and more, from the counts of counts."""
     y = n[0] / (n[0] + 2 * n[1]) if n[0] else 0.5
     return np.array([0.0, *(min(max((i + 1) - (i + 2) * y * n[i + 1] / n[i] if n[i] else 0.5, 0.1), i + 0.9) for i in range(3))])
 
 
-def build_pairs(training: DataFrame, vocabulary: Vocabulary, folder: str, pieces: int) -> list[tuple]:
-    """(first key, file, first context, its mass, last context, its mass) of each shard in key order."""
-    cuts = pair_cuts(vocabulary, pieces)
-    shards = cuts.size + 1
+def gram_counts(seq: np.ndarray, pos: np.ndarray, base: int, order: int) -> list[tuple[np.ndarray, np.ndarray]]:
+    """(keys, counts) of each level from two on over word numbers `seq` at places `pos` of their texts, the first of which is the end before it.
+
+    A key from level three on holds the number of its context among the level below's keys.
+    """
+    number, out = seq.astype(np.uint64), []
+    for k in range(2, order + 1):
+        at = np.flatnonzero(pos >= k - 1)
+        keys, back, counts = np.unique(number[at - 1] * np.uint64(base) + seq[at].astype(np.uint64), return_inverse=True, return_counts=True)
+        out.append((keys, counts))
+        number = np.zeros(seq.size, dtype=np.uint64)
+        number[at] = back.astype(np.uint64)
+    return out
+
+
+def cut_levels(levels: list[tuple[np.ndarray, np.ndarray]], cuts: np.ndarray, base: int) -> Iterator[tuple[int, list[tuple[np.ndarray, np.ndarray]]]]:
+    """(shard, its part of each level, contexts numbered anew) of the shards that have any."""
+    bounds = [np.concatenate([[0], np.searchsorted(levels[0][0], cuts), [levels[0][0].size]]).astype(np.int64)]
+    for keys, _ in levels[1:]:
+        bounds.append(np.searchsorted(keys, bounds[-1].astype(np.uint64) * np.uint64(base)))
+    for s in range(cuts.size + 1):
+        if bounds[0][s] < bounds[0][s + 1]:
+            part = [(levels[0][0][bounds[0][s] : bounds[0][s + 1]], levels[0][1][bounds[0][s] : bounds[0][s + 1]])]
+            for k in range(1, len(levels)):
+                a, b = bounds[k][s], bounds[k][s + 1]
+                part.append((levels[k][0][a:b] - np.uint64(int(bounds[k - 1][s]) * base), levels[k][1][a:b]))
+            yield s, part
+
+
+def join_levels(parts: list[list[tuple[np.ndarray, np.ndarray]]], base: int) -> list[tuple[np.ndarray, np.ndarray]]:
+    """The sums of several parts of one shard."""
+    if len(parts) == 1:
+        return parts[0]
+    out, renamed = [], [None] * len(parts)
+    for k in range(len(parts[0])):
+        keys = [p[k][0] if r is None else r[(p[k][0] // np.uint64(base)).astype(np.int64)] * np.uint64(base) + p[k][0] % np.uint64(base) for p, r in zip(parts, renamed, strict=True)]
+        out.append(combine(np.concatenate(keys), np.concatenate([p[k][1] for p in parts])))
+        renamed = [np.searchsorted(out[-1][0], x).astype(np.uint64) for x in keys]
+    return out
+
+
+def pack_levels(levels: list[tuple[np.ndarray, np.ndarray]]) -> bytes:
+    blobs = [pack_sorted(*x) for x in levels]
+    return np.array([len(b) for b in blobs], dtype=np.uint64).tobytes() + b"".join(blobs)
+
+
+def unpack_levels(data: bytes, levels: int) -> list[tuple[np.ndarray, np.ndarray]]:
+    ends = 8 * levels + np.concatenate([[0], np.cumsum(np.frombuffer(data, np.uint64, levels))]).astype(int)
+    return [unpack_sorted(data[a:b]) for a, b in zip(ends, ends[1:], strict=False)]
+
+
+def extended(place: np.ndarray, sizes: np.ndarray, end: int) -> tuple[np.ndarray, np.ndarray]:
+    """The texts' tokens with the end before each text too, and each token's place in its text."""
+    starts = np.concatenate([[0], np.cumsum(sizes)[:-1]]).astype(np.int64)
+    own = np.insert(place, starts, end)
+    return own, np.arange(own.size) - np.repeat(starts + np.arange(sizes.size), sizes + 1)
+
+
+def count_grams(training: DataFrame, vocabulary: Vocabulary, folder: str, pieces: int, order: int) -> tuple[list[int], list[list[int]]]:
+    """Counts of all levels in a file for each shard; returns the shards' first keys by number, None for empty ones, and each level's counts of counts over all shards."""
+    cuts, base = pair_cuts(vocabulary, pieces), radix(vocabulary)
+    shards, levels = cuts.size + 1, order - 1
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[np.ndarray] = []
+        held: list[tuple[np.ndarray, np.ndarray]] = []
 
-        def out() -> pa.RecordBatch:
-            keys = np.sort(np.concatenate(held))
-            first = np.flatnonzero(np.concatenate([[True], keys[1:] != keys[:-1]]))
-            counts, keys = np.diff(np.append(first, keys.size)), keys[first]
-            at = np.concatenate([[0], np.searchsorted(keys, cuts), [keys.size]])
-            own = [s for s in range(shards) if at[s] < at[s + 1]]
-            return _blobs(own, [pack_sorted(keys[at[s] : at[s + 1]], counts[at[s] : at[s + 1]]) for s in own])
+        def out() -> Iterator[pa.RecordBatch]:
+            seq, pos = (np.concatenate(x) for x in zip(*held, strict=True))
+            for s, part in cut_levels(gram_counts(seq, pos, base, order), cuts, base):
+                yield _blobs([s], [pack_levels(part)])
 
         for batch in batches:
             for part in slices(batch):
-                h, place, _ = tokens(part.column("text").to_pylist())
+                h, place, sizes = tokens(part.column("text").to_pylist())
                 number, _ = vocabulary.numbers(h)
-                seq = number[place].astype(np.uint64)
-                end = np.uint64(number[np.searchsorted(h, np.uint64(END))])
-                held.append(np.concatenate([[end], seq[:-1]]) << np.uint64(32) | seq)
-                if sum(map(len, held)) > PAIRS_AT_ONCE:
-                    yield out()
+                own, pos = extended(place, sizes, int(np.searchsorted(h, np.uint64(END))))
+                held.append((number[own], pos))
+                if sum(len(x) for x, _ in held) > TOKENS_AT_ONCE:
+                    yield from out()
                     held.clear()
         if held:
-            yield out()
-
-    width = max(1, vocabulary.size.bit_length())
+            yield from out()
 
     def store(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for s, (keys, counts) in _merged(batches).items():
-            u, w = (keys >> np.uint64(32)).astype(np.int64), (keys & np.uint64(0xFFFFFFFF)).astype(np.int64)
-            first, last = int(u[0]), int(u[-1])
-            d = discounts(counts)[np.minimum(counts, 3)]
-            total = vocabulary.counts(first, last + 1)
-            n = np.bincount(u - first, minlength=last - first + 1)
-            mass = np.bincount(u - first, d, last - first + 1)
-            share = np.log10((counts - d) / total[u - first])
-            with np.errstate(divide="ignore"):
-                weight = np.log10(mass / total)
-            arrays = EliasFano.encode(((u - first) << width) | w, (last - first + 1) << width, "next")
-            arrays |= EliasFano.encode(np.concatenate([[0], np.cumsum(n)]), keys.size + 1, "pointer")
-            arrays |= {"share": np.clip(np.round(-share / SHARE_STEP), 0, 255).astype(np.uint8), "weight": np.where(n > 0, np.clip(np.round(-weight / WEIGHT_STEP), 0, 65534), 65535).astype(np.uint16)}
-            put_bytes(f"{folder}/pairs-{s:05d}.bin", *pack_arrays(arrays))
-            yield pa.record_batch({"shard": pa.array([s], pa.int32()), "first": pa.array([first]), "last": pa.array([last]), "first_mass": pa.array([float(mass[0])]), "last_mass": pa.array([float(mass[-1])])})
+        parts: dict[int, list] = {}
+        for batch in batches:
+            for s, blob in zip(batch.column("shard").to_pylist(), batch.column("blob").to_pylist(), strict=True):
+                own = parts.setdefault(s, [])
+                own.append(unpack_levels(blob, levels))
+                if len(own) >= 8:
+                    parts[s] = [join_levels(own, base)]
+        for s in sorted(parts):
+            whole = join_levels(parts.pop(s), base)
+            put_bytes(f"{folder}/counts-{s:05d}.bin", pack_levels(whole))
+            yield pa.record_batch({"shard": pa.array([s], pa.int32()), "n": pa.array([[x for _, c in whole for x in counts_of_counts(c)]], pa.list_(pa.int64()))})
 
     placed = training.mapInArrow(count, "shard int, blob binary").repartitionById(shards, F.col("shard"))
-    rows = sorted(placed.mapInArrow(store, "shard int, first long, last long, first_mass double, last_mass double").collect())
+    rows = sorted(placed.mapInArrow(store, "shard int, n array<long>").collect())
+    total = np.sum([r.n for r in rows], axis=0).reshape(levels, 4).tolist() if rows else [[0] * 4] * levels
     starts = [0, *cuts.tolist()]
-    return [(starts[r.shard], f"{folder}/pairs-{r.shard:05d}.bin", r.first, r.first_mass, r.last, r.last_mass) for r in rows]
+    return [(r.shard, starts[r.shard]) for r in rows], total
+
+
+def write_levels(spark, counted: list[tuple[int, int]], vocabulary: Vocabulary, folder: str, totals: list[list[int]]) -> list[tuple]:
+    """The tries of all shards; (first key, file, first context, its mass, last context, its mass) in key order."""
+    base, cut = radix(vocabulary), [discounts(n) for n in totals]
+
+    def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for s in batch.column("shard").to_pylist():
+                levels, arrays = unpack_levels(get_buffer(f"{folder}/counts-{s:05d}.bin").tobytes(), len(cut)), {}
+                for k, ((keys, counts), d) in enumerate(zip(levels, cut, strict=True), 2):
+                    context = (keys // np.uint64(base)).astype(np.int64)
+                    if k == 2:
+                        first, last = int(context[0]), int(context[-1])
+                        context, contexts = context - first, last - first + 1
+                        total = vocabulary.counts(first, last + 1)
+                    else:
+                        contexts = levels[k - 3][0].size
+                        total = np.bincount(context, counts, contexts)
+                    own = d[np.minimum(counts, 3)]
+                    n, mass = np.bincount(context, minlength=contexts), np.bincount(context, own, contexts)
+                    if k == 2:
+                        ends = float(mass[0]), float(mass[-1])
+                    share = np.log10((counts - own) / total[context])
+                    with np.errstate(divide="ignore", invalid="ignore"):
+                        weight = np.log10(mass / total)
+                    arrays |= EliasFano.encode(context.astype(np.uint64) * np.uint64(base) + keys % np.uint64(base), contexts * base, f"next{k}")
+                    arrays |= EliasFano.encode(np.concatenate([[0], np.cumsum(n)]), keys.size + 1, f"pointer{k}")
+                    arrays |= {f"share{k}": np.clip(np.round(-share / SHARE_STEP), 0, 255).astype(np.uint8), f"weight{k}": np.where(n > 0, np.clip(np.round(-np.where(n > 0, weight, 0.0) / WEIGHT_STEP), 0, 65534), 65535).astype(np.uint16)}
+                put_bytes(f"{folder}/trie-{s:05d}.bin", *pack_arrays(arrays))
+                yield pa.record_batch({"shard": pa.array([s], pa.int32()), "first": pa.array([first]), "last": pa.array([last]), "first_mass": pa.array([ends[0]]), "last_mass": pa.array([ends[1]])})
+
+    rows = shard_frame(spark, [(i, s) for i, (s, _) in enumerate(counted)], "place int, shard int", "place")
+    starts = dict(counted)
+    done = sorted(rows.select("shard").mapInArrow(encode, "shard int, first long, last long, first_mass double, last_mass double").collect())
+    return [(starts[r.shard], f"{folder}/trie-{r.shard:05d}.bin", r.first, r.first_mass, r.last, r.last_mass) for r in done]
 
 
 class Trie:
-    def __init__(self, vocabulary: Vocabulary, shards: list[tuple]):
-        self.vocabulary, self.shards = vocabulary, shards
-        self.width = max(1, vocabulary.size.bit_length())
+    def __init__(self, vocabulary: Vocabulary, shards: list[tuple], order: int = ORDER):
+        self.vocabulary, self.shards, self.order, self.base = vocabulary, shards, order, radix(vocabulary)
         self.starts = np.array([s[0] for s in shards[1:]], dtype=np.uint64)
         parts: dict[int, list[float]] = {}
         for _, _, first, a, last, b in shards:
             parts.setdefault(first, []).append(a)
             if last != first:
                 parts.setdefault(last, []).append(b)
-        #: Contexts over several shards, few by construction: log10 of their whole weight.
+        #: Words whose successors lie in several shards, few by construction: log10 of their whole weight.
         self.split = {u: math.log10(sum(m) / int(vocabulary.counts(u, u + 1)[0])) for u, m in parts.items() if len(m) > 1}
-        self.open: dict[int, tuple] = {}
+        self.open: dict[tuple[int, int], tuple] = {}
 
-    def _shard(self, i: int) -> tuple:
-        if i not in self.open:
+    def _level(self, i: int, k: int) -> tuple:
+        if (i, k) not in self.open:
             arrays = mapped(self.shards[i][1])
-            self.open[i] = EliasFano(arrays, "next"), EliasFano(arrays, "pointer"), arrays["share"], arrays["weight"]
-        return self.open[i]
+            self.open[i, k] = EliasFano(arrays, f"next{k}"), EliasFano(arrays, f"pointer{k}"), arrays[f"share{k}"], arrays[f"weight{k}"]
+        return self.open[i, k]
+
+    def lookup(self, k: int, keys: np.ndarray, bounds: np.ndarray, below: np.ndarray | None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Of sorted distinct grams of k words: share (zero where unseen), weight of the context, number in the shard or -1.
 
-    def lookup(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """Of sorted distinct pairs: share (zero where unseen), weight of the context."""
-        share, weight = np.zeros(keys.size), np.ones(keys.size)
-        at = np.concatenate([[0], np.searchsorted(keys, self.starts), [keys.size]])
+        bounds: where each shard's grams begin; below: numbers of the level below's grams, which the keys' contexts count.
+        """
+        share, weight, number = np.zeros(keys.size), np.ones(keys.size), np.full(keys.size, -1, dtype=np.int64)
         for i in range(len(self.shards)):
-            a, b = int(at[i]), int(at[i + 1])
+            a, b = int(bounds[i]), int(bounds[i + 1])
             if a >= b:
                 continue
-            successors, pointer, shares, weights = self._shard(i)
-            u, w = (keys[a:b] >> np.uint64(32)).astype(np.int64) - self.shards[i][2], (keys[a:b] & np.uint64(0xFFFFFFFF)).astype(np.int64)
-            ok = np.flatnonzero((u >= 0) & (u <= self.shards[i][4] - self.shards[i][2]))
+            successors, pointer, shares, weights = self._level(i, k)
+            u, w = (keys[a:b] // np.uint64(self.base)).astype(np.int64), (keys[a:b] % np.uint64(self.base)).astype(np.int64)
+            u = u - self.shards[i][2] if below is None else below[u]
+            ok = np.flatnonzero((u >= 0) & (u < pointer.n - 1))
             if not ok.size:
                 continue
             context, back = np.unique(u[ok], return_inverse=True)
             begin, end = pointer.access(context)[back], pointer.access(context + 1)[back]
-            found = successors.find(u[ok] << self.width | w[ok], begin, end)
+            found = np.full(ok.size, -1, dtype=np.int64)
+            some = np.flatnonzero(begin < end)
+            found[some] = successors.find(u[ok[some]] * self.base + w[ok[some]], begin[some], end[some])
             hit = found >= 0
             share[a + ok[hit]] = 10 ** (-SHARE_STEP * shares[found[hit]].astype(float))
             code = weights[u[ok]]
             weight[a + ok] = np.where(code < 65535, 10 ** (-WEIGHT_STEP * code.astype(float)), 1.0)
-        for u, log in self.split.items():
-            a, b = np.searchsorted(keys, np.array([u << 32, (u + 1) << 32], dtype=np.uint64))
-            weight[a:b] = 10**log
-        return share, weight
+            number[a + ok] = found
+        return share, weight, number
 
     def score(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
         """n_tokens, n_known, base score and score of each text."""
         h, place, sizes = tokens(texts)
         number, count = self.vocabulary.numbers(h)
-        text = np.repeat(np.arange(sizes.size), sizes)
         base = (count + 1) / (self.vocabulary.tokens + self.vocabulary.size + 1)
-        seq = number[place]
-        end = number[np.searchsorted(h, np.uint64(END))]
-        before = np.concatenate([[end], seq[:-1]])
-        known = (seq >= 0) & (before >= 0)
-        p = base[place]
-        context = np.flatnonzero(before >= 0)
+        own, pos = extended(place, sizes, int(np.searchsorted(h, np.uint64(END))))
         # an unknown word is looked up as a number that no word has, for its context's weight alone
-        keys = before[context].astype(np.uint64) << np.uint64(32) | np.where(known[context], seq[context], self.vocabulary.size).astype(np.uint64)
-        order = np.argsort(keys, kind="stable")
-        first = np.concatenate([[True], keys[order][1:] != keys[order][:-1]]) if keys.size else np.zeros(0, bool)
-        share, weight = self.lookup(keys[order][first])
-        back = np.empty(keys.size, dtype=np.int64)
-        back[order] = np.cumsum(first) - 1
-        logs = np.log10(p)
-        total = logs.copy()
-        total[context] = np.log10(share[back] + weight[back] * p[context])
-        sums = lambda x: np.bincount(text, x, sizes.size)
-        return sizes, sums((count > 0)[place]).astype(np.int64), sums(logs), sums(total)
+        word = np.where(number < 0, self.base - 1, number)[own]
+        text, p = np.repeat(np.arange(sizes.size), sizes + 1), base[own]
+        logs, known = np.log10(p), number[own]
+        bounds = below = None
+        for k in range(2, self.order + 1 if self.shards else 2):
+            at = np.flatnonzero((pos >= k - 1) & np.concatenate([[False], known[:-1] >= 0]))
+            keys, back = np.unique(known[at - 1].astype(np.uint64) * np.uint64(self.base) + word[at].astype(np.uint64), return_inverse=True)
+            if bounds is None:
+                bounds = np.concatenate([[0], np.searchsorted(keys, self.starts), [keys.size]])
+            else:
+                bounds = np.searchsorted(keys, bounds.astype(np.uint64) * np.uint64(self.base))
+            share, weight, below = self.lookup(k, keys, bounds, below)
+            if k == 2:
+                for u, log in self.split.items():
+                    a, b = np.searchsorted(keys, np.array([u * self.base, (u + 1) * self.base], dtype=np.uint64))
+                    weight[a:b] = 10**log
+            p[at] = share[back] + weight[back] * p[at]
+            known = np.full(own.size, -1, dtype=np.int64)
+            known[at] = np.where(below >= 0, np.arange(keys.size), -1)[back]
+        told = pos > 0
+        sums = lambda x: np.bincount(text[told], x[told], sizes.size)
+        return sizes, sums((count > 0)[own]).astype(np.int64), sums(logs), sums(np.log10(p))
 
 
 # ---- the operator --------------------------------------------------------------------------------------
 
 
-def train(training: DataFrame, folder: str, text_bytes: int) -> tuple[list[tuple], list[tuple]]:
-    """Builds both levels; the numbers of shards follow the amount of text."""
-    vocabulary = build_vocabulary(training, folder, max(1, -(-text_bytes // (VOCABULARY_SHARD * 120))))
-    return vocabulary, build_pairs(training, Vocabulary(vocabulary), folder, max(1, -(-sum(s[3] for s in vocabulary) // PAIR_SHARD)))
+def train(training: DataFrame, folder: str, text_bytes: int, order: int = ORDER) -> tuple[list[tuple], list[tuple]]:
+    """Builds all levels; the numbers of shards follow the amount of text, the model does not depend on them."""
+    shards = build_vocabulary(training, folder, max(1, -(-text_bytes // (VOCABULARY_SHARD * 120))))
+    vocabulary = Vocabulary(shards)
+    if not vocabulary.tokens:
+        return shards, []
+    counted, totals = count_grams(training, vocabulary, folder, max(1, -(-vocabulary.tokens // GRAM_SHARD)), order)
+    return shards, write_levels(training.sparkSession, counted, vocabulary, folder, totals)
 
 
-def scored(docs: DataFrame) -> DataFrame:
-    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score for `docs` (doc_id, text)."""
+def scored(docs: DataFrame, order: int = ORDER) -> DataFrame:
+    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score for `docs` (doc_id, text); `order`: words of the longest gram."""
+    if order < 2:
+        raise ValueError("a trie has at least two levels")
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     training = docs.where(~in_fold(7, 2)).select("text")
     size = training.agg(F.sum(F.octet_length("text") + 1)).first()[0] or 0
-    vocabulary, pairs = train(training, new_folder(docs.sparkSession, "trie"), size)
+    vocabulary, shards = train(training, new_folder(docs.sparkSession, "trie"), size, order)
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        trie = Trie(Vocabulary(vocabulary), pairs)
+        trie = Trie(Vocabulary(vocabulary), shards, order)
         for batch in batches:
             for part in slices(batch):
                 n, known, base, score = trie.score(part.column("text").to_pylist())
