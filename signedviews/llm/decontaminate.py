@@ -28,12 +28,11 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from signedviews.llm.common import get_buffer, map_slices, new_folder, put_bytes
-from signedviews.llm.lookup import keep_ids
+from signedviews.llm.common import get_buffer, map_slices, new_folder, put_bytes, stage_table
 
 K1, B, BLOCK, THRESHOLD = 1.2, 0.75, 8, 0.6
 SHINGLE, OVERLAP, PART, STRIDE = 5, 0.8, 0.5, 32
-#: Items in one index; more make further indexes, each searched by every passage.
+#: Items in one part of the index; each passage searches all parts. Statistics are those of all items together.
 ITEMS = 20_000
 #: Lower case, and ASCII punctuation as a space.
 PLAIN = bytes(range(65)).translate(None) + bytes(range(97, 123)) + bytes(range(91, 256))
@@ -91,17 +90,32 @@ class Index:
         self.block_rest = np.maximum.reduceat(self.rest, np.arange(0, self.rest.size, BLOCK)) if self.rest.size else np.zeros(1)
 
 
-def build(rows: list[tuple[int, str]]) -> Index:
+@dataclass(frozen=True)
+class Statistics:
+    """Of all items: how many, words in all, and for each word the items that hold it (those that this part asks for at least)."""
+
+    items: int
+    words: int
+    holding: dict[bytes, int]
+
+
+def statistics(rows: list[tuple[int, str]]) -> Statistics:
+    texts = [w for _, t in rows if (w := plain_words(t))]
+    return Statistics(len(texts), sum(map(len, texts)), Counter(w for t in texts for w in set(t)))
+
+
+def build(rows: list[tuple[int, str]], whole: Statistics | None = None) -> Index:
+    """The index of these items; impacts by the statistics of the whole benchmark, of which they may be a part."""
+    whole = whole or statistics(rows)
     rows = sorted((i, t) for i, t in rows if plain_words(t))
     texts = [plain_words(t) for _, t in rows]
-    n, mean = len(rows), (sum(map(len, texts)) / len(rows) if rows else 1.0)
-    df = Counter(w for t in texts for w in set(t))
-    vocabulary = sorted(df)
+    df, total, mean = whole.holding, whole.items, whole.words / max(1, whole.items)
+    n, vocabulary = len(rows), sorted({w for t in texts for w in t})
     number = {w: i for i, w in enumerate(vocabulary)}
     posts: list[list[tuple[int, float]]] = [[] for _ in vocabulary]
     for i, t in enumerate(texts):
         tf = Counter(t)
-        raw = {w: np.log(1 + (n - df[w] + 0.5) / (df[w] + 0.5)) * c * (K1 + 1) / (c + K1 * (1 - B + B * len(t) / mean)) for w, c in tf.items()}
+        raw = {w: np.log(1 + (total - df[w] + 0.5) / (df[w] + 0.5)) * c * (K1 + 1) / (c + K1 * (1 - B + B * len(t) / mean)) for w, c in tf.items()}
         whole = sum(raw.values())
         for w, x in raw.items():
             posts[number[w]].append((i, x / whole))
@@ -224,46 +238,75 @@ def verified(item: tuple[set, set, set], passage: list[bytes]) -> bool:
 
 
 _indexes: dict[str, Index] = {}
+#: Parts of indexes that a worker keeps at once.
+OPEN_PARTS = 4
 
 
 def _index(uri: str) -> Index:
     if uri not in _indexes:
-        _indexes[uri] = build(pickle.loads(get_buffer(uri).tobytes()))
+        while len(_indexes) >= OPEN_PARTS:
+            _indexes.pop(next(iter(_indexes)))
+        _indexes[uri] = build(*pickle.loads(get_buffer(uri).tobytes()))
     return _indexes[uri]
 
 
-def contaminated(docs: DataFrame, items: DataFrame, folder: str | None = None) -> DataFrame:
-    """doc_id, contaminated, n_items, item_ids (ascending) of every document; items: item_id, text."""
-    folder = folder or new_folder(docs.sparkSession, "benchmark")
+def write_parts(items: DataFrame, folder: str, most: int = ITEMS) -> list[str]:
+    """The benchmark in files of about `most` items, each with the statistics of all items for its own words; the driver sees the list of files only."""
     items = items.select(F.col("item_id").cast("long").alias("item_id"), "text").where("item_id is not null and text is not null")
-    n = max(1, -(-items.count() // ITEMS))
-    uris = []
-    for b in range(n):
-        rows = [(r.item_id, r.text) for r in items.where(F.pmod(F.xxhash64("item_id"), F.lit(n)) == b).collect()]
-        put_bytes(f"{folder}/items-{b:04d}.bin", pickle.dumps(rows))
-        uris.append(f"{folder}/items-{b:04d}.bin")
+    parts = max(1, -(-items.count() // most))
+    placed = items.withColumn("_part", F.pmod(F.xxhash64("item_id", "text"), F.lit(parts)).cast("int"))
+
+    def words_of(batch: pa.RecordBatch) -> pa.RecordBatch:
+        split = [(p, w) for p, t in zip(batch.column("_part").to_pylist(), batch.column("text").to_pylist(), strict=True) if (w := plain_words(t))]
+        # the empty word carries an item and its length
+        rows = [(p, b"", len(w)) for p, w in split] + [(p, x, 1) for p, w in split for x in set(w)]
+        return pa.record_batch({"_part": pa.array([p for p, _, _ in rows], pa.int32()), "word": pa.array([w for _, w, _ in rows], pa.binary()), "n": pa.array([n for _, _, n in rows], pa.int64())})
+
+    found = map_slices(placed.select("_part", "text"), words_of, "_part int, word binary, n long")
+    sums = found.groupBy("_part", "word").agg(F.count("*").alias("items"), F.sum("n").alias("n"))
+    sums = stage_table(sums, f"{folder}/words", parts)
+    over_all = sums.groupBy("word").agg(F.sum("items").alias("items"), F.sum("n").alias("n"))
+    own = sums.select("_part", "word").join(over_all, "word")
+    if parts > 1:
+        # every part needs the number of items and words of all
+        size = over_all.where("octet_length(word) = 0").first()
+        own = own.where("octet_length(word) > 0").unionByName(items.sparkSession.range(parts).select(F.col("id").cast("int").alias("_part"), F.lit(b"").alias("word"), F.lit(size.items if size else 0).cast("long").alias("items"), F.lit(size.n if size else 0).cast("long").alias("n")))
+
+    def store(key, texts: pa.Table, known: pa.Table) -> pa.Table:
+        holding = dict(zip(known.column("word").to_pylist(), known.column("items").to_pylist(), strict=True))
+        total = sum(n for w, n in zip(known.column("word").to_pylist(), known.column("n").to_pylist(), strict=True) if not w)
+        rows = list(zip(texts.column("item_id").to_pylist(), texts.column("text").to_pylist(), strict=True))
+        uri = f"{folder}/items-{key[0].as_py():06d}.bin"
+        put_bytes(uri, pickle.dumps((rows, Statistics(holding.pop(b"", 0), total, holding))))
+        return pa.table({"uri": [uri]})
+
+    return sorted(r.uri for r in placed.groupBy("_part").cogroup(own.groupBy("_part")).applyInArrow(store, "uri string").collect())
+
+
+def _search_all(uris: list[str], texts: list[str | None]) -> list[set[int]]:
+    found: list[set[int]] = [set() for _ in texts]
+    for uri in uris:
+        for a, b in zip(found, search(_index(uri), texts), strict=True):
+            a |= b
+    return found
+
+
+def contaminated(docs: DataFrame, items: DataFrame, folder: str | None = None, most: int = ITEMS) -> DataFrame:
+    """doc_id, contaminated, n_items, item_ids (ascending) of every document; items: item_id, text."""
+    uris = write_parts(items, folder or new_folder(docs.sparkSession, "benchmark"), most)
 
     def work(batch: pa.RecordBatch) -> pa.RecordBatch:
-        texts = batch.column("text").to_pylist()
-        found: list[set[int]] = [set() for _ in texts]
-        for uri in uris:
-            for a, b in zip(found, search(_index(uri), texts), strict=True):
-                a |= b
+        found = _search_all(uris, batch.column("text").to_pylist())
         return pa.record_batch({"doc_id": batch.column("doc_id"), "contaminated": pa.array([bool(f) for f in found]), "n_items": pa.array([len(f) for f in found], pa.int64()), "item_ids": pa.array([sorted(f) for f in found], pa.list_(pa.int64()))})
 
     return map_slices(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), work, "doc_id long, contaminated boolean, n_items long, item_ids array<long>")
 
 
-def clean(docs: DataFrame, items: DataFrame) -> DataFrame:
-    """The rows of `docs` without contamination, in one pass that moves no row."""
-    folder = new_folder(docs.sparkSession, "clean")
-    n = items.count()
-    if n > ITEMS:
-        return keep_ids(docs, contaminated(docs, items, folder).where("not contaminated"), folder)
-    rows = [(r.item_id, r.text) for r in items.select(F.col("item_id").cast("long").alias("item_id"), "text").where("item_id is not null and text is not null").collect()]
-    put_bytes(f"{folder}/items-0000.bin", pickle.dumps(rows))
+def clean(docs: DataFrame, items: DataFrame, most: int = ITEMS) -> DataFrame:
+    """The rows of `docs` without contamination, each judged by its own text, in one pass that moves no row."""
+    uris = write_parts(items, new_folder(docs.sparkSession, "clean"), most)
 
     def work(batch: pa.RecordBatch) -> pa.RecordBatch:
-        return batch.filter(pa.array([not f for f in search(_index(f"{folder}/items-0000.bin"), batch.column("text").to_pylist())], pa.bool_()))
+        return batch.filter(pa.array([not f for f in _search_all(uris, batch.column("text").to_pylist())], pa.bool_()))
 
     return map_slices(docs, work, docs.schema)
