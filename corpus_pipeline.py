@@ -11,41 +11,34 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from signedviews.llm import batched_bpe, decontaminate, kn_quality, near_sets, pii
-from signedviews.llm.common import drop_folder, few_files, new_folder, stage_table
-from signedviews.llm.lookup import keep_ids
+from signedviews.llm import batched_bpe, decontaminate, golay_simhash, kn_quality, pii
+from signedviews.llm.common import by_bytes, drop_folder, new_folder, stage_table
 from signedviews.llm.queries import documents, table, tokenizer_path
 
 
 def good_text(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the Kneser-Ney quality classifier keeps."""
-    return few_files(kn_quality.kept(docs, table(spark, sf_dir, "labels")))
+    return by_bytes(kn_quality.kept(docs, table(spark, sf_dir, "labels")))
 
 
 def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of near-duplicates (Jaccard similarity of five-word shingles 0.8 or more) the document with the smallest id; of repeated rows of it one."""
-    groups = near_sets.near_duplicates(docs)
-    folder = new_folder(spark, "one-of-each")
-    chosen = stage_table(groups.where("doc_id <=> component_id").select("doc_id"), f"{folder}/chosen")
-    out = keep_ids(docs, chosen, folder)
-    if chosen.count() == chosen.where("doc_id is not null").distinct().count():
-        return few_files(out)
-    return out.where("doc_id is not null").dropDuplicates(["doc_id"]).unionByName(out.where("doc_id is null").dropDuplicates(["text"]))
+    """One row of each group of texts that the SimHash operator links: five-word shingles, similarity 0.8 or more."""
+    return by_bytes(golay_simhash.one_of_each(docs))
 
 
 def without_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without a passage of a benchmark item."""
-    return few_files(decontaminate.clean(docs, table(spark, sf_dir, "benchmark")))
+    return by_bytes(decontaminate.clean(docs, table(spark, sf_dir, "benchmark")))
 
 
 def without_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All documents, each span of personal data replaced by its kind."""
-    return few_files(pii.redacted(docs))
+    return by_bytes(pii.redacted(docs))
 
 
 def token_ids(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Token counts and digests of the ids and of the text they decode to."""
-    return few_files(batched_bpe.encode_decode(docs, tokenizer_path()))
+    return by_bytes(batched_bpe.encode_decode(docs, tokenizer_path()))
 
 
 STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [

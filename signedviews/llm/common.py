@@ -21,6 +21,8 @@ LOWER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
 
 #: Python works on slices of about so many characters, whatever size Arrow's batches have.
 SLICE_CHARS = 4_000_000
+#: A staged file holds at least so many estimated bytes where there are more; a key with more rows than this is dealt out in joins.
+FILE_BYTES, HOT_ROWS = 4 << 20, 500_000
 
 
 def words(text: str | None) -> list[bytes]:
@@ -68,9 +70,11 @@ def map_slices(df: DataFrame, work: Callable[[pa.RecordBatch], pa.RecordBatch |
 
 
 def base_uri(spark: SparkSession) -> str:
-    """The folder that driver and executors share; an own one only where the session names none."""
+    """The folder that driver and executors share; an own one only in local mode where the session names none."""
     uri = spark.conf.get("spark.checkpoint.dir", None)
     if not uri:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
         uri = "file://" + os.path.join(tempfile.gettempdir(), "signedviews-shared")
     return uri if "://" in uri else "file://" + os.path.abspath(uri)
 
@@ -79,31 +83,49 @@ def new_folder(spark: SparkSession, name: str) -> str:
     return f"{base_uri(spark).rstrip('/')}/{name}-{uuid.uuid4().hex[:12]}"
 
 
-def few_files(df: DataFrame, each: int = 4) -> DataFrame:
-    """In at most so many partitions for each core: enough to keep them busy, without hundreds of small files.
+def plan_bytes(df: DataFrame) -> int:
+    """Spark's own estimate of a frame's size."""
+    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
 
-    On local file systems without Hadoop's native library every file that is created starts processes, which
-    fork the whole executor.
-    """
-    return df.coalesce(each * max(1, df.sparkSession.sparkContext.defaultParallelism))
+
+def by_bytes(df: DataFrame, each: int = FILE_BYTES) -> DataFrame:
+    """In no more partitions than its estimated bytes need. Partitions are merged, never made larger than `each` by the estimate, whatever the number of cores."""
+    return df.coalesce(int(min(max(1, -(-plan_bytes(df) // each)), 1 << 30)))
 
 
-def stage_table(df: DataFrame, uri: str) -> DataFrame:
+def stage_table(df: DataFrame, uri: str, parts: int | None = None) -> DataFrame:
     """Cuts the lineage: the frame as a table in the shared folder, which survives lost executors.
 
-    Zstandard, because Snappy's buffers outside the heap wait for a collection, and many small files fill them.
+    `parts` is given where the rows are known to be few; else the estimated bytes decide. Zstandard, because Snappy's
+    buffers outside the heap wait for a collection.
     """
-    few_files(df, 2).write.mode("overwrite").option("compression", "zstd").parquet(uri)
+    (df.coalesce(parts) if parts else by_bytes(df)).write.mode("overwrite").option("compression", "zstd").parquet(uri)
     return df.sparkSession.read.schema(df.schema).parquet(uri)
 
 
-def stage_packed(df: DataFrame, uri: str, rows: int = 1_000_000) -> tuple[DataFrame, int]:
+def stage_packed(df: DataFrame, uri: str, rows: int = 1_000_000, parts: int | None = None) -> tuple[DataFrame, int]:
     """The same, read back in as few partitions as its rows need, and how many these are: what is small goes through further groupings and joins without a shuffle."""
-    out = stage_table(df, uri)
+    out = stage_table(df, uri, parts)
     parts = max(1, -(-out.count() // rows))
     return out.coalesce(parts), parts
 
 
+def join_unique(many: DataFrame, one: DataFrame, key: str, place: Column, hot: int = HOT_ROWS) -> DataFrame:
+    """`many` joined with `one` on `key`, which is unique in `one`; a key with more than `hot` rows in `many` is dealt out over several tasks.
+
+    Its row in `one` is repeated for each of them. `place`: an expression over `many` that spreads a key's rows. The hot
+    keys are at most rows / hot, counted before they are broadcast.
+    """
+    counts = many.groupBy(key).agg(F.count("*").alias("_n")).where(F.col("_n") > hot).select(F.col(key).alias("_key"), F.ceil(F.col("_n") / hot).cast("int").alias("_salts"))
+    n = counts.count()
+    if not n:
+        return many.join(one, key)
+    small = F.broadcast(counts) if n <= 1_000_000 else counts
+    salted = many.join(small, F.col(key) == F.col("_key"), "left").withColumn("_salt", F.coalesce(F.pmod(place, F.col("_salts")), F.lit(0)).cast("int")).drop("_key", "_salts")
+    copies = one.join(small, F.col(key) == F.col("_key"), "left").withColumn("_salt", F.explode(F.sequence(F.lit(0), F.coalesce(F.col("_salts"), F.lit(1)) - 1))).drop("_key", "_salts")
+    return salted.join(copies, [key, "_salt"]).drop("_salt")
+
+
 def drop_folder(spark: SparkSession, uri: str) -> None:
     path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(uri)
     path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)

@@ -7,9 +7,10 @@ grams and the back-off weights of seen contexts come from joins of the sharded c
 written as sorted shard files, against which a task joins the distinct grams of a slice of documents.
 Count tables are read back in as few partitions as their rows need, so small ones are joined in place.
 
-A document's surprise is minus the mean log10 probability of its bytes, with PRIOR_BYTES bytes at the
-trusted mean added, so that a few characters alone do not decide; perplexity is 10 to that power. A
-document is kept if its surprise is at most the QUANTILE of its language's trusted documents. One trusted
+A document's perplexity is 10 to minus the mean log10 probability of its bytes. Its surprise is that mean with
+PRIOR_BYTES bytes at the trusted mean added, so that a few characters alone do not decide. A document is kept if
+its surprise is at most the QUANTILE of its language's trusted documents, read from counts in steps of STEP, so
+that it does not depend on the order in which tasks finish. One trusted
 document in CALIBRATE, by crc32 of its id, is not counted: the means and quantiles come from those, since
 a model finds what it has counted less surprising than new text of the same kind.
 
@@ -28,12 +29,14 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from signedviews.llm.common import drop_folder, in_fold, new_folder, slices, stage_packed, stage_table
-from signedviews.llm.lookup import Lookup, keep_ids, write_lookup
+from signedviews.llm.golay_simhash import row_key
+from signedviews.llm.lookup import Lookup, keep_rows, write_lookup
 
 ORDER, QUANTILE, PRIOR_BYTES, SYMBOLS = 5, 0.995, 64, 257
-CALIBRATE, LEAST = 5, 50
+CALIBRATE, LEAST, STEP = 5, 50, 1e-4
 #: A document's part: not trusted, counted, set aside.
 COUNTED, ASIDE = 1, 2
 SLICE = 1_000_000
@@ -89,25 +92,28 @@ def gram_counts(docs: DataFrame, trusted: Lookup, order: int = ORDER) -> DataFra
 
 def build(counts: DataFrame, folder: str, order: int = ORDER) -> list[tuple]:
     """The model's shard files: level 2k holds probabilities of k-grams, level 2k + 1 back-off weights of their contexts."""
-    levels = {order: stage_packed(counts, f"{folder}/level-{order}")[0]}
+    levels, sizes = {}, {}
+    levels[order], sizes[order] = stage_packed(counts, f"{folder}/level-{order}")
     for k in range(order - 1, 0, -1):
         suffix = F.col("key").bitwiseAND(F.lit((1 << 8 * k) - 1))
-        levels[k] = stage_packed(levels[k + 1].groupBy(suffix.alias("key")).agg(F.count("*").alias("c")), f"{folder}/level-{k}")[0]
+        levels[k], sizes[k] = stage_packed(levels[k + 1].groupBy(suffix.alias("key")).agg(F.count("*").alias("c")), f"{folder}/level-{k}", parts=sizes[k + 1])
     lower, parts = None, []
     for k in range(1, order + 1):
         n = levels[k].agg(*(F.count(F.when(F.col("c") == i, 1)).alias(f"n{i}") for i in range(1, 5))).first()
         d1, d2, d3 = discounts(*n)
         d = F.when(F.col("c") == 1, d1).when(F.col("c") == 2, d2).otherwise(d3)
         rows = levels[k].select("key", "c", F.shiftright("key", 8).alias("context"), d.alias("d"))
-        contexts = rows.groupBy("context").agg(F.sum("c").alias("total"), F.sum("d").alias("mass")).select("context", "total", (F.col("mass") / F.col("total")).alias("weight"))
+        # counts by discount, not a sum of discounts: the same whatever the order of rows
+        seen = [F.count(F.when(x, 1)) for x in (F.col("c") == 1, F.col("c") == 2, F.col("c") > 2)]
+        contexts = rows.groupBy("context").agg(F.sum("c").alias("total"), (seen[0] * d1 + seen[1] * d2 + seen[2] * d3).alias("mass")).select("context", "total", (F.col("mass") / F.col("total")).alias("weight"))
         rows = rows.join(contexts, "context").withColumn("suffix", F.col("key").bitwiseAND(F.lit((1 << 8 * (k - 1)) - 1)))
         rows = rows.withColumn("below", F.lit(1.0 / SYMBOLS)) if lower is None else rows.join(lower.select(F.col("key").alias("suffix"), F.col("p").alias("below")), "suffix")
-        lower = stage_packed(rows.select("key", ((F.col("c") - F.col("d")) / F.col("total") + F.col("weight") * F.col("below")).alias("p")), f"{folder}/p-{k}")[0]
+        lower = stage_packed(rows.select("key", ((F.col("c") - F.col("d")) / F.col("total") + F.col("weight") * F.col("below")).alias("p")), f"{folder}/p-{k}", parts=sizes[k])[0]
         parts += [lower.select(F.lit(2 * k).alias("level"), "key", F.col("p").alias("val")), contexts.select(F.lit(2 * k + 1).alias("level"), F.col("context").alias("key"), F.col("weight").alias("val"))]
     table = parts[0]
     for p in parts[1:]:
         table = table.unionByName(p)
-    return write_lookup(stage_table(table, f"{folder}/model"), f"{folder}/shards")
+    return write_lookup(stage_table(table, f"{folder}/model", sum(sizes.values())), f"{folder}/shards")
 
 
 def probabilities(model: Lookup, keys: np.ndarray, order: int = ORDER) -> np.ndarray:
@@ -130,7 +136,7 @@ def log_sums(model: Lookup, texts: list[str | None], order: int = ORDER) -> tupl
 
 
 def perplexities(docs: DataFrame, files: list[tuple], trusted: Lookup, order: int = ORDER) -> DataFrame:
-    """doc_id, lang, n_bytes, log10_sum, part for `docs` (doc_id, text, lang)."""
+    """doc_id, row, lang, n_bytes, log10_sum, part for `docs` (doc_id, row, text, lang)."""
     model = Lookup(files)
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -140,35 +146,45 @@ def perplexities(docs: DataFrame, files: list[tuple], trusted: Lookup, order: in
                 ids = part.column("doc_id")
                 keys, valid = ids.fill_null(0).to_numpy(zero_copy_only=False), ids.is_valid().to_numpy(zero_copy_only=False)
                 part_of = np.where(valid, COUNTED * trusted.find(0, keys)[0] + ASIDE * trusted.find(1, keys)[0], 0)
-                yield pa.record_batch({"doc_id": ids, "lang": part.column("lang"), "n_bytes": pa.array(sizes), "log10_sum": pa.array(sums), "part": pa.array(part_of, pa.int32())})
+                yield pa.record_batch({"doc_id": ids, "row": part.column("row"), "lang": part.column("lang"), "n_bytes": pa.array(sizes), "log10_sum": pa.array(sums), "part": pa.array(part_of, pa.int32())})
 
-    return docs.mapInArrow(score, "doc_id long, lang string, n_bytes long, log10_sum double, part int")
+    return docs.mapInArrow(score, "doc_id long, row long, lang string, n_bytes long, log10_sum double, part int")
 
 
-def judged(docs: DataFrame, labels: DataFrame, quantile: float = QUANTILE, order: int = ORDER) -> DataFrame:
-    """doc_id, lang, surprise, perplexity, threshold, keep of every document; labels: doc_id, quality (1: trusted text)."""
+def thresholds(judges: DataFrame, quantile: float) -> DataFrame:
+    """(_lang, threshold): by language the upper end of the first step of surprise up to which at least this share of the judges lies."""
+    steps = judges.groupBy("lang", F.floor(F.col("surprise") / STEP).alias("_step")).agg(F.count("*").alias("_n"))
+    by = Window.partitionBy("lang")
+    run = steps.withColumn("_upto", F.sum("_n").over(by.orderBy("_step"))).withColumn("_all", F.sum("_n").over(by))
+    enough = run.where((F.col("_all") >= (LEAST if quantile < 1 else 1)) & (F.col("_upto") >= F.col("_all") * quantile))
+    return enough.groupBy(F.col("lang").alias("_lang")).agg(((F.min("_step") + 1) * STEP).alias("threshold"))
+
+
+def _judged(docs: DataFrame, labels: DataFrame, quantile: float, order: int, folder: str) -> DataFrame:
     spark = docs.sparkSession
-    folder = new_folder(spark, "quality")
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.col("lang").cast("string").alias("lang"))
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), row_key().alias("row"), "text", F.col("lang").cast("string").alias("lang"))
     ids = labels.where("quality = 1 and doc_id is not null").select(F.when(in_fold(CALIBRATE, 0), 1).otherwise(0).alias("level"), F.col("doc_id").cast("long").alias("key"), F.lit(0.0).alias("val")).distinct()
     trusted = Lookup(write_lookup(ids, f"{folder}/trusted"))
     files = build(gram_counts(docs.select("doc_id", "text"), trusted, order), folder, order)
     scored = stage_table(perplexities(docs, files, trusted, order), f"{folder}/scored")
-    sums = {r.part: r for r in scored.where("part > 0").groupBy("part").agg(F.sum("log10_sum").alias("l"), F.sum("n_bytes").alias("n")).collect()}
+    exact = F.sum(F.round("log10_sum", 6).cast("decimal(38,6)"))
+    sums = {r.part: r for r in scored.where("part > 0").groupBy("part").agg(exact.alias("l"), F.sum("n_bytes").alias("n")).collect()}
     judge = ASIDE if ASIDE in sums else COUNTED
-    mean = sums[judge].l / sums[judge].n if judge in sums else 0.0
-    surprise = -(F.col("log10_sum") + F.lit(PRIOR_BYTES * mean)) / (F.col("n_bytes") + F.lit(PRIOR_BYTES))
-    scored = scored.withColumn("surprise", surprise)
-    cut = lambda: F.percentile_approx("surprise", quantile, 10_000)
-    judges = scored.where(F.col("part") == judge)
-    by_lang = judges.groupBy("lang").agg(cut().alias("threshold"), F.count("*").alias("_n")).where(F.col("_n") >= (LEAST if quantile < 1 else 1))
-    out = scored.join(by_lang.select(F.col("lang").alias("_lang"), "threshold"), F.col("lang").eqNullSafe(F.col("_lang")), "left")
+    mean = float(sums[judge].l) / sums[judge].n if judge in sums else 0.0
+    scored = scored.withColumn("surprise", -(F.col("log10_sum") + F.lit(PRIOR_BYTES * mean)) / (F.col("n_bytes") + F.lit(PRIOR_BYTES)))
+    out = scored.join(thresholds(scored.where(F.col("part") == judge), quantile), F.col("lang").eqNullSafe(F.col("_lang")), "left")
     for k in range(1, order + 1):
         drop_folder(spark, f"{folder}/p-{k}")
         drop_folder(spark, f"{folder}/level-{k}")
-    return out.select("doc_id", "lang", "surprise", F.pow(F.lit(10.0), "surprise").alias("perplexity"), "threshold", F.coalesce(F.col("surprise") <= F.col("threshold"), F.lit(True)).alias("keep"))
+    return out.select("doc_id", "row", "lang", "surprise", F.pow(F.lit(10.0), -F.col("log10_sum") / F.col("n_bytes")).alias("perplexity"), "threshold", F.coalesce(F.col("surprise") <= F.col("threshold"), F.lit(True)).alias("keep"))
+
+
+def judged(docs: DataFrame, labels: DataFrame, quantile: float = QUANTILE, order: int = ORDER) -> DataFrame:
+    """doc_id, lang, surprise, perplexity, threshold, keep of every document; labels: doc_id, quality (1: trusted text)."""
+    return _judged(docs, labels, quantile, order, new_folder(docs.sparkSession, "quality")).drop("row")
 
 
 def kept(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """The rows of `docs` that are kept, all columns as they were. A doc_id with several rows stays if one of them is kept."""
-    return keep_ids(docs, judged(docs, labels).where("keep"), new_folder(docs.sparkSession, "kept"))
+    """The rows of `docs` that are kept, all columns as they were. Rows of one doc_id are judged each by its own text; equal rows in several languages stay if one of them is kept."""
+    folder = new_folder(docs.sparkSession, "kept")
+    return keep_rows(docs, row_key(), _judged(docs, labels, QUANTILE, ORDER, folder).where("keep").select("row"), folder)

@@ -6,12 +6,14 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from signedviews.llm.common import get_buffer, pack_arrays, put_bytes, unpack_arrays
 
 ROWS_PER_SHARD = 2_000_000
+#: Shards of all tables that a worker keeps open at once.
+OPEN_SHARDS = 256
 _open: dict[str, dict[str, np.ndarray]] = {}
 
 
@@ -49,6 +51,8 @@ class Lookup:
     def _shard(self, s: int) -> dict[str, np.ndarray]:
         uri = self.files[s]
         if uri not in _open:
+            while len(_open) >= OPEN_SHARDS:
+                _open.pop(next(iter(_open)))
             _open[uri] = unpack_arrays(get_buffer(uri))
         return _open[uri]
 
@@ -68,19 +72,16 @@ class Lookup:
         return hit, out
 
 
-def keep_ids(docs: DataFrame, ids: DataFrame, folder: str) -> DataFrame:
-    """Rows of `docs` whose doc_id is in `ids` (doc_id; a null there keeps the rows with a null id), without moving the rows."""
-    ids = ids.select(F.col("doc_id").cast("long").alias("doc_id")).distinct()
-    nulls = not ids.where("doc_id is null").isEmpty()
-    chosen = Lookup(write_lookup(ids.where("doc_id is not null").select(F.lit(0).alias("level"), F.col("doc_id").alias("key"), F.lit(0.0).alias("val")), folder))
+def keep_rows(docs: DataFrame, key: Column, keys: DataFrame, folder: str) -> DataFrame:
+    """Rows of `docs` whose `key` (a long, never null) is in the one column of `keys`, all columns as they were, without moving the rows."""
+    keys, own = keys.select(F.lit(0).alias("level"), F.col(keys.columns[0]).alias("key"), F.lit(0.0).alias("val")).distinct(), "_row_key_of_lookup"
+    chosen = Lookup(write_lookup(keys, folder))
 
     def choose(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            own = batch.column("doc_id").cast(pa.int64())
-            hit, _ = chosen.find(0, own.fill_null(0).to_numpy(zero_copy_only=False))
-            known = own.is_valid().to_numpy(zero_copy_only=False)
-            out = batch.filter(pa.array(np.where(known, hit, nulls)))
+            hit, _ = chosen.find(0, batch.column(batch.num_columns - 1).to_numpy())
+            out = batch.filter(pa.array(hit)).select(range(batch.num_columns - 1))
             if out.num_rows:
                 yield out
 
-    return docs.mapInArrow(choose, docs.schema)
+    return docs.withColumn(own, key).mapInArrow(choose, docs.schema)
