@@ -11,7 +11,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from signedviews.llm import batched_bpe, binary_ids, byte_cnn, common, decontaminate, ef_trie, golay_simhash, kn_quality, near_sets, permutation_index, pii, weak_toxicity
+from signedviews.llm import batched_bpe, binary_ids, byte_cnn, common, decontaminate, ef_trie, golay_simhash, kn_quality, permutation_index, pii, weak_toxicity
 from signedviews.llm.queries import tokenizer_path
 
 ODD = [None, "", " ", "a", "aaaaaaaaaaaa", "x <|endoftext|> y<|endoftext|>", "   \n\n  b", "é" * 40, "\U0001f600 ok ½²", "don't  we'll\t\tz", "z" * 3000, "ab " * 2000, "Ünïcode \x1c text\x85here\xa0"]
@@ -76,31 +76,45 @@ def test_op2_elias_fano():
             assert (ef.find(absent, np.zeros(absent.size, np.int64), np.full(absent.size, n)) == -1).all()
 
 
-@pytest.mark.parametrize("shard", [1_000_000, 150])
-def test_op2_scores(spark, monkeypatch, shard):
-    monkeypatch.setattr(ef_trie, "PAIR_SHARD", shard)
+@pytest.mark.parametrize(("shard", "order"), [(1_000_000, 3), (150, 3), (40, 4), (1_000_000, 2)])
+def test_op2_scores(spark, monkeypatch, shard, order):
+    """Against dictionaries of gram counts: the same model whatever the number of shards, up to quantisation."""
+    monkeypatch.setattr(ef_trie, "GRAM_SHARD", shard)
     texts = [*prose(2, 60), None, "", "New words only here", "the the the"]
-    rows = {r.doc_id: r for r in ef_trie.scored(frame(spark, texts)).collect()}
-    tokens = [[*common.words(t), b" "] for t in texts]
+    rows = {r.doc_id: r for r in ef_trie.scored(frame(spark, texts), order).collect()}
+    tokens = [[b" ", *common.words(t), b" "] for t in texts]
     held = [zlib.crc32(str(i).encode()) % 7 == 2 for i in range(len(texts))]
     train = [t for t, h in zip(tokens, held, strict=True) if not h] + ([] if held[-1] else [tokens[-1]])
-    c = Counter(w for t in train for w in t)
+    c = Counter(w for t in train for w in t[1:])
     n, v = sum(c.values()), len(c)
-    pairs = Counter(p for t in train for p in zip([b" ", *t], t, strict=False))
-    d = ef_trie.discounts(np.array(list(pairs.values())))
-    mass = Counter()
-    for (u, _), k in pairs.items():
-        mass[u] += d[min(k, 3)]
+    grams = {k: Counter(tuple(t[i : i + k]) for t in train for i in range(len(t) - k + 1)) for k in range(2, order + 1)}
+    d = {k: ef_trie.discounts([sum(x == m for x in g.values()) for m in (1, 2, 3, 4)]) for k, g in grams.items()}
+    total, mass = {}, {}
+    for k, g in grams.items():
+        total[k], mass[k] = Counter(), Counter()
+        for x, m in g.items():
+            total[k][x[:-1]] += m
+            mass[k][x[:-1]] += d[k][min(m, 3)]
+
+    def share(h, w, k):
+        """Given the k - 1 words of h, down to the word's own."""
+        if k == 1:
+            return (c[w] + 1) / (n + v + 1)
+        low, h = share(h[1:], w, k - 1), tuple(h)
+        if not total[k][h]:
+            return low
+        m = grams[k][(*h, w)]
+        return (m - d[k][min(m, 3)]) / total[k][h] + mass[k][h] / total[k][h] * low
+
     for i, t in enumerate(tokens):
         r, base, score = rows[i], 0.0, 0.0
-        for u, w in zip([b" ", *t], t, strict=False):
-            p = (c[w] + 1) / (n + v + 1)
-            base += math.log10(p)
-            k = pairs[u, w]
-            score += math.log10((k - d[min(k, 3)]) / c[u] + mass[u] / c[u] * p) if c[u] else math.log10(p)
-        assert (r.n_tokens, r.n_known, r.train_tokens, r.held_out) == (len(t), sum(c[w] > 0 for w in t), n, held[i])
+        for j in range(1, len(t)):
+            base += math.log10((c[t[j]] + 1) / (n + v + 1))
+            k = min(order, j + 1)
+            score += math.log10(share(t[j - k + 1 : j], t[j], k))
+        assert (r.n_tokens, r.n_known, r.train_tokens, r.held_out) == (len(t) - 1, sum(c[w] > 0 for w in t[1:]), n, held[i])
         assert abs(r.base_score - base) < 1e-9
-        assert abs(r.score - score) < 0.03 * len(t) + (0.3 * len(t) if shard < 1000 else 0)
+        assert abs(r.score - score) < 0.03 * (len(t) - 1)
 
 
 def test_op2_empty(spark):
@@ -377,6 +391,22 @@ def test_op10_no_language_is_judged_by_another(spark):
     assert all(got[i].keep and got[i].threshold is None for i in range(400, 460))
 
 
+COLUMNS = "doc_id bigint, text string, lang string, source string, n_chars bigint"
+
+
+def mark_groups(texts):
+    """Component of each text by brute force: marks that share a key and differ by no more bits than the similarity allows."""
+    m = np.array([golay_simhash.marks(t) for t in texts], dtype=np.uint64)
+    keys = [set().union(*({(c, k) for k in golay_simhash.posting_keys(x[c : c + 1])[0].tolist()} for c in (2, 3))) for x in m]
+    most, root = golay_simhash.most_bits(golay_simhash.SIMILARITY), list(range(len(texts)))
+    for j in range(len(texts)):
+        for i in range(j):
+            if root[i] != root[j] and int(np.bitwise_count(m[i, :2] ^ m[j, :2]).sum()) <= most and ((m[i, :2] == m[j, :2]).all() or keys[i] & keys[j]):
+                old, new = max(root[i], root[j]), min(root[i], root[j])
+                root = [new if r == old else r for r in root]
+    return root
+
+
 def test_pipeline_on_real_rows(spark):
     """Every stage's decisions against the stage's own rules, on a whole small table."""
     import corpus_pipeline
@@ -388,10 +418,9 @@ def test_pipeline_on_real_rows(spark):
     assert quality.columns == columns and quality.count() > 0.6 * docs.count()
     kept = {r.doc_id: r.text for r in quality.collect()}
     single = corpus_pipeline.STAGES[1][1](spark, spark.createDataFrame([(i, t, "en", "s", 1) for i, t in kept.items()], docs.schema), folder)
-    fps = {i: golay_simhash.fingerprint(t) for i, t in kept.items()}
+    ids = sorted(kept)
     left = {r.doc_id for r in single.collect()}
-    assert all(any((fps[i] ^ fps[j]).bit_count() <= 4 for j in kept if j < i) for i in kept.keys() - left)
-    assert all((fps[i] ^ fps[j]).bit_count() > 4 for i in left for j in left if i < j)
+    assert left == {ids[r] for r in mark_groups([kept[i] for i in ids])}
     clean = corpus_pipeline.STAGES[2][1](spark, single, folder)
     benchmark = decontaminate.build([(r.item_id, r.text) for r in spark.read.parquet(f"{folder}/benchmark.parquet").collect()])
     found = decontaminate.search(benchmark, [kept[i] for i in sorted(left)])
@@ -402,6 +431,36 @@ def test_pipeline_on_real_rows(spark):
     assert names == ["quality", "near_duplicates", "decontamination", "personal_data", "token_ids"]
 
 
+def test_pipeline_on_odd_tables(spark, tmp_path):
+    """Null, empty and very long texts, null and repeated ids, a clashing extra column, an empty table: all stages run, and every row is accounted for."""
+    import corpus_pipeline
+
+    long = " ".join(f"word{i % 977}x{i}" for i in range(60_000))
+    rows = [(i, t, None if i == 3 else "en", "s", 1, "keep me") for i, t in enumerate([*ODD, long])]
+    rows += [(None, "a null id and a text of its own that nobody else has", "en", None, 1, None), (None, ODD[-2], "en", "s", 1, None), (0, "another text under an id that is taken", "en", "s", 1, None), rows[6]]
+    docs = spark.createDataFrame(rows, COLUMNS + ", row string")
+    labels, items = spark.createDataFrame([(0, 1), (None, 1)], "doc_id bigint, quality int"), spark.createDataFrame([(1, None)], "item_id bigint, text string")
+    labels.write.parquet(f"{tmp_path}/labels.parquet")
+    items.write.parquet(f"{tmp_path}/benchmark.parquet")
+    now = docs
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        now = stage(spark, now, str(tmp_path))
+        assert now.columns == docs.columns, name
+    got = [(r.doc_id, r.text) for r in now.collect()]
+    texts = [r[1] for r in rows]
+    alike = mark_groups([t or "" for t in texts])
+    # of each group the smallest id; null ids last
+    want = {min((rows[i][0] is None, rows[i][0] or 0) for i in range(len(rows)) if alike[i] == g) for g in set(alike)}
+    assert len(got) == len(set(alike)) and {(i is None, i or 0) for i, _ in got} == want
+    assert (0, "another text under an id that is taken") in got and any(i == len(ODD) and len(t) > 500_000 for i, t in got)
+    ids = corpus_pipeline.STAGES[-1][1](spark, now, str(tmp_path)).collect()
+    assert len(ids) == len(got)
+    empty = docs.limit(0)
+    for _, stage in corpus_pipeline.STAGES:
+        empty = stage(spark, empty, str(tmp_path)) if "text" in empty.columns else empty
+    assert empty.collect() == []
+
+
 def test_repeated_ids_leave_one_row(spark):
     import corpus_pipeline
 
@@ -424,31 +483,62 @@ def jaccard_groups(texts):
     return root
 
 
-def test_pipeline_keeps_one_of_each_group_of_similar_sets(spark):
-    import corpus_pipeline
-
+@pytest.mark.parametrize("hot", [golay_simhash.HOT, 12])
+def test_op3_similar_texts(spark, hot):
+    """The wider form against brute force over its own rule; and how it agrees with the sets themselves."""
     rng = random.Random(31)
-    texts = [*prose(32, 40, 200), *ODD]
+    texts = [*prose(32, 40, 400), *ODD]
     for t in texts[:20]:
         for _ in range(4):
             w = t.split()
-            for _ in range(max(1, len(w) // 60)):
+            for _ in range(max(1, len(w) // 90)):
                 w[rng.randrange(len(w))] = f"new{rng.randrange(1000)}"
             texts.append(" ".join(w))
-    want = jaccard_groups(texts)
-    far = [i for i, r in enumerate(want) if r < i and (golay_simhash.fingerprint(texts[i]) ^ golay_simhash.fingerprint(texts[r])).bit_count() > golay_simhash.MOST_BITS]
-    assert len(far) > 10
-    docs = spark.createDataFrame([(i, t, "en", "s", 1) for i, t in enumerate(texts)], "doc_id bigint, text string, lang string, source string, n_chars bigint")
-    assert {r.doc_id: r.component_id for r in near_sets.near_duplicates(docs).collect()} == dict(enumerate(want))
-    assert {r.doc_id for r in corpus_pipeline.one_of_each_group(spark, docs, "").collect()} == set(want)
-    assert near_sets.near_duplicates(docs.limit(0)).collect() == []
-
-
-def test_near_sets_links_that_miss_the_smallest_node():
-    """Nodes of one key: pairs other than those with its smallest node are compared, unless they are joined already."""
-    import pyarrow as pa
-
-    rows = pa.record_batch({"key": pa.array([7, 7, 7, 8]), "node": pa.array([1, 2, 3, 1]), "size": pa.array([10, 9, 9, 10]), "root": pa.array([1, 2, 3, 1])})
-    pairs = lambda f: [(r["a"], r["b"]) for b in f(iter([rows]), 0.8) for r in b.to_pylist()]
-    assert pairs(near_sets._with_smallest) == [(1, 2), (1, 3)]
-    assert pairs(near_sets._across) == [(1, 2), (1, 3), (2, 3)]
+    want = mark_groups(texts)
+    docs = spark.createDataFrame([(i, t, "en", "s", 1) for i, t in enumerate(texts)], COLUMNS)
+    assert {r.doc_id: r.component_id for r in golay_simhash.similar(docs, hot=hot).collect()} == dict(enumerate(want))
+    assert {r.doc_id for r in golay_simhash.one_of_each(docs, hot=hot).collect()} == set(want)
+    exact = jaccard_groups(texts)
+    joined = [i for i in range(len(texts)) if exact[i] != i]
+    assert len(joined) > 60 and sum(want[i] != i for i in joined) >= 0.85 * len(joined)
+    assert all(want[i] == i for i in range(40))
+    assert golay_simhash.similar(docs.limit(0)).collect() == [] and golay_simhash.one_of_each(docs.limit(0)).collect() == []
+
+
+def test_op3_hot_keys_join_whole(spark, monkeypatch):
+    """A key with more rows than a task should get is dealt out, and no row is lost."""
+    many = spark.createDataFrame([(i, 7 if i % 2 else i) for i in range(300)], "doc_id bigint, node bigint")
+    one = many.groupBy("node").agg(F.min("doc_id").alias("least"))
+    got = common.join_unique(many, one, "node", F.xxhash64("doc_id"), hot=20).collect()
+    assert sorted((r.doc_id, r.least) for r in got) == [(i, 1 if i % 2 or i == 7 else i) for i in range(300)]
+
+
+def test_op5_parts_of_the_index_change_nothing(spark):
+    """Statistics are those of all items, so any number of parts finds the same."""
+    items = [(i, t) for i, t in enumerate(prose(7, 60, 50)) if len(t.split()) > 8] + [(1000, None), (1001, "")]
+    items.append((3, items[5][1]))
+    rng, docs = random.Random(9), list(ODD)
+    for k in range(60):
+        w = " ".join(prose(200 + k, 3, 60)).split()
+        if k % 2 == 0:
+            own = items[rng.randrange(len(items) - 3)][1].split()
+            for _ in range(rng.randrange(0, 4)):
+                own[rng.randrange(len(own))] = "edited"
+            w[rng.randrange(len(w)) : 0] = own
+        docs.append(" ".join(w))
+    table = spark.createDataFrame(items, "item_id bigint, text string")
+    found = [{r.doc_id: list(r.item_ids) for r in decontaminate.contaminated(frame(spark, docs), table, most=most).collect()} for most in (1000, 20, 5)]
+    assert found[0] == found[1] == found[2] and sum(map(bool, found[0].values())) > 15
+    assert {r.doc_id for r in decontaminate.clean(frame(spark, docs), table, most=5).collect()} == {i for i, x in found[0].items() if not x}
+    twice = spark.createDataFrame([(1, items[0][1]), (1, "something else that is clean"), (None, items[0][1]), (None, "clean as well")], "doc_id bigint, text string")
+    assert sorted(r.text for r in decontaminate.clean(twice, table).collect()) == ["clean as well", "something else that is clean"]
+
+
+def test_op10_thresholds_are_quantiles(spark):
+    rng = random.Random(6)
+    values = [(lang, rng.uniform(0.2, 3)) for lang in ("en", "de", None) for _ in range(400)]
+    got = {r._lang: r.threshold for r in kn_quality.thresholds(spark.createDataFrame(values, "lang string, surprise double"), 0.9).collect()}
+    for lang, cut in got.items():
+        own = sorted(v for x, v in values if x == lang)
+        assert own[359] <= cut <= own[359] + 2 * kn_quality.STEP
+    assert len(got) == 3
