@@ -5,8 +5,12 @@ A shard holds the frames, then an index (document ids, token counts, frame offse
 document is read with two small reads: the index once, then its frame. Each shard carries the hash of
 the dictionary it needs; a reader refuses another dictionary.
 
+The dictionary is trained on id arrays of DICTIONARY_SAMPLE documents, chosen by a hash of id and text; of a longer
+one a run of SAMPLE_IDS ids from a place that the hash gives. It affects size only, never content.
+
 Defined results: a null text is the empty text (the end id alone); a null doc_id sorts first; rows with
-the same doc_id stand next to each other, ordered by their ids' checksum; an empty table gives no shard.
+the same doc_id stand next to each other, ordered by their ids' checksum where they share a shard; a doc_id with
+more rows than a shard holds is dealt out over as many as its share; an empty table gives no shard.
 """
 
 from __future__ import annotations
@@ -25,7 +29,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from signedviews.llm.common import filesystem, get_buffer, map_slices, new_folder, put_bytes, shard_frame
+from signedviews.llm.common import filesystem, get_buffer, new_folder, put_bytes, shard_frame, slices
 
 #: Fixed value: the pattern of byte-level BPE that splits a text before the merges.
 PIECES = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
@@ -35,9 +39,10 @@ LATIN_PIECES = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?[A-Za-zÀ-ÖØ-öø-ſ]+|
 ANY_PIECES = regex.compile(PIECES)
 MAGIC = b"ZIDS0001"
 TAIL = struct.Struct("<QQ8s")
-#: Fitting the dictionary uses so many documents at most; it only affects size, never content.
-DICTIONARY_SAMPLE, DICTIONARY_BYTES, LEVEL = 800, 64 * 1024, 1
+DICTIONARY_SAMPLE, SAMPLE_IDS, DICTIONARY_BYTES, LEVEL = 800, 4096, 64 * 1024, 1
 SHARD_DOCUMENTS = 8192
+#: Stands for a null id in cuts: it sorts before all others.
+NO_ID = -(1 << 63)
 _encoders: dict[str, "LibraryEncoder"] = {}
 
 
@@ -201,6 +206,38 @@ class ShardReader:
         return np.frombuffer(self.unpack.decompress(frame, max_output_size=max(1, int(self.counts[i]) * self.width)), dtype=f"<u{self.width}").astype("<u4")
 
 
+def dictionary_samples(docs: DataFrame, rows: int, tokenizer: str, width: int) -> list[bytes]:
+    """Runs of ids of about DICTIONARY_SAMPLE distinct documents, the first by a hash; rows that stand in the sample are encoded where they are read, and only their runs reach the driver."""
+    bound = 1 << 31
+    most = min(bound, int(bound * 1.3 * DICTIONARY_SAMPLE / max(1, rows)) + 1)
+    place = F.xxhash64("doc_id", "text")
+    # the place decides, so that equal rows are sampled together and told apart from none
+    chosen = docs.where(F.col("text").isNotNull()).select(place.alias("place"), "text").where(F.pmod("place", F.lit(bound)) < most)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen: set[int] = set()
+        for batch in batches:
+            new = [i for i, x in enumerate(batch.column("place").to_pylist()) if x not in seen and not seen.add(x)]
+            for part in slices(batch.take(pa.array(new, pa.int64()))):
+                own = part.column("place").to_pylist()
+                ids = [np.frombuffer(x, "<u4") for x in encoder(tokenizer).encode(part.column("text").to_pylist())]
+                starts = [x % max(1, len(i) - SAMPLE_IDS + 1) for x, i in zip(own, ids, strict=True)]
+                yield pa.record_batch({"place": pa.array(own, pa.int64()), "ids": pa.array([i[s : s + SAMPLE_IDS].astype(f"<u{width}").tobytes() for s, i in zip(starts, ids, strict=True)], pa.binary())})
+
+    found = {r.place: bytes(r.ids) for r in chosen.mapInArrow(run, "place long, ids binary").collect()}
+    order = sorted(found, key=lambda x: (x % bound, x))
+    return [found[x] for x in order[:DICTIONARY_SAMPLE]]
+
+
+def placed_at(cuts: np.ndarray, ids: np.ndarray, counter: int) -> np.ndarray:
+    """Each id's shard; the rows of an id that stands at several cuts are dealt out over all shards that those leave it, by their place in the task."""
+    left, right = np.searchsorted(cuts, ids, side="left"), np.searchsorted(cuts, ids, side="right")
+    mixed = (np.arange(counter, counter + ids.size, dtype=np.uint64) * np.uint64(2654435761)) % np.uint64(1 << 32)
+    # one cut alone divides the ids below from this one on
+    dealt = left + (mixed.astype(np.int64) * (right - left + 1) >> 32)
+    return np.where(right - left > 1, dealt, right)
+
+
 def write_ids(docs: DataFrame, folder: str, tokenizer: str, end_id: int = 2, width: int = 2) -> list[tuple[int, str, int, int]]:
     """Encodes `docs` (doc_id, text) into a dataset under `folder`; returns (shard, file, documents, tokens) in order.
 
@@ -210,22 +247,28 @@ def write_ids(docs: DataFrame, folder: str, tokenizer: str, end_id: int = 2, wid
     """
     spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text"))
-    sample = docs.select("text", F.xxhash64("doc_id").alias("_h"), "doc_id").where(F.col("text").isNotNull()).orderBy("_h", "doc_id").limit(DICTIONARY_SAMPLE)
-    texts = [r.text for r in sample.select(F.substring("text", 1, 4096).alias("text")).collect()]
-    dictionary = train_dictionary([np.frombuffer(x, "<u4").astype(f"<u{width}").tobytes() for x in encoder(tokenizer).encode(texts)])
+    # one pass over the ids alone
+    own = F.coalesce("doc_id", F.lit(NO_ID))
+    rows = docs.count()
+    n_shards = max(1, -(-rows // SHARD_DOCUMENTS))
+    marks = docs.agg(F.percentile_approx(own, [i / n_shards for i in range(1, n_shards)], 10 * n_shards)).first()[0] if n_shards > 1 else []
+    cuts = np.array(marks, dtype=np.int64)
+    samples = dictionary_samples(docs, rows, tokenizer, width)
+    dictionary = train_dictionary(samples)
     put_bytes(f"{folder}/dictionary.zdict", dictionary)
-    n_shards = max(1, -(-docs.count() // SHARD_DOCUMENTS))
-    cuts = np.array(sorted(set(docs.approxQuantile("doc_id", [i / n_shards for i in range(1, n_shards)], 0.2 / n_shards))) if n_shards > 1 else [], dtype=np.float64)
-
-    def encode(batch: pa.RecordBatch) -> pa.RecordBatch:
-        ids = [x + struct.pack("<I", end_id) for x in encoder(tokenizer).encode([t or "" for t in batch.column("text").to_pylist()])]
-        pack = zstandard.ZstdCompressor(level=LEVEL, dict_data=_dictionary(dictionary), write_content_size=True)
-        narrow = [np.frombuffer(x, "<u4") for x in ids]
-        if narrow and width == 2 and max(int(x.max()) for x in narrow) > 65535:
-            raise ValueError("the vocabulary needs width=4")
-        doc_id = batch.column("doc_id")
-        place = np.searchsorted(cuts, doc_id.fill_null(-(1 << 62)).to_numpy(zero_copy_only=False).astype(np.float64), side="right")
-        return pa.record_batch({"_shard": pa.array(place, pa.int32()), "doc_id": doc_id, "_n": pa.array([x.size for x in narrow], pa.int64()), "_crc": pa.array([zlib.crc32(x) for x in ids], pa.int64()), "_frame": pa.array([pack.compress(x.astype(f"<u{width}").tobytes()) for x in narrow], pa.binary())})
+
+    def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        pack, counter = zstandard.ZstdCompressor(level=LEVEL, dict_data=_dictionary(dictionary), write_content_size=True), 0
+        for batch in batches:
+            for part in slices(batch):
+                ids = [x + struct.pack("<I", end_id) for x in encoder(tokenizer).encode([t or "" for t in part.column("text").to_pylist()])]
+                narrow = [np.frombuffer(x, "<u4") for x in ids]
+                if narrow and width == 2 and max(int(x.max()) for x in narrow) > 65535:
+                    raise ValueError("the vocabulary needs width=4")
+                doc_id = part.column("doc_id")
+                place = placed_at(cuts, doc_id.fill_null(NO_ID).to_numpy(zero_copy_only=False), counter)
+                counter += part.num_rows
+                yield pa.record_batch({"_shard": pa.array(place, pa.int32()), "doc_id": doc_id, "_n": pa.array([x.size for x in narrow], pa.int64()), "_crc": pa.array([zlib.crc32(x) for x in ids], pa.int64()), "_frame": pa.array([pack.compress(x.astype(f"<u{width}").tobytes()) for x in narrow], pa.binary())})
 
     def store(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         writer, shard, done = None, None, []
@@ -242,7 +285,7 @@ def write_ids(docs: DataFrame, folder: str, tokenizer: str, end_id: int = 2, wid
             s, d, t = zip(*done, strict=True)
             yield pa.record_batch({"shard": pa.array(s, pa.int32()), "docs": pa.array(d, pa.int64()), "tokens": pa.array(t, pa.int64())})
 
-    frames = map_slices(docs, encode, "_shard int, doc_id long, _n long, _crc long, _frame binary")
+    frames = docs.mapInArrow(encode, "_shard int, doc_id long, _n long, _crc long, _frame binary")
     placed = frames.repartitionById(n_shards, F.col("_shard")).sortWithinPartitions("_shard", F.col("doc_id").asc_nulls_first(), "_crc")
     written = placed.mapInArrow(store, "shard int, docs long, tokens long").collect()
     return [(r.shard, f"{folder}/shard-{r.shard:06d}.zids", r.docs, r.tokens) for r in sorted(written)]
