@@ -4,7 +4,9 @@ Bytes are embedded, filters of several widths run over a window of WINDOW bytes,
 each filter feeds a softmax. A text is cut into consecutive windows, the last one padded with zero bytes;
 its class probabilities are the means of its windows' by their lengths, so every byte counts.
 
-Fitting sees at most SAMPLE labelled documents of the training folds (the first by a hash of their id).
+Fitting sees about SAMPLE labelled documents of the training folds, dealt out evenly over the languages and at
+least LEAST_EACH of each (the first by a hash of id and text), and of each at most WINDOWS_EACH windows, drawn by
+the same hash. Prediction reads every byte of every text.
 
 Defined results: `und` with score zero for a null text or one without a letter; of equal probabilities the
 language first by name; without labelled documents every text is `und`.
@@ -12,18 +14,19 @@ language first by name; without labelled documents every text is `und`.
 
 from __future__ import annotations
 
-import re
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from signedviews.llm.common import in_fold, map_slices
 
 WINDOW, EMBED, WIDTHS, FILTERS = 256, 8, (2, 3, 4), 16
-SAMPLE, WINDOWS_EACH, EPOCHS, BATCH, RATE = 3000, 3, 4, 64, 0.004
-LETTER = re.compile(r"[^\W\d_]")
+SAMPLE, LEAST_EACH, WINDOWS_EACH, EPOCHS, BATCH, RATE = 3000, 40, 3, 4, 64, 0.004
+LETTER = regex.compile(r"\p{L}")
 WIDE = max(WIDTHS)
 
 
@@ -123,28 +126,52 @@ def predict(network: Network | None, texts: list[str | None]) -> list[tuple[str,
     return out
 
 
-def fit(texts: list[str], langs: list[str]) -> Network | None:
+def drawn(text: str, place: int) -> np.ndarray:
+    """At most WINDOWS_EACH of the text's windows, by its place."""
+    w = windows(text)
+    return w[np.random.default_rng(place & (1 << 63) - 1).permutation(len(w))[:WINDOWS_EACH]]
+
+
+def fit(x: np.ndarray, langs: list[str]) -> Network | None:
+    """From windows and the language of each."""
     classes = sorted(set(langs))
     if not classes:
         return None
-    rng = np.random.default_rng(5)
-    x, y = [], []
-    for t, lang in zip(texts, langs, strict=True):
-        w = windows(t)
-        for i in rng.permutation(len(w))[:WINDOWS_EACH]:
-            x.append(w[i])
-            y.append(classes.index(lang))
     network = Network(classes)
-    network.train(np.array(x), np.array(y))
+    network.train(x, np.array([classes.index(lang) for lang in langs]))
     return network
 
 
-def training_sample(docs: DataFrame, most: int = SAMPLE) -> tuple[list[str], list[str]]:
-    known = docs.where("lang is not null and text is not null and text <> ''").where(~in_fold(4, 2))
-    chosen = known.select(F.col("doc_id").alias("_id")).distinct().orderBy(F.xxhash64("_id"), "_id").limit(most)
-    rows = known.select("doc_id", "text", "lang").join(F.broadcast(chosen), F.col("doc_id").eqNullSafe(F.col("_id"))).select("text", "lang").collect()
-    rows.sort()
-    return [r.text for r in rows], [r.lang for r in rows]
+def training_sample(docs: DataFrame, most: int = SAMPLE) -> tuple[np.ndarray, list[str]]:
+    """Windows and their languages; the driver gets windows only, in bounded number for each language."""
+    bound = 1 << 31
+    known = docs.where("lang is not null and text is not null and text <> ''").where(~in_fold(4, 2)).select(F.xxhash64("doc_id", "text").alias("place"), "text", "lang")
+    counts = docs.where("lang is not null and text is not null and text <> ''").where(~in_fold(4, 2)).groupBy("lang").agg(F.count("*").alias("n"))
+    languages = counts.count()
+    each = max(LEAST_EACH, most // max(1, languages))
+    # somewhat more than needed, then the first by hash; a small language comes whole
+    shares = counts.select(F.col("lang").alias("_lang"), F.least(F.lit(bound), F.ceil(F.lit(bound * 1.3 * each) / F.col("n")) + 1).alias("most"))
+    shares = F.broadcast(shares) if languages <= 100_000 else shares
+    chosen = known.join(shares, F.col("lang") == F.col("_lang")).where(F.pmod("place", F.lit(bound)) < F.col("most")).select("place", "text", "lang")
+
+    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen: set[int] = set()
+        for batch in batches:
+            new = [i for i, x in enumerate(batch.column("place").to_pylist()) if x not in seen and not seen.add(x)]
+            part = batch.take(pa.array(new, pa.int64()))
+            yield pa.record_batch({"place": part.column("place"), "lang": part.column("lang"), "bytes": pa.array([drawn(t, x).tobytes() for t, x in zip(part.column("text").to_pylist(), part.column("place").to_pylist(), strict=True)], pa.binary())})
+
+    by_lang: dict[str, dict[int, bytes]] = {}
+    for r in chosen.mapInArrow(cut, "place long, lang string, bytes binary").collect():
+        by_lang.setdefault(r.lang, {})[r.place] = bytes(r.bytes)
+    x, langs = [], []
+    for lang in sorted(by_lang):
+        own = by_lang[lang]
+        for place in sorted(own, key=lambda p: (p % bound, p))[:each]:
+            w = np.frombuffer(own[place], dtype=np.uint8).reshape(-1, WINDOW)
+            x.append(w)
+            langs += [lang] * len(w)
+    return (np.concatenate(x) if x else np.zeros((0, WINDOW), np.uint8)), langs
 
 
 def identified(docs: DataFrame) -> DataFrame:
