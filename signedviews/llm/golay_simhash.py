@@ -332,6 +332,28 @@ def _hot_links(posts: DataFrame, keys: DataFrame, names: tuple[str, ...], most:
     return pairs.groupBy("key", "i", "j").applyInArrow(compare, "a long, b long")
 
 
+def fewer_links(links: DataFrame, parts: int, folder: str, together: int = 16, most: int = 1_000_000) -> DataFrame:
+    """Links that connect the same, in rounds that leave out what others of up to `together` partitions connect already.
+
+    Every task hands on a spanning forest of what it saw, so a large cluster comes once from each. A round ends where
+    a partition would hold more than `most` links.
+    """
+
+    def spanning(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        forest = Forest()
+        for batch in batches:
+            keep = _emit(list(zip(batch.column("a").to_pylist(), batch.column("b").to_pylist(), strict=True)), forest)
+            if keep:
+                yield pa.record_batch({"a": pa.array([a for a, _ in keep], pa.int64()), "b": pa.array([b for _, b in keep], pa.int64())})
+
+    for i in range(60):
+        fewer = max(-(-parts // together), -(-links.count() // most), 1)
+        if fewer >= parts:
+            break
+        links, parts = stage_table(links.coalesce(fewer).mapInArrow(spanning, "a long, b long"), f"{folder}/forest-{i}", fewer), fewer
+    return links
+
+
 def near_duplicate_links(distinct: DataFrame, folder: str, names: tuple[str, ...] = ("node",), found_by: tuple[str, ...] = ("node",), most: int = MOST_BITS, hot: int = HOT) -> DataFrame:
     """(a, b): links among distinct nodes whose components are those of all links between marks that share a key.
 
@@ -342,7 +364,7 @@ def near_duplicate_links(distinct: DataFrame, folder: str, names: tuple[str, ...
     parts = max(1, -(-distinct.count() * POSTS * len(found_by) // POSTS_IN_TASK))
     by_key = posts.repartition(parts, "key").sortWithinPartitions("key")
     found = stage_table(by_key.mapInArrow(partial(link_sorted, names=names, most=most, hot=hot), "a long, b long, hot long"), f"{folder}/found", parts)
-    links = found.where("a is not null").select("a", "b")
+    links = fewer_links(found.where("a is not null").select("a", "b"), parts, folder)
     keys = found.where("hot is not null").select(F.col("hot").alias("key"))
     return links if keys.isEmpty() else links.unionByName(_hot_links(posts, keys, names, most, hot))
 
