@@ -58,6 +58,32 @@ def test_op1_files_hold_the_librarys_ids(spark, library):
         binary_ids.ShardReader(shards[0][1], dictionary + b"x")
 
 
+def test_op1_many_shards(spark, library, monkeypatch):
+    """Several shards, a doc_id with half of all rows, null ids: the files hold every row in ascending order."""
+    monkeypatch.setattr(binary_ids, "SHARD_DOCUMENTS", 16)
+    texts = prose(3, 200, 12)
+    ids = [None if i % 20 == 0 else 50 if i % 2 else 3 * i + (1 << 60) * (i % 40 == 2) for i in range(200)]
+    docs = spark.createDataFrame(list(zip(ids, texts, strict=True)), "doc_id bigint, text string").repartition(5)
+    folder = common.new_folder(spark, "test-shards")
+    shards = binary_ids.write_ids(docs, folder, tokenizer_path())
+    assert len(shards) > 8 and max(n for _, _, n, _ in shards) < 60
+    rows = sorted(binary_ids.read_ids(spark, folder, shards).collect(), key=lambda r: r.start)
+    order = [-1 if r.doc_id is None else r.doc_id for r in rows]
+    assert order == sorted(order)
+    starts = np.cumsum([0, *(r.n_tokens for r in rows)]).tolist()
+    assert [r.start for r in rows] == starts[:-1]
+    want = Counter((i, np.array([*library.encode(t, add_special_tokens=False).ids, 2], "<u4").tobytes()) for i, t in zip(ids, texts, strict=True))
+    assert Counter((r.doc_id, bytes(r.ids)) for r in rows) == want
+
+
+def test_op1_sample_is_bounded(spark):
+    """Copies of one row and a very long text: the sample holds distinct documents, and runs of bounded length."""
+    long = " ".join(f"w{i}" for i in range(30_000))
+    docs = spark.createDataFrame([(1, "the same row")] * 300 + [(2, long)] + [(i, t) for i, t in enumerate(prose(4, 50), 3)] + [(None, None)], "doc_id bigint, text string")
+    got = binary_ids.dictionary_samples(docs, docs.count(), tokenizer_path(), 2)
+    assert len(got) == 52 and max(map(len, got)) == 2 * binary_ids.SAMPLE_IDS
+
+
 def test_op1_empty(spark):
     assert binary_ids.token_files(frame(spark, []), tokenizer_path()).collect() == []
 
@@ -225,6 +251,47 @@ def test_op6_languages(spark):
     assert byte_cnn.identified(frame(spark, [])).collect() == []
 
 
+def test_op6_letters():
+    """Digits, fractions, superscripts and circled numbers are no letters; marks alone neither."""
+    net = byte_cnn.fit(np.concatenate([byte_cnn.windows("der die das " * 30), byte_cnn.windows("the then that " * 30)]), ["de", "de", "en", "en"])
+    assert [x for x, _ in byte_cnn.predict(net, ["½ ²", "123 ①", "_ - !", None, ""])] == ["und"] * 5
+    assert all(x != "und" for x, _ in byte_cnn.predict(net, ["ª", "ß", "中", "a1"]))
+
+
+def test_op6_network_against_plain_loops():
+    """Every window position, every filter width, bytes beyond the text as zeros: the same probabilities as nested loops give."""
+    net, rng = byte_cnn.Network(["a", "b", "c"]), np.random.default_rng(4)
+    net.bias, net.out_bias = rng.normal(size=net.bias.shape).astype(np.float32), rng.normal(size=3).astype(np.float32)
+    texts = ["short é text", "x" * byte_cnn.WINDOW, "many words here " * 40]
+    for text, (lang, score) in zip(texts, byte_cnn.predict(net, texts), strict=True):
+        raw = text.encode()
+        total, weights = np.zeros(3), 0.0
+        for start in range(0, len(raw), byte_cnn.WINDOW):
+            window = raw[start : start + byte_cnn.WINDOW]
+            padded = window + bytes(byte_cnn.WINDOW - len(window))
+            pooled = []
+            for f in range(net.bank.shape[1]):
+                width = byte_cnn.WIDTHS[f // byte_cnn.FILTERS]
+                pooled.append(max(sum(float(net.embed[padded[at + j], e]) * float(net.bank[j * byte_cnn.EMBED + e, f]) for j in range(width) for e in range(byte_cnn.EMBED)) for at in range(byte_cnn.WINDOW - byte_cnn.WIDE + 1)))
+            z = np.maximum(np.array(pooled) + net.bias, 0) @ net.out + net.out_bias
+            p = np.exp(z - z.max())
+            total += len(window) / byte_cnn.WINDOW * p / p.sum()
+            weights += len(window) / byte_cnn.WINDOW
+        mean = total / weights
+        assert lang == net.classes[int(mean.argmax())] and abs(score - mean.max()) < 1e-4
+
+
+def test_op6_sample_has_every_language(spark):
+    """A language with one row in a thousand is learned too; copies of a row count once."""
+    texts = [f"the thing that they then thought {i}" for i in range(2500)] + ["für große weiß übers schön"] * 40 + [f"nous avons déjà été très contents {i}" for i in range(6)]
+    langs = ["en"] * 2500 + ["de"] * 40 + ["fr"] * 6
+    own = next(i for i in range(3000, 3100) if zlib.crc32(str(i).encode()) % 4 != 2)
+    docs = spark.createDataFrame([(i if lang != "de" else own, t, lang) for i, (t, lang) in enumerate(zip(texts, langs, strict=True))], "doc_id bigint, text string, lang string")
+    x, got = byte_cnn.training_sample(docs, most=300)
+    count = Counter(got)
+    assert 80 <= count["en"] <= 100 and count["de"] == 1 and count["fr"] >= 3 and len(x) == len(got)
+
+
 def test_op6_gradients():
     net = byte_cnn.Network(["a", "b"])
     rng = np.random.default_rng(0)
@@ -271,6 +338,35 @@ def test_op7_neighbours(spark):
     assert permutation_index.neighbours(df.limit(0)).collect() == []
 
 
+def recall(df, exact):
+    got: dict[int, set] = {}
+    for r in permutation_index.neighbours(df).collect():
+        got.setdefault(r.query_id, set()).add(r.vec_id)
+    assert got.keys() == exact.keys()
+    return float(np.mean([len(got[q] & set(exact[q])) / len(exact[q]) for q in exact]))
+
+
+def test_op7_recall_on_the_given_vectors(spark, monkeypatch):
+    """Over one block, over several of them, and with some way from each query's candidates to all rows."""
+    df = spark.read.parquet("/root/testdata/sf0.1/embeddings.parquet")
+    exact = permutation_index.exact_neighbours(df)
+    assert recall(df, exact) >= 0.95
+    monkeypatch.setattr(permutation_index, "INDEX_BLOCK", 500)
+    monkeypatch.setattr(permutation_index, "QUERY_BLOCK", 30)
+    assert recall(df, exact) >= 0.95
+
+
+def test_op7_recall_with_unequal_norms(spark, monkeypatch):
+    """The largest inner product is not the smallest angle where norms differ; several blocks, 6 % of each ranked again."""
+    monkeypatch.setattr(permutation_index, "LEAST_CANDIDATES", 30)
+    monkeypatch.setattr(permutation_index, "INDEX_BLOCK", 2500)
+    rng = np.random.default_rng(5)
+    x = rng.normal(size=(6000, 64))
+    x *= (rng.lognormal(0, 0.3, 6000) / np.linalg.norm(x, axis=1))[:, None]
+    df = spark.createDataFrame([(i, v) for i, v in enumerate(x.tolist())], "vec_id bigint, embedding array<double>")
+    assert recall(df, permutation_index.exact_neighbours(df)) >= 0.9
+
+
 PATTERNS = [r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", r"[0-9]([\x20-]?[0-9])+", r"\+[0-9][\x20().0-9-]+[0-9]"]
 
 
