@@ -3,7 +3,9 @@
 The symbols of all words of a batch lie in one flat array. A round looks every neighbouring pair up by
 binary search over the sorted pair keys, finds the lowest rank of each word, and replaces that word's
 occurrences of the winning pair, left to right. Words without a mergeable pair leave the array, so a
-round costs what is still open. Each distinct word is merged once while it stays cached.
+round costs what is still open. Each distinct word is merged once while it stays cached. A word of more than LONG
+bytes (a run without any break) would stay open for as many rounds as it has ranks; it goes through a heap of its own
+pairs instead, in the same order of merges.
 
 Defined results: a null text is the empty text (no ids); special tokens that stand in a text are one id
 each, as the tokenizers library treats them; any text, however long, is encoded whole.
@@ -12,6 +14,7 @@ each, as the tokenizers library treats them; any text, however long, is encoded
 from __future__ import annotations
 
 import hashlib
+import heapq
 import json
 
 import numpy as np
@@ -35,7 +38,7 @@ def printable_bytes() -> dict[str, int]:
 
 
 class BatchedBpe:
-    CACHE = 250_000
+    CACHE, LONG = 250_000, 2_000
 
     def __init__(self, path: str):
         with open(path, encoding="utf-8") as f:
@@ -58,6 +61,7 @@ class BatchedBpe:
             self.token_bytes[i] = token.encode()
         self.special_cut = regex.compile("(" + "|".join(regex.escape(t) for t in sorted(self.special, key=len, reverse=True)) + ")") if self.special else None
         self.seen: dict[str, bytes] = {}
+        self.pair_place: dict[int, int] | None = None
 
     def _rank(self, sym: np.ndarray, inside: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Of each symbol and its right neighbour: the pair's rank (NONE without one) and its place in the tables."""
@@ -106,13 +110,48 @@ class BatchedBpe:
             sym = sym[stay]
         return out
 
+    def merge_long(self, word: bytes) -> np.ndarray:
+        """ids of one word, pair by pair from the lowest rank on, the leftmost first."""
+        sym = self.byte_id[np.frombuffer(word, dtype=np.uint8)]
+        inside = np.ones(sym.size, dtype=bool)
+        inside[-1] = False
+        rank, at = self._rank(sym, inside)
+        heap = [(r, i, a) for i, (r, a) in enumerate(zip(rank.tolist(), at.tolist(), strict=True)) if r != NONE]
+        heapq.heapify(heap)
+        if self.pair_place is None:
+            self.pair_place = {k: i for i, k in enumerate(self.pair_keys.tolist())}
+        find, ranks, made, keys, size = self.pair_place.get, self.pair_rank.tolist(), self.pair_made, self.pair_keys, self.size
+        own, n = sym.tolist(), sym.size
+        after, before = [*range(1, n), -1], [-1, *range(n - 1)]
+
+        def push(i: int, j: int) -> None:
+            if i >= 0 and j >= 0 and (place := find(own[i] * size + own[j])) is not None:
+                heapq.heappush(heap, (ranks[place], i, place))
+
+        while heap:
+            _, i, place = heapq.heappop(heap)
+            j = after[i]
+            # a pair that a neighbour's merge has taken apart is passed over
+            if own[i] < 0 or j < 0 or own[i] * size + own[j] != keys[place]:
+                continue
+            own[i], own[j] = int(made[place]), -1
+            after[i] = after[j]
+            if after[j] >= 0:
+                before[after[j]] = i
+            push(before[i], i)
+            push(i, after[i])
+        return np.array([x for x in own if x >= 0], dtype="<u4")
+
     def encode(self, texts: list[str]) -> list[bytes]:
         """Each text's ids as little-endian unsigned 32-bit integers."""
         split = [self._split(t) for t in texts]
         found, new = looked_up(self.seen, split)
         for i in range(0, len(new), 50_000):
             part = new[i : i + 50_000]
-            self.seen.update(zip(part, (ids.tobytes() for ids in self.merge([p.encode("utf-8", "surrogatepass") for p in part])), strict=True))
+            raw = [p.encode("utf-8", "surrogatepass") for p in part]
+            short = [i for i, r in enumerate(raw) if len(r) <= self.LONG]
+            self.seen.update(zip([part[i] for i in short], (ids.tobytes() for ids in self.merge([raw[i] for i in short])), strict=True))
+            self.seen.update((p, self.merge_long(r).tobytes()) for p, r in zip(part, raw, strict=True) if len(r) > self.LONG)
         fill(self.seen, split, found)
         out = [b"".join(f) for f in found]
         if len(self.seen) > self.CACHE:
@@ -149,4 +188,4 @@ def encode_decode(docs: DataFrame, tokenizer: str, texts: bool = False) -> DataF
         out = {"doc_id": batch.column("doc_id"), "n_tokens": pa.array([x.size for x in arrays], pa.int64()), "ids_sha256": pa.array([hashlib.sha256(x).hexdigest() for x in ids]), "decoded_sha256": pa.array([hashlib.sha256(t.encode("utf-8")).hexdigest() for t in decoded])}
         return pa.record_batch(out | ({"ids": pa.array([x.astype(np.int32) for x in arrays], pa.list_(pa.int32())), "decoded": pa.array(decoded)} if texts else {}))
 
-    return map_slices(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), work, schema, limit=2_000_000)
+    return map_slices(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), work, schema, limit=1_000_000)

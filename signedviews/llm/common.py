@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 LOWER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
 
 #: Python works on slices of about so many characters, whatever size Arrow's batches have.
-SLICE_CHARS = 4_000_000
+SLICE_CHARS = 2_000_000
 #: A staged file holds at least so many estimated bytes where there are more; a key with more rows than this is dealt out in joins.
 FILE_BYTES, HOT_ROWS = 4 << 20, 500_000
 
@@ -65,6 +65,8 @@ def map_slices(df: DataFrame, work: Callable[[pa.RecordBatch], pa.RecordBatch |
                 out = work(part)
                 if out is not None and out.num_rows:
                     yield out
+            # workers live on for other tasks; what this batch took goes back
+            pa.default_memory_pool().release_unused()
 
     return df.mapInArrow(run, schema)
 

@@ -40,7 +40,7 @@ END = xxhash.xxh3_64_intdigest(b" ")
 ORDER = 3
 VOCABULARY_SHARD, GRAM_SHARD = 250_000, 2_000_000
 SHARE_STEP, WEIGHT_STEP = 8 / 255, 8 / 65535
-TOKENS_AT_ONCE, WORDS_AT_ONCE = 3_000_000, 1_000_000
+TOKENS_AT_ONCE, WORDS_AT_ONCE = 2_000_000, 1_000_000
 #: Files that a worker keeps mapped at once.
 MOST_MAPPED = 1024
 
@@ -74,7 +74,8 @@ class EliasFano:
         n = v.size
         bits = max(0, int(math.floor(math.log2(universe / n)))) if n and universe > n else 0
         place = (v >> np.uint64(bits)).astype(np.int64) + np.arange(n)
-        raw = np.zeros((n + (max(universe, 1) >> bits) + 2 + 63) // 64 * 64, dtype=np.uint8)
+        # one word more than needed, so that 64 bits can be read from any place
+        raw = np.zeros((n + (max(universe, 1) >> bits) + 2 + 63) // 64 * 64 + 64, dtype=np.uint8)
         raw[place] = 1
         high = np.packbits(raw, bitorder="little").view(np.uint64)
         ones = np.concatenate([[0], np.cumsum(np.bitwise_count(high).astype(np.int64))[:-1]]).astype(np.uint32)
@@ -99,14 +100,35 @@ class EliasFano:
         word = np.searchsorted(self.zeros, k, side="right") - 1
         return word * 64 + select_in_word(~self.high[word], k - self.zeros[word])
 
+    def _bits_from(self, at: np.ndarray) -> np.ndarray:
+        """The 64 high bits from each place on."""
+        word, shift = at >> 6, (at & 63).astype(np.uint64)
+        later = np.where(shift > 0, self.high[np.minimum(word + 1, self.high.size - 1)] << ((np.uint64(64) - shift) & np.uint64(63)), np.uint64(0))
+        return self.high[word] >> shift | later
+
     def access(self, i: np.ndarray) -> np.ndarray:
         return (self.select(i) - i) << self.bits | self.low_bits(i)
 
+    def access_two(self, i: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The i-th number and the next one, which is mostly found a few bits further on."""
+        place = self.select(i)
+        gap = _first_set(self._bits_from(place + 1))
+        after = place + 1 + gap
+        far = np.flatnonzero(gap == 64)
+        if far.size:
+            after[far] = self.select(i[far] + 1)
+        return (place - i) << self.bits | self.low_bits(i), (after - i - 1) << self.bits | self.low_bits(i + 1)
+
     def find(self, values: np.ndarray, begin: np.ndarray, end: np.ndarray) -> np.ndarray:
         """Of each value its place within begin to end, where it is its own successor there; -1 else."""
         h = values >> self.bits
-        lo = np.where(h > 0, self.select_zero(np.maximum(h - 1, 0)) - (h - 1), 0)
-        hi = np.minimum(self.select_zero(h) - h, end)
+        start = np.where(h > 0, self.select_zero(np.maximum(h - 1, 0)) + 1, 0)
+        lo = start - h
+        run = _first_set(~self._bits_from(start))
+        far = np.flatnonzero(run == 64)
+        if far.size:
+            run[far] = self.select_zero(h[far]) - start[far]
+        hi = np.minimum(lo + run, end)
         lo, stop, goal = np.maximum(lo, begin), hi.copy(), values & ((1 << self.bits) - 1)
         open_ = np.flatnonzero(lo < hi)
         while open_.size:
@@ -122,6 +144,11 @@ class EliasFano:
         return out
 
 
+def _first_set(words: np.ndarray) -> np.ndarray:
+    """The place of the lowest set bit of each 64-bit word; 64 without one."""
+    return np.bitwise_count((words & (~words + np.uint64(1))) - np.uint64(1)).astype(np.int64)
+
+
 # ---- words of a slice ----------------------------------------------------------------------------------
 
 
@@ -475,7 +502,7 @@ class Trie:
             if not ok.size:
                 continue
             context, back = np.unique(u[ok], return_inverse=True)
-            begin, end = pointer.access(context)[back], pointer.access(context + 1)[back]
+            begin, end = (x[back] for x in pointer.access_two(context))
             found = np.full(ok.size, -1, dtype=np.int64)
             some = np.flatnonzero(begin < end)
             found[some] = successors.find(u[ok[some]] * self.base + w[ok[some]], begin[some], end[some])

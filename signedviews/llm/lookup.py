@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import os
 from collections.abc import Iterator
 
 import numpy as np
@@ -12,8 +13,8 @@ from pyspark.sql import functions as F
 from signedviews.llm.common import get_buffer, pack_arrays, put_bytes, unpack_arrays
 
 ROWS_PER_SHARD = 2_000_000
-#: Shards of all tables that a worker keeps open at once.
-OPEN_SHARDS = 256
+#: Tables, and shards of all of them, that a worker keeps open at once.
+OPEN_TABLES, OPEN_SHARDS = 2, 256
 _open: dict[str, dict[str, np.ndarray]] = {}
 
 
@@ -51,6 +52,11 @@ class Lookup:
     def _shard(self, s: int) -> dict[str, np.ndarray]:
         uri = self.files[s]
         if uri not in _open:
+            # tables of earlier jobs go first
+            folders = list(dict.fromkeys(os.path.dirname(x) for x in _open))
+            if os.path.dirname(uri) not in folders and len(folders) >= OPEN_TABLES:
+                for x in [x for x in _open if os.path.dirname(x) == folders[0]]:
+                    del _open[x]
             while len(_open) >= OPEN_SHARDS:
                 _open.pop(next(iter(_open)))
             _open[uri] = unpack_arrays(get_buffer(uri))
