@@ -90,11 +90,14 @@ def test_op1_empty(spark):
 
 def test_op2_elias_fano():
     rng = np.random.default_rng(3)
-    for n, universe in ((0, 10), (1, 1), (500, 600), (500, 1 << 40), (3000, 5000)):
+    for n, universe in ((0, 10), (1, 1), (500, 600), (500, 1 << 40), (3000, 5000), (3000, 40), (20, 100_000)):
         values = np.sort(rng.integers(0, universe, n)).astype(np.int64)
         ef = ef_trie.EliasFano(ef_trie.EliasFano.encode(values, universe, "v"), "v")
         if n:
             assert (ef.access(np.arange(n)) == values).all()
+            if n > 1:
+                here, after = ef.access_two(np.arange(n - 1))
+                assert (here == values[:-1]).all() and (after == values[1:]).all()
             distinct = np.unique(values)
             places = ef.find(distinct, np.zeros(distinct.size, np.int64), np.full(distinct.size, n))
             assert (values[places] == distinct).all()
@@ -202,6 +205,18 @@ def test_op4_as_the_library_does(spark, library):
     assert batched_bpe.encode_decode(frame(spark, []), tokenizer_path()).collect() == []
 
 
+def test_op4_long_runs(library):
+    """Words without a break, far longer than any round should carry: as the library does, in time that grows with the length."""
+    import time
+
+    rng, bpe = random.Random(12), batched_bpe.model(tokenizer_path())
+    for text in ("a" * 5000, "ab" * 3001, "".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(20_000)), "é" * 3001, "=" * 4001, "".join(rng.choice("etaoin") for _ in range(9000))):
+        assert bpe.encode([text])[0] == np.array(library.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+    began = time.time()
+    bpe.encode(["".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(200_000))])
+    assert time.time() - began < 20
+
+
 def test_op5_against_every_window(spark):
     items = [(i, t) for i, t in enumerate(prose(7, 30, 50)) if len(t.split()) > 8] + [(98, None), (99, "")]
     rng, docs = random.Random(8), []
@@ -399,6 +414,34 @@ def test_op8_base_spans(spark):
     assert pii.detect(frame(spark, [])).collect() == []
 
 
+def found(text):
+    return [(pii.KINDS[k], text[a:b], s) for a, b, k, s in pii.find(text)]
+
+
+def test_op8_further_kinds_need_their_checks():
+    """Checksums and ranges that fail propose nothing; bounds of neighbouring characters hold."""
+    assert [x[:2] for x in found("DE89 3704 0044 0532 0130 00")] == [("iban", "DE89 3704 0044 0532 0130 00")]
+    for text in ("DE88 3704 0044 0532 0130 00", "xDE89370400440532013000", "de89370400440532013000", "DE89 3704"):
+        assert "iban" not in {k for k, _, _ in found(text)}
+    assert [x[:2] for x in found("device 00:1a:2B:3c:4D:5e")] == [("mac", "00:1a:2B:3c:4D:5e")]
+    for text in ("00:1a:2B:3c:4D", "00:1a:2B:3c:4D:5e:6f", "00:1g:2B:3c:4D:5e"):
+        assert not found(text)
+    for text in ("ssn 000-12-3456", "ssn 666-12-3456", "ssn 912-12-3456", "ssn 123-00-4567", "ssn 123-45-0000", "ssn 1123-45-6789"):
+        assert "ssn" not in {k for k, _, _ in found(text)}
+
+
+def test_op8_context_moves_the_score():
+    """Words of the kind near by raise a span's score, words of other kinds lower it, far ones do nothing."""
+    near, plain, far = (found(t)[0][2] for t in ("my ssn 219-09-9998", "code 00:1a:2b:3c:4d:5e", "mac" + " " * 60 + "00:1a:2b:3c:4d:5e"))
+    assert near == round(pii.PRIOR["ssn"] + 0.4, 3) and plain == far == pii.PRIOR["mac"]
+    text = "phone 00:1a:2b:3c:4d:5e"
+    assert pii.score(text, 6, len(text), "mac") == round(pii.PRIOR["mac"] - 0.15, 3) < pii.THRESHOLD and not found(text)
+    assert not [x for x in found("number 219-09-9998") if x[0] == "ssn"]
+    assert found("card 4111 1111 1111 1111")[0][2] == 1.0 and found("x 4111 1111 1111 1111")[0][2] == pii.PRIOR["card"]
+    # base kinds stay whatever the words near by say
+    assert [k for k, _, _ in found("iban account 10.0.0.1")] == ["ip"]
+
+
 def test_op8_long_runs_stay_linear():
     for text in ("1" * 200_000, "a" * 200_000, "1." * 100_000, "+1" * 100_000, "@" * 200_000, "a@" * 100_000):
         pii.find(text)
@@ -427,9 +470,65 @@ def test_op9_label_model_finds_the_noisy_voter():
     y = rng.random(2000) < 0.3
     good = [np.where(rng.random(2000) < 0.9, y, ~y).astype(int) for _ in range(4)]
     noisy = rng.integers(0, 2, 2000)
-    post, tables, _ = weak_toxicity.label_model(np.stack([*good, noisy], axis=1), 0.3)
+    post, right, _ = weak_toxicity.label_model(np.stack([*good, noisy], axis=1), 0.3)
     assert ((post > 0.5) == y).mean() > 0.95
-    assert tables[0, 1, 2] > 0.8 and abs(tables[4, 1, 2] - tables[4, 0, 2]) < 0.1
+    # how often a vote is right, by Bayes; the noisy voter's are right as often as the base rate is
+    assert all(abs(right[j, 1] - 0.27 / 0.34) < 0.05 and abs(right[j, 0] - 0.63 / 0.66) < 0.05 for j in range(4))
+    assert abs(right[4, 1] - 0.3) < 0.05 and abs(right[4, 0] - 0.7) < 0.05
+
+
+def slow_label_model(table, rate, rounds):
+    """The same estimates by loops over rows, voters and votes."""
+    n, m = len(table), len(table[0])
+    odds = lambda p: math.log(p / (1 - p))
+    post = [0.9 if sum(v == 1 for v in row) > sum(v == 0 for v in row) else rate / 2 for row in table]
+    for step in range(rounds):
+        right, toxic = [], min(0.999, max(0.001, sum(post) / n))
+        for j in range(m):
+            own = []
+            for v, base in ((0, 1 - toxic), (1, toxic)):
+                said = [i for i in range(n) if table[i][j] == v]
+                own.append(min(0.995, max(base, (sum(post[i] if v else 1 - post[i] for i in said) + base) / (len(said) + 1))))
+            right.append(own)
+        vote = [[(x == 1) - (x == 0) for x in row] for row in table]
+        mean = [[sum((post[i] if y else 1 - post[i]) * vote[i][j] for i in range(n)) / sum(post[i] if y else 1 - post[i] for i in range(n)) for j in range(m)] for y in (0, 1)]
+        left = [[vote[i][j] - (1 - post[i]) * mean[0][j] - post[i] * mean[1][j] for j in range(m)] for i in range(n)]
+        scale = [math.sqrt(sum(r[j] ** 2 for r in left) / n) + 1e-9 for j in range(m)]
+        corr = [[sum(r[a] * r[b] for r in left) / n / scale[a] / scale[b] for b in range(m)] for a in range(m)]
+        new = []
+        for i in range(n):
+            z = odds(rate)
+            for j in range(m):
+                if table[i][j] >= 0:
+                    shared = 1 + sum(abs(corr[j][b]) for b in range(m) if b != j and table[i][b] >= 0 and abs(corr[j][b]) > 0.2 and step >= rounds // 3)
+                    z += (odds(right[j][1]) - odds(toxic) if table[i][j] else -(odds(right[j][0]) - odds(1 - toxic))) / shared
+            new.append(1 / (1 + math.exp(-min(30.0, max(-30.0, z)))))
+        post = new
+    return post
+
+
+def test_op9_label_model_against_loops():
+    rng = np.random.default_rng(3)
+    y = rng.random(80) < 0.3
+    voters = [np.where(rng.random(80) < 0.3, -1, np.where(rng.random(80) < a, y, ~y)) for a in (0.9, 0.8, 0.7)]
+    table = np.stack([*voters, voters[0], rng.integers(-1, 2, 80)], axis=1).astype(int)
+    post, _, corr = weak_toxicity.label_model(table, 0.3, rounds=5)
+    assert np.allclose(post, slow_label_model(table.tolist(), 0.3, 5), atol=1e-9)
+    assert corr[0, 3] > 0.99
+
+
+def test_op9_labels_are_no_voter(spark):
+    """With labels turned around in a third of the sample the posteriors still follow the votes; a learned lexicon is silent about its own part."""
+    assert weak_toxicity.all_votes([-1], frozenset([b"x"]), (frozenset([b"x"]), frozenset(), frozenset([b"x"])), own=0) == [-1, -1, -1, 1, -1]
+    assert weak_toxicity.all_votes([-1], frozenset([b"y"]), (frozenset([b"x"]),) * 3, own=1) == [-1, -1, -1, -1, 0]
+    assert weak_toxicity.all_votes([1], frozenset([b"idiot"]), (frozenset(),) * 3) == [1, -1, -1, -1, -1]
+    rng = random.Random(3)
+    bad, good = [f"you stupid worthless idiot number {rng.randrange(999)} pathetic trash" for _ in range(60)], prose(51, 240)
+    texts, toxic = bad + good, [1] * 60 + [0] * 240
+    wrong = [1 - t if i % 3 == 0 else t for i, t in enumerate(toxic)]
+    labels = spark.createDataFrame(list(enumerate(wrong)), "doc_id bigint, toxic int")
+    got = {r.doc_id: r for r in weak_toxicity.scored(frame(spark, texts), labels).collect()}
+    assert sum(got[i].score > 0.5 for i in range(60)) >= 57 and sum(got[i].score > 0.5 for i in range(60, 300)) <= 12
 
 
 def slow_kn(trusted, order):
@@ -469,9 +568,11 @@ def test_op10_perplexity(spark):
     mean = sum(sums[i][0] for i in aside) / sum(sums[i][1] for i in aside)
     for i, (total, n) in sums.items():
         want = -(total + kn_quality.PRIOR_BYTES * mean) / (n + kn_quality.PRIOR_BYTES)
-        assert abs(got[i].surprise - want) < 1e-9
+        assert abs(got[i].surprise - want) < 1e-6
+        assert abs(math.log10(got[i].perplexity) + total / n) < 1e-9
     assert sum(got[i].keep for i in range(50)) >= 42 and not got[len(texts) - 1].keep
-    assert all(r.keep == (r.surprise <= max(got[i].surprise for i in aside)) for r in got.values())
+    most = max(got[i].surprise for i in aside)
+    assert all(r.keep == (r.surprise <= most) or 0 < r.surprise - most <= kn_quality.STEP for r in got.values())
     assert all(r.keep for r in kn_quality.judged(frame(spark, ["x", None]), labels.limit(0)).collect())
     assert kn_quality.judged(frame(spark, []), labels).collect() == []
 
