@@ -13,9 +13,12 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from signedviews.functions.signed import MULT
+from signedviews.operators import maintain
 from signedviews.operators.maintain import Run
+from signedviews.plans.model import ViewSpec
+from signedviews.sources.ordering import running_sum, seq_bucket
 from signedviews.sources.schedule import Schedule
-from signedviews.sources.source_log import SourceLog, chains
+from signedviews.sources.source_log import SourceLog, chains, value_bytes
 
 
 @dataclass(frozen=True)
@@ -82,6 +85,16 @@ def crossovers(spark: SparkSession, params: CostParams = CostParams(), most: int
     return reduce(DataFrame.unionByName, parts)
 
 
+def crossovers_in_cardinality(spark: SparkSession, params: CostParams = CostParams(), most: int = 500) -> DataFrame:
+    """(metric, curve, first_c): the smallest relations, of three updates on them, for which increments move no more than one recomputation."""
+    forms = closed_form(params.columns(C=F.col("id").cast("double")))
+    parts = []
+    for metric in ("bytes", "io1", "io2"):
+        for curve in ("best", "worst"):
+            parts.append(spark.range(1, most + 1).where(forms[f"{metric}_eager_{curve}_3"] <= forms[f"{metric}_recompute_best"]).agg(F.min("id").alias("first_c")).select(F.lit(metric).alias("metric"), F.lit(curve).alias("curve"), "first_c"))
+    return reduce(DataFrame.unionByName, parts)
+
+
 def general(n: int, bound: int, C: float, J: float, sigma: float) -> float:
     """Rows of a term over n relations with so many bound; zero bound is the whole view."""
     return sigma * (C * J ** (n - 1) if bound == 0 else J ** (n - bound))
@@ -104,40 +117,162 @@ def shipped(run: Run) -> DataFrame:
     return own.groupBy("seq", "owner", "bound").agg(F.sum("_n").cast("bigint").alias("rows"))
 
 
-def observed(run: Run, S: int = 4) -> DataFrame:
-    """(algo, messages, rows_moved, bytes_moved, width_bytes): width_bytes uses the rows' own widths."""
-    view = run.view
-    if run.answers is None:
-        rows = run.notes.get("rows_moved")
-        if rows is None:
-            rows = run.final.agg(F.sum(MULT)).first()[0] or 0
-        return run.src.spark.createDataFrame([(run.algo, messages(run), int(rows), int(rows) * S, int(rows) * S)], "algo string, messages bigint, rows_moved bigint, bytes_moved bigint, width_bytes bigint")
-    width = reduce(lambda a, b: a + b, [F.coalesce(F.octet_length(F.col(c).cast("string")), F.lit(0)) if t == "string" else F.lit(8) for c, t in run.final.dtypes if c != MULT])
-    own = run.answers.where("remote").groupBy("seq", "owner", "bound", *view.output).agg(F.abs(F.sum(MULT)).alias("_n"))
-    return own.agg(F.coalesce(F.sum("_n"), F.lit(0)).cast("bigint").alias("rows_moved"), F.coalesce(F.sum(F.col("_n") * width), F.lit(0)).cast("bigint").alias("width_bytes")).select(F.lit(run.algo).alias("algo"), F.lit(messages(run)).cast("bigint").alias("messages"), "rows_moved", (F.col("rows_moved") * S).alias("bytes_moved"), "width_bytes")
+def chain_counts(view: ViewSpec, src: SourceLog, sched: Schedule, asked: DataFrame | None = None) -> DataFrame:
+    """(bound, bound_size, terms): how many terms all queries have, empty ones too, by the relations that they bind; with `asked` (seq), those of these queries.
+
+    A chain is longer by one update that comes while its last one is pending. So the number of chains that end at an
+    update is a running sum, of those that ended at earlier updates of the other relations less those that were answered
+    since: one round of running sums for each size, and no join of the log with itself.
+    """
+    logs = [sched.with_ev(src.log(view, n)).select("seq", "ev", F.lit(n).alias("rel")) for n in view.names if src.log(view, n) is not None]
+    log = reduce(DataFrame.unionByName, logs)
+    names = F.array(*(F.lit(n) for n in view.names))
+    label = lambda kept: F.concat_ws("+", F.filter(names, lambda n: F.array_contains(kept, n)))
+    ends = log.select("seq", "ev", "rel", F.array("rel").alias("kept"), F.lit(1).cast("bigint").alias("n"))
+    of = lambda df: df if asked is None else df.join(asked.select("seq"), "seq", "left_semi")
+    sizes = [of(ends).groupBy(label(F.col("kept")).alias("bound")).agg(F.lit(1).alias("bound_size"), F.sum("n").alias("terms"))]
+    for size in range(2, len(view.names) + 1):
+        # for each set that is to be made and the relation that comes last: what opens, what closes, and who asks
+        more = ends.withColumn("last", F.explode(F.array_except(names, F.col("kept")))).withColumn("kept", F.array_sort(F.concat("kept", F.array("last"))))
+        opened = more.select("kept", "last", F.col("seq").alias("at"), F.lit(0).alias("kind"), "n", F.lit(None).cast("bigint").alias("seq"), F.lit(None).cast("bigint").alias("ev"))
+        closed = more.select("kept", "last", F.col("ev").alias("at"), F.lit(2).alias("kind"), (-F.col("n")).alias("n"), F.lit(None).cast("bigint").alias("seq"), F.lit(None).cast("bigint").alias("ev"))
+        sets = more.select("kept", "last").distinct()
+        asks = log.join(F.broadcast(sets), F.col("rel") == F.col("last")).select("kept", "last", F.col("seq").alias("at"), F.lit(1).alias("kind"), F.lit(0).cast("bigint").alias("n"), "seq", "ev")
+        counted = running_sum(opened.unionByName(closed).unionByName(asks), seq_bucket("at"), ["at", "kind"], F.col("n"), "open", by=("kept", "last"))
+        ends = counted.where("kind = 1 and open > 0").select("seq", "ev", F.col("last").alias("rel"), "kept", F.col("open").alias("n"))
+        sizes.append(of(ends).groupBy(label(F.col("kept")).alias("bound")).agg(F.lit(size).alias("bound_size"), F.sum("n").alias("terms")))
+    return reduce(DataFrame.unionByName, sizes)
+
+
+def term_counts(view: ViewSpec, src: SourceLog, sched: Schedule) -> DataFrame:
+    """(bound_size, terms) over all queries, empty terms too."""
+    return chain_counts(view, src, sched).groupBy("bound_size").agg(F.sum("terms").cast("bigint").alias("terms"))
+
+
+def pair_terms(view: ViewSpec, src: SourceLog, sched: Schedule) -> int:
+    """How many compensating terms bind two tuples: pairs of updates on different relations of which the first was pending."""
+    return int(chain_counts(view, src, sched).where("bound_size = 2").agg(F.sum("terms")).first()[0] or 0)
+
+
+# ---- block reads ----------------------------------------------------------------------------------------
+
+
+def _up(x: Column, by: float) -> Column:
+    return F.ceil(x / F.lit(float(by))).cast("bigint")
+
+
+def _sizes(view: ViewSpec, src: SourceLog, k: int) -> DataFrame:
+    """(ev, n_<relation>): rows of each relation after each number of updates."""
+    spark, rows = src.spark, src.spark.range(0, k + 1).select(F.col("id").alias("ev"))
+    for n in view.names:
+        per = src.history(view, n).groupBy(F.col(f"_s_{n}").alias("ev")).agg(F.sum(f"_m_{n}").alias("_m"))
+        own = spark.range(0, k + 1).select(F.col("id").alias("ev")).join(per, "ev", "left").withColumn("_m", F.coalesce("_m", F.lit(0)))
+        rows = rows.join(running_sum(own, seq_bucket("ev"), ["ev"], F.col("_m"), f"n_{n}").select("ev", f"n_{n}"), "ev")
+    return rows
 
 
-def term_counts(view, src: SourceLog, sched: Schedule) -> DataFrame:
-    """(bound_size, terms) over all queries, empty terms too. For logs of some hundred rows: updates meet on numbers alone."""
-    parts = [c.select(F.lit(len(b)).alias("bound_size")) for b in view.subsets() if (c := chains(view, src, sched, b)) is not None]
-    return reduce(DataFrame.unionByName, parts).groupBy("bound_size").agg(F.count("*").cast("bigint").alias("terms"))
+def _matches(terms: DataFrame, key: str, src: SourceLog, view: ViewSpec, name: str, column: str, out: str, more: str | None = None) -> DataFrame:
+    """`terms` (with a column `_t` that tells them apart) with the number of rows of a relation that a term's key finds as of its `ev`; with `more`, for each value of that column."""
+    h = src.history(view, name).select(F.col(column).alias("_k"), F.col(f"_s_{name}").alias("_s"), F.col(f"_m_{name}").alias("_m"), *([F.col(more).alias(f"_{more}")] if more else []))
+    by = ["_t"] + ([f"_{more}"] if more else [])
+    found = terms.select("_t", "ev", F.col(key).alias("_q")).join(h, (F.col("_q") == F.col("_k")) & (F.col("_s") <= F.col("ev"))).groupBy(*by).agg(F.sum("_m").cast("bigint").alias(out)).where(F.col(out) > 0)
+    return found if more else terms.join(found, "_t", "left").withColumn(out, F.coalesce(out, F.lit(0)))
 
 
-def pair_terms(src: SourceLog, sched: Schedule) -> int:
-    """How many compensating terms bind two tuples: pairs of updates on different relations of which the first was pending.
+def probes(view: ViewSpec, src: SourceLog, sched: Schedule, K: int = 20) -> DataFrame:
+    """(seq, bound, rel, key, blocks, times, scan): what the terms of all queries look up at the source, for a view r1 - r2 - r3 along two equalities.
 
-    Counted by numbers up to ev for all relations less the same for the update's own, so without a join of the log with itself.
+    The first two relations are clustered on the first equality and the last one on the second, by which r2 has an
+    unclustered index: a clustered lookup of m rows reads ceil(m / K) blocks, an unclustered one m. `times`: for how many
+    rows of the step before; `scan`: blocks of the whole relation, which a step reads instead where that is less.
     """
-    from pyspark.sql.window import Window
-
-    logs = [u.select("seq", F.lit(n).alias("rel")) for n, u in src.updates.items()]
-    log = sched.with_ev(reduce(DataFrame.unionByName, logs))
-    # later updates up to ev, of any relation and of the own one
-    marks = log.select("rel", F.col("seq").alias("at"), F.lit(0).alias("kind"), "seq").unionByName(log.select("rel", F.col("ev").alias("at"), F.lit(1).alias("kind"), "seq"))
-    one = F.when(F.col("kind") == 0, 1).otherwise(0)
-    upto = Window.orderBy("at", "kind", "seq").rowsBetween(Window.unboundedPreceding, 0)
-    own = Window.partitionBy("rel").orderBy("at", "kind", "seq").rowsBetween(Window.unboundedPreceding, 0)
-    counted = marks.withColumn("_all", F.sum(one).over(upto)).withColumn("_own", F.sum(one).over(own))
-    before = log.withColumn("_own_at", F.row_number().over(Window.partitionBy("rel").orderBy("seq"))).select("seq", "_own_at")
-    rows = counted.where("kind = 1").join(before, "seq")
-    return int(rows.agg(F.sum((F.col("_all") - F.col("seq")) - (F.col("_own") - F.col("_own_at")))).first()[0] or 0)
+    r1, r2, r3 = view.names
+    (x1, x2), (y2, y3) = view.joins
+    sizes = _sizes(view, src, sched.k)
+    out = []
+
+    def terms(*bound: str) -> DataFrame | None:
+        t = chains(view, src, sched, frozenset(bound))
+        return None if t is None else t.join(sizes, "ev").withColumn("_t", F.struct("seq", "owner", F.monotonically_increasing_id().alias("i")) if len(bound) > 2 else F.struct("seq", "owner"))
+
+    def probe(t: DataFrame, rel: str, key: str, blocks: Column, times: Column = F.lit(1)) -> None:
+        out.append(t.select("seq", "owner", "bound", F.lit(rel).alias("rel"), F.col(key).cast("string").alias("key"), blocks.cast("bigint").alias("blocks"), times.cast("bigint").alias("times"), _up(F.col(f"n_{rel.split('.')[0]}"), K).alias("scan")))
+
+    if (t := terms(r1)) is not None:
+        probe(_matches(t, x1, src, view, r2, x2, "_m2"), f"{r2}.x", x1, _up(F.col("_m2"), K))
+        step = t.join(_matches(t, x1, src, view, r2, x2, "_n", y2), "_t").withColumn("_t", F.struct("_t", f"_{y2}"))
+        probe(_matches(step, f"_{y2}", src, view, r3, y3, "_m3"), f"{r3}.y", f"_{y2}", _up(F.col("_m3"), K), F.col("_n"))
+    if (t := terms(r2)) is not None:
+        probe(_matches(t, x2, src, view, r1, x1, "_m1"), f"{r1}.x", x2, _up(F.col("_m1"), K))
+        probe(_matches(t, y2, src, view, r3, y3, "_m3"), f"{r3}.y", y2, _up(F.col("_m3"), K))
+    if (t := terms(r3)) is not None:
+        probe(_matches(t, y3, src, view, r2, y2, "_m2"), f"{r2}.y", y3, F.col("_m2"))
+        step = t.join(_matches(t, y3, src, view, r2, y2, "_n", x2), "_t").withColumn("_t", F.struct("_t", f"_{x2}"))
+        probe(_matches(step, f"_{x2}", src, view, r1, x1, "_m1"), f"{r1}.x", f"_{x2}", _up(F.col("_m1"), K), F.col("_n"))
+    if (t := terms(r1, r2)) is not None:
+        probe(_matches(t, y2, src, view, r3, y3, "_m3"), f"{r3}.y", y2, _up(F.col("_m3"), K))
+    if (t := terms(r2, r3)) is not None:
+        probe(_matches(t, x2, src, view, r1, x1, "_m1"), f"{r1}.x", x2, _up(F.col("_m1"), K))
+    if (t := terms(r1, r3)) is not None:
+        probe(_matches(t, x1, src, view, r2, x2, "_m2"), f"{r2}.x", x1, _up(F.col("_m2"), K))
+    return reduce(DataFrame.unionByName, out)
+
+
+def block_reads(view: ViewSpec, src: SourceLog, sched: Schedule, K: int = 20) -> DataFrame:
+    """(io_s1, io_s2): block reads of all terms of all queries, in both scenarios, each term with its own matches and sizes as of its evaluation; nothing is shared between terms.
+
+    Scenario 1 looks up by index or scans, step by step, whichever reads less. Scenario 2 has no index and three blocks
+    of memory: a term with two free relations reads one of them block by block, beside it the other in pieces of two blocks.
+    """
+    steps = probes(view, src, sched, K).groupBy("seq", "owner", "bound", "rel").agg(F.least(F.sum(F.col("blocks") * F.col("times")), F.max("scan")).alias("io"))
+    one = steps.agg(F.coalesce(F.sum("io"), F.lit(0)).cast("bigint").alias("io_s1"))
+    sizes, two = _sizes(view, src, sched.k), None
+    for bound in view.subsets():
+        free = [n for n in view.names if n not in bound]
+        if free and (t := chains(view, src, sched, bound)) is not None:
+            cost = _up(F.col(f"n_{free[0]}"), K) * (_up(F.col(f"n_{free[1]}"), 2 * K) if len(free) > 1 else F.lit(1))
+            part = t.join(sizes, "ev").select(cost.alias("io"))
+            two = part if two is None else two.unionByName(part)
+    return one.crossJoin(two.agg(F.coalesce(F.sum("io"), F.lit(0)).cast("bigint").alias("io_s2")))
+
+
+def shared_probes(view: ViewSpec, src: SourceLog, sched: Schedule, K: int = 20) -> DataFrame:
+    """(probe_blocks, shared_blocks): lookups of all terms by index, and with each key of a relation looked up once a query."""
+    p = probes(view, src, sched, K)
+    once = p.groupBy("seq", "rel", "key").agg(F.max("blocks").alias("blocks"))
+    return p.agg(F.coalesce(F.sum(F.col("blocks") * F.col("times")), F.lit(0)).cast("bigint").alias("probe_blocks")).crossJoin(once.agg(F.coalesce(F.sum("blocks"), F.lit(0)).cast("bigint").alias("shared_blocks")))
+
+
+# ---- what a run cost -------------------------------------------------------------------------------------
+
+
+def _term_totals(run: Run) -> tuple[int, int]:
+    """(terms, local terms) of the queries of a run; local ones need no source."""
+    view, src = run.view, run.src
+    logged = [n for n in view.names if src.log(view, n) is not None]
+    if run.algo in ("basic", "mirror"):
+        n = sum(src.log(view, x).count() for x in logged)
+        return (n, 0) if run.algo == "basic" else (0, n)
+    if run.algo in ("eager", "eager_unbuffered", "lazy", "batched", "patient", "local"):
+        rows = chain_counts(view, src, run.sched, run.queried if run.algo == "local" else None).collect()
+        own = sum(r.terms for r in rows if r.bound_size == len(view.names))
+        return sum(r.terms for r in rows) - own, own
+    return run.queried.count() if run.queried is not None else 0, 0
+
+
+def observed(run: Run, S: int = 4) -> DataFrame:
+    """(algo, messages, terms, local_terms, rows_moved, bytes_moved, width_bytes, mv_rows, mirror_rows) of a run.
+
+    Rows are those of every remote term, netted within a term and not across terms; a recomputation's are those of all
+    its answers. bytes_moved counts S for each, width_bytes the rows' own widths. mirror_rows: what copies at the warehouse hold.
+    """
+    width = reduce(lambda a, b: a + b, [value_bytes(f"`{c}`", t) for c, t in run.final.dtypes if c != MULT])
+    terms, own = _term_totals(run)
+    copies = maintain.mirror_storage(run).agg(F.sum("copies")).first()[0] if "copies" in run.notes else 0
+    view_rows = run.final.agg(F.sum(MULT)).first()[0] or 0
+    if run.answers is None:
+        return run.src.spark.createDataFrame([(run.algo, messages(run), terms, own, 0, 0, 0, int(view_rows), int(copies or 0))], "algo string, messages bigint, terms bigint, local_terms bigint, rows_moved bigint, bytes_moved bigint, width_bytes bigint, mv_rows bigint, mirror_rows bigint")
+    sent = run.answers.where("remote").groupBy("seq", "owner", "bound", *run.view.output).agg(F.abs(F.sum(MULT)).alias("_n"))
+    moved = sent.agg(F.coalesce(F.sum("_n"), F.lit(0)).cast("bigint").alias("rows_moved"), F.coalesce(F.sum(F.col("_n") * width), F.lit(0)).cast("bigint").alias("width_bytes"))
+    whole = lambda v, n: F.lit(int(v)).cast("bigint").alias(n)
+    return moved.select(F.lit(run.algo).alias("algo"), whole(messages(run), "messages"), whole(terms, "terms"), whole(own, "local_terms"), "rows_moved", (F.col("rows_moved") * S).alias("bytes_moved"), "width_bytes", whole(view_rows, "mv_rows"), whole(copies or 0, "mirror_rows"))

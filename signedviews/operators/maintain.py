@@ -18,8 +18,9 @@ from signedviews.functions import signed
 from signedviews.functions.signed import MULT
 from signedviews.plans.model import ViewSpec, ViewSum
 from signedviews.sources import schedule as schedules
+from signedviews.sources.ordering import SPAN_OF_SEQ, next_min, running_max, running_sum, seq_bucket
 from signedviews.sources.schedule import Schedule
-from signedviews.sources.source_log import SourceLog, evaluate_terms, split_signed
+from signedviews.sources.source_log import SourceLog, evaluate_terms, value_bytes
 
 
 @dataclass
@@ -58,6 +59,11 @@ def position(state: Column, phase: int, seq: Column, k: int) -> Column:
     return (state * F.lit(2 * (k + 1)) + F.lit(phase * (k + 1)) + seq).cast("bigint")
 
 
+def step_bucket(column: str, k: int, scale: int = 1) -> Column:
+    """Positions of SPAN_OF_SEQ states; `scale` where each position is split further."""
+    return F.expr(f"{column} div {SPAN_OF_SEQ * 2 * (k + 1) * scale}L")
+
+
 def heard(seq: Column, k: int) -> Column:
     return position(seq, 0, seq, k)
 
@@ -70,13 +76,18 @@ def initial_view(view: ViewSpec, src: SourceLog) -> DataFrame:
     return view.evaluate(src.as_of(view, 0))
 
 
-def all_terms(view: ViewSpec, src: SourceLog, sched: Schedule, most: int | None = None, state: str = "ev") -> DataFrame:
-    """The answers to every term of every query; terms with more than one bound tuple are left out where no query can be pending."""
+def all_terms(view: ViewSpec, src: SourceLog, sched: Schedule, most: int | None = None, state: str = "ev", side: int = 0) -> DataFrame:
+    """The answers to every term of every query, of up to `most` bound tuples; `side`: of terms that count up (1) or down (-1) only.
+
+    Where the schedule says that no query is ever pending, terms with more than one bound tuple are not planned at all.
+    """
+    if most is None and sched.never_overlaps:
+        most = 1
     parts = []
     for bound in view.subsets():
         if most is not None and len(bound) > most:
             continue
-        if (t := evaluate_terms(view, src, sched, bound, state)) is not None:
+        if (t := evaluate_terms(view, src, sched, bound, state, side=side)) is not None:
             parts.append(t.withColumns({"bound": F.lit("+".join(n for n in view.names if n in bound)), "remote": F.lit(len(bound) < len(view.names))}))
     if not parts:
         raise ValueError("no relation of the view has a log")
@@ -85,9 +96,12 @@ def all_terms(view: ViewSpec, src: SourceLog, sched: Schedule, most: int | None
 
 def _epochs(sched: Schedule) -> DataFrame:
     """(seq, epoch): the first update from seq on after whose answer nothing is pending."""
-    # from the last update down, so that the frame only grows
-    w = Window.orderBy(F.desc("seq")).rowsBetween(Window.unboundedPreceding, 0)
-    return sched.table().select("seq", F.min(F.when(F.col("ev") == F.col("seq"), F.col("seq"))).over(w).alias("epoch"))
+    return next_min(sched.table(), seq_bucket("seq"), ["seq"], F.when(F.col("ev") == F.col("seq"), F.col("seq")), "epoch").select("seq", "epoch")
+
+
+def _after_all(initial: DataFrame, changes: DataFrame, output: list[str]) -> DataFrame:
+    """The view at the end: after the last event nothing is pending, so every change is installed, wherever its step was."""
+    return signed.add(initial, changes.select(*output, MULT))
 
 
 def _step(df: DataFrame, step: Column, output: list[str]) -> DataFrame:
@@ -99,27 +113,27 @@ def basic(view: ViewSpec, src: SourceLog, sched: Schedule) -> Run:
     answers, k = all_terms(view, src, sched, most=1), sched.k
     steps = _step(answers, answered(F.col("ev"), F.col("seq"), k), view.output)
     installs = sched.table().select(answered(F.col("ev"), F.col("seq"), k).alias("step"), F.lit(None).cast("bigint").alias("reflected"))
-    return Run("basic", view, src, sched, initial_view(view, src), steps, answers, installs, sched.table())
+    initial = initial_view(view, src)
+    return Run("basic", view, src, sched, initial, steps, answers, installs, sched.table(), _after_all(initial, answers, view.output))
 
 
 def eager(view: ViewSpec, src: SourceLog, sched: Schedule, buffer: bool = True, local_bound_terms: bool = True, signed_source: bool = True, factored: bool = False) -> Run:
     """Each query carries terms that take back what its update adds to pending queries; answers are collected until nothing is pending.
 
     buffer=False applies them as they come: it converges, through wrong states. local_bound_terms: terms with
-    every relation bound are computed at the warehouse. signed_source=False: the source gets the rows that
-    count up and those that count down as two plain queries. factored: one term for each update, read as of its
-    own update, in place of its chain of compensations.
+    every relation bound are computed at the warehouse, from its log; without it they travel like all others, and their
+    rows count as sent. signed_source=False: the source knows no signs and gets two plain queries in one message, the
+    terms that count up and those that count down, each evaluated by itself to rows without signs. factored: one term
+    for each update, read as of its own update, in place of its chain of compensations.
     """
-    k = sched.k
-    if factored:
-        answers = all_terms(view, src, sched, most=1, state="owner")
+    k, most, state = sched.k, 1 if factored else None, "owner" if factored else "ev"
+    if signed_source:
+        answers = all_terms(view, src, sched, most, state)
     else:
-        answers = all_terms(view, src, sched)
+        up, down = (plain_answers(view, all_terms(view, src, sched, most, state, side=s)) for s in (1, -1))
+        answers = up.unionByName(signed.negate(down))
     if not local_bound_terms:
         answers = answers.withColumn("remote", F.lit(True))
-    if not signed_source:
-        up, down = split_signed(answers)
-        answers = up.unionByName(signed.negate(down))
     if buffer:
         epochs = _epochs(sched)
         placed = answers.join(epochs, "seq")
@@ -128,7 +142,15 @@ def eager(view: ViewSpec, src: SourceLog, sched: Schedule, buffer: bool = True,
     else:
         steps = _step(answers, answered(F.col("ev"), F.col("seq"), k), view.output)
         installs = sched.table().select(answered(F.col("ev"), F.col("seq"), k).alias("step"), F.lit(None).cast("bigint").alias("reflected"))
-    return Run("eager" if buffer else "eager_unbuffered", view, src, sched, initial_view(view, src), steps, answers, installs, sched.table())
+    initial = initial_view(view, src)
+    return Run("eager" if buffer else "eager_unbuffered", view, src, sched, initial, steps, answers, installs, sched.table(), _after_all(initial, answers, view.output))
+
+
+def plain_answers(view: ViewSpec, answers: DataFrame) -> DataFrame:
+    """What a source without signs returns for each term: rows with a count of copies, which is never negative."""
+    own = answers.withColumn(MULT, F.col(MULT) * F.col("_sign"))
+    by = [c for c in answers.columns if c not in (MULT, "_sign")]
+    return own.groupBy(*by).agg(F.sum(MULT).cast("bigint").alias(MULT)).where(F.col(MULT) != 0).select(*by, MULT)
 
 
 def batched(view: ViewSpec, src: SourceLog, g: int, **options) -> Run:
@@ -149,8 +171,8 @@ def _visible(view: ViewSpec, sched: Schedule) -> DataFrame:
     for _ in range(len(view.names) - 1):
         reach = reach.join(t.select(F.col("seq").alias("last"), F.col("ev").alias("_next")), "last").select("owner", F.col("_next").alias("last"))
     reach = reach.join(t.select(F.col("seq").alias("last"), F.col("ev").alias("state")), "last")
-    w = Window.orderBy("owner").rowsBetween(Window.unboundedPreceding, 0)
-    return reach.select("owner", F.max("state").over(w).alias("state"), F.max("last").over(w).alias("seq"))
+    reach = running_max(reach, seq_bucket("owner"), ["owner"], F.struct("state", "last"), "_most")
+    return reach.select("owner", F.col("_most.state").alias("state"), F.col("_most.last").alias("seq"))
 
 
 def owner_deltas(answers: DataFrame, output: list[str]) -> DataFrame:
@@ -170,16 +192,58 @@ def lazy(view: ViewSpec, src: SourceLog, sched: Schedule) -> Run:
     """The same queries, but each update's change is applied alone, in order, once all that correct it is in: every source state shows."""
     answers = all_terms(view, src, sched)
     steps, installs = _in_order(sched.k, view.output, owner_deltas(answers, view.output), _visible(view, sched))
-    return Run("lazy", view, src, sched, initial_view(view, src), steps, answers, installs, sched.table())
+    initial = initial_view(view, src)
+    return Run("lazy", view, src, sched, initial, steps, answers, installs, sched.table(), _after_all(initial, answers, view.output))
+
+
+def patient(view: ViewSpec, src: SourceLog, sched: Schedule, patience: int) -> Run:
+    """The main method, with a way out where overlapping updates never leave a quiet moment: an epoch of more than `patience` updates is installed update by update, each as soon as all that correct it is in."""
+    k, out = sched.k, view.output
+    answers, epochs = all_terms(view, src, sched), _epochs(sched)
+    long = epochs.groupBy("epoch").agg(F.count("*").alias("_n")).where(F.col("_n") > patience).select("epoch")
+    # an epoch's queries have no pending ones of another, so owners and corrections lie in one
+    slow, quick = (epochs.join(long, "epoch", how).select("seq", "epoch") for how in ("left_semi", "left_anti"))
+    scale = 2 * (k + 1)
+    one_by_one, alone = _in_order(k, out, owner_deltas(answers.join(slow.select("seq"), "seq", "left_semi"), out), _visible(view, sched).join(slow.select(F.col("seq").alias("owner")), "owner", "left_semi"))
+    at = (answered(F.col("epoch"), F.col("epoch"), k) * F.lit(scale) + F.col("epoch")).cast("bigint")
+    together = _step(answers.join(quick, "seq"), at, out)
+    installs = alone.unionByName(quick.select("epoch").distinct().select(at.alias("step"), F.col("epoch").alias("reflected")))
+    initial = initial_view(view, src)
+    return Run("patient", view, src, sched, initial, one_by_one.unionByName(together), answers, installs, sched.table(), _after_all(initial, answers, out), notes={"patience": patience})
 
 
 def mirror(view: ViewSpec, src: SourceLog, sched: Schedule | None = None) -> Run:
-    """Copies of the relations at the warehouse: each change is computed there as of its own update, without queries."""
+    """Copies of the relations at the warehouse: each change is computed there as of its own update, without queries.
+
+    The copies are the view's own columns of each relation, with the number of the update that made or took each row,
+    so that every state the warehouse has been in can be read; they are persisted, and the terms read them instead of the source.
+    """
     sched = sched or schedules.best(src.spark, src.k)
-    answers = all_terms(view, src, sched, most=1, state="owner").withColumn("remote", F.lit(False))
+    kept = mirrored(view, src)
+    answers = all_terms(view, kept, sched, most=1, state="owner").withColumn("remote", F.lit(False))
     steps = _step(answers, heard(F.col("seq"), sched.k), view.output)
     installs = sched.table().select(heard(F.col("seq"), sched.k).alias("step"), F.col("seq").alias("reflected"))
-    return Run("mirror", view, src, sched, initial_view(view, src), steps, answers, installs, sched.table().where("false"))
+    initial = initial_view(view, kept)
+    return Run("mirror", view, src, sched, initial, steps, answers, installs, sched.table().where("false"), _after_all(initial, answers, view.output), {"copies": kept})
+
+
+def mirrored(view: ViewSpec, src: SourceLog) -> SourceLog:
+    """The warehouse's own copies: the bases' columns that the view needs, persisted, and the logs."""
+    base = {n: src.base[n].select(*view.relation(n).columns).persist() for n in view.names}
+    return SourceLog(base, src.updates, src.most_broadcast, src._counts)
+
+
+def mirror_storage(run: Run) -> DataFrame:
+    """(relation, copies, bytes): what the copies hold after the last update; strings by their length, other values eight bytes."""
+    parts = []
+    for n in run.view.names:
+        kept, r = run.notes["copies"], run.view.relation(n)
+        rows = kept.base[n].select(*r.columns, F.lit(1).cast("bigint").alias(MULT))
+        if n in kept.updates:
+            rows = rows.unionByName(kept.updates[n].select(*r.columns, F.col("sgn").cast("bigint").alias(MULT)))
+        width = reduce(lambda a, b: a + b, [value_bytes(c, t) for c, t in rows.dtypes if c != MULT])
+        parts.append(rows.agg(F.sum(MULT).cast("bigint").alias("copies"), F.sum(F.col(MULT) * width).cast("bigint").alias("bytes")).select(F.lit(n).alias("relation"), "copies", "bytes"))
+    return reduce(DataFrame.unionByName, parts)
 
 
 def recompute_points(sched: Schedule, s: int, flush: bool = True) -> DataFrame:
@@ -188,25 +252,58 @@ def recompute_points(sched: Schedule, s: int, flush: bool = True) -> DataFrame:
     return t.where((F.col("seq") % s == 0) | (F.lit(flush) & (F.col("seq") == sched.k)))
 
 
-def recompute(view: ViewSpec, src: SourceLog, sched: Schedule, s: int, flush: bool = True, timeline: bool = False) -> Run:
+#: Recomputations that one plan evaluates together.
+POINTS_AT_ONCE = 2_000
+
+
+def evaluate_points(view: ViewSpec, src: SourceLog, points: DataFrame) -> DataFrame:
+    """(point, columns, mult): the whole view as of `ev` of each row of `points` (point, ev), evaluated for each point from all its rows.
+
+    Every relation's rows are repeated for the points that see them, then joined point by point: the work of as many
+    full evaluations, in one plan. Points are a bounded number; callers cut longer lists.
+    """
+    rels = {}
+    for n in view.names:
+        # deleted rows keep their signs; they meet their inserts in the view
+        rels[n] = src.history(view, n).join(F.broadcast(points.select("point", "ev")), F.col(f"_s_{n}") <= F.col("ev"))
+    joined, done = None, set()
+    for name in view.join_order(frozenset()):
+        df = rels[name].select(F.col("point").alias(f"_p_{name}"), *view.relation(name).columns, f"_m_{name}")
+        if joined is None:
+            joined, first = df, f"_p_{name}"
+        else:
+            on = F.col(first) == F.col(f"_p_{name}")
+            for a, b in view.pairs_between(done, name):
+                on = on & (F.col(a) == F.col(b))
+            joined = joined.join(df, on)
+        done.add(name)
+    mult = F.expr(" * ".join(f"_m_{n}" for n in view.names)).cast("bigint")
+    return signed.consolidate(view.projected(joined.withColumns({MULT: mult, "point": F.col(first)}), "point", MULT))
+
+
+def recompute(view: ViewSpec, src: SourceLog, sched: Schedule, s: int, flush: bool = True) -> Run:
     """The whole view again after every s updates. Without `flush`, updates after the last multiple of s are never shown.
 
-    The final view is one evaluation as of the last point. `timeline` adds the steps of all points, each by an
-    evaluation of its own: for small s and k only.
+    Each recomputation is evaluated, from all rows as of its own point; a step replaces one answer by the next.
     """
     points = recompute_points(sched, s, flush)
+    numbered = points.withColumn("point", F.least(F.ceil(F.col("seq") / s), F.lit(-(-sched.k // s))).cast("bigint"))
+    n = -(-sched.k // s) if flush else sched.k // s
     before = initial_view(view, src)
-    last = points.orderBy(F.desc("seq")).first()
-    final = view.evaluate(src.as_of(view, last.ev)) if last else before
-    installs = points.select(answered(F.col("ev"), F.col("seq"), sched.k).alias("step"), F.col("ev").alias("reflected"))
-    parts, previous = [], before
-    if timeline:
-        for row in points.orderBy("seq").collect():
-            now = view.evaluate(src.as_of(view, row.ev))
-            parts.append(signed.subtract(now, previous).withColumn("step", answered(F.lit(row.ev), F.lit(row.seq), sched.k)))
-            previous = now
-    steps = reduce(DataFrame.unionByName, parts) if parts else signed.subtract(final, before).withColumn("step", F.lit(1 << 60).cast("bigint"))
-    return Run("recompute", view, src, sched, before, steps.select("step", *view.output, MULT), None, installs, points.select("seq", "ev"), final=final, notes={"s": s, "flush": flush})
+    parts = [evaluate_points(view, src, numbered.where((F.col("point") > i) & (F.col("point") <= i + POINTS_AT_ONCE))) for i in range(0, n, POINTS_AT_ONCE)]
+    out = view.output
+    installs = numbered.select(answered(F.col("ev"), F.col("seq"), sched.k).alias("step"), F.col("ev").alias("reflected"))
+    if not parts:
+        return Run("recompute", view, src, sched, before, before.limit(0).withColumn("step", F.lit(0).cast("bigint")).select("step", *out, MULT), None, installs, points.select("seq", "ev"), notes={"s": s, "flush": flush})
+    answers = reduce(DataFrame.unionByName, parts)
+    at = numbered.select("point", "seq", "ev", answered(F.col("ev"), F.col("seq"), sched.k).alias("step"))
+    # an answer comes at its point and goes at the next one; the initial view goes at the first
+    shown = answers.unionByName(before.withColumn("point", F.lit(0).cast("bigint")))
+    change = F.explode(F.array(F.struct(F.col("point").alias("point"), F.col(MULT).alias(MULT)), F.struct((F.col("point") + 1).alias("point"), (-F.col(MULT)).alias(MULT))))
+    moved = shown.select(*out, change.alias("_c")).select(F.col("_c.point").alias("point"), *out, F.col("_c.mult").alias(MULT)).where((F.col("point") > 0) & (F.col("point") <= n))
+    steps = _step(moved.join(at.select("point", "step"), "point"), F.col("step"), out)
+    sent = answers.join(at.select("point", "seq", "ev"), "point").select("seq", F.col("seq").alias("owner"), "ev", F.lit("").alias("bound"), F.lit(True).alias("remote"), *out, MULT)
+    return Run("recompute", view, src, sched, before, steps, sent, installs, points.select("seq", "ev"), notes={"s": s, "flush": flush})
 
 
 def key_delete(mv: DataFrame, view: ViewSpec, rel: str, deleted: DataFrame) -> DataFrame:
@@ -225,8 +322,7 @@ def _quiet(sched: Schedule, queried: DataFrame) -> DataFrame:
     q = t.join(queried.select("seq"), "seq", "left_semi")
     opened = t.join(queried.select("seq", F.lit(1).alias("_q")), "seq", "left").select(heard(F.col("seq"), k).alias("step"), F.coalesce("_q", F.lit(0)).alias("_d"))
     closed = q.select(answered(F.col("ev"), F.col("seq"), k).alias("step"), F.lit(-1).alias("_d"))
-    run = F.sum("_d").over(Window.orderBy("step").rowsBetween(Window.unboundedPreceding, 0))
-    return opened.unionByName(closed).withColumn("_open", run).where("_open = 0").select("step")
+    return running_sum(opened.unionByName(closed), step_bucket("step", k), ["step"], F.col("_d"), "_open").where("_open = 0").select("step")
 
 
 def keyed(view: ViewSpec, src: SourceLog, sched: Schedule, guard: bool = True, wait: bool = True) -> Run:
@@ -242,11 +338,13 @@ def keyed(view: ViewSpec, src: SourceLog, sched: Schedule, guard: bool = True, w
     initial = initial_view(view, src)
     inserts = SourceLog(src.base, src.updates, src.most_broadcast, src._counts)
     adds = [initial.select(F.lit(0).cast("bigint").alias("pos"), *out)]
-    answers = []
+    answers, sent = [], []
     for n in logs:
         # only inserts are bound; the free relations are read from the whole log
         t = evaluate_terms(view, _only_inserts(inserts, n), sched, frozenset({n}))
         t = t.withColumns({"bound": F.lit(n), "remote": F.lit(len(view.names) > 1)})
+        # what the guard drops has been sent all the same
+        sent.append(t)
         if guard:
             keys = view.key_outputs(n)
             dels = logs[n].where("sgn < 0").select(F.col("seq").alias("_d"), *(F.col(c).alias(f"_k{i}") for i, (c, _) in enumerate(keys)))
@@ -265,13 +363,14 @@ def keyed(view: ViewSpec, src: SourceLog, sched: Schedule, guard: bool = True, w
         on = reduce(lambda a, b: a & b, [F.col(o).eqNullSafe(F.col(f"_k{i}")) for i, (_, o) in enumerate(keys)])
         removed.append(tuples.join(src.hinted(dels, n), on).select("pos", *out, F.lit(0).cast("bigint").alias("there")))
     events = reduce(DataFrame.unionByName, [added.select("pos", *out, F.lit(1).cast("bigint").alias("there")), *removed])
+    every = events
     queried = reduce(DataFrame.unionByName, [log.where("sgn > 0").select("seq") for log in logs.values()]) if logs else sched.table().where("false").select("seq")
     if wait:
         # an event shows at the first quiet position from it on
         quiet = _quiet(sched, queried)
         marks = events.select("pos").distinct().select(F.col("pos").alias("step"), F.lit(0).alias("_q")).unionByName(quiet.select("step", F.lit(1).alias("_q")))
-        w = Window.orderBy(F.desc("step"), F.desc("_q")).rowsBetween(Window.unboundedPreceding, 0)
-        shown = marks.withColumn("_show", F.min(F.when(F.col("_q") == 1, F.col("step"))).over(w)).where("_q = 0").select(F.col("step").alias("pos"), F.when(F.col("step") == 0, F.lit(0)).otherwise(F.col("_show")).cast("bigint").alias("step")).distinct()
+        marks = next_min(marks, step_bucket("step", k), ["step", "_q"], F.when(F.col("_q") == 1, F.col("step")), "_show")
+        shown = marks.where("_q = 0").select(F.col("step").alias("pos"), F.when(F.col("step") == 0, F.lit(0)).otherwise(F.col("_show")).cast("bigint").alias("step")).distinct()
         events = events.join(shown, "pos")
     else:
         events = events.withColumn("step", F.col("pos"))
@@ -279,7 +378,9 @@ def keyed(view: ViewSpec, src: SourceLog, sched: Schedule, guard: bool = True, w
     before = F.lag("there", 1, 0).over(Window.partitionBy(*out).orderBy("step"))
     steps = state.withColumn(MULT, (F.col("there") - before).cast("bigint")).where((F.col(MULT) != 0) & (F.col("step") > 0)).select("step", *out, MULT)
     installs = (_quiet(sched, queried) if wait else sched.table().select(heard(F.col("seq"), k).alias("step"))).withColumn("reflected", F.lit(None).cast("bigint"))
-    return Run("keyed" if guard else "keyed_unguarded", view, src, sched, initial, steps, answer_rows, installs, queried)
+    # the last answer leaves nothing pending, so in the end the working copy shows
+    last = every.groupBy(*out).agg(F.max_by("there", "pos").alias("there")).where("there = 1").select(*out, F.lit(1).cast("bigint").alias(MULT))
+    return Run("keyed" if guard else "keyed_unguarded", view, src, sched, initial, steps, reduce(DataFrame.unionByName, sent) if sent else None, installs, queried, last)
 
 
 @dataclass
@@ -339,18 +440,22 @@ def local(view: ViewSpec, src: SourceLog, sched: Schedule, rules: tuple[str, ...
     own = all_terms(view, src, sched)
     asked = kinds.where(F.col("rule").isNull() | (F.col("rule") == FULLY_BOUND)).select(F.col("seq").alias("owner"), F.col("rule"))
     remote = own.join(asked, "owner").withColumn("remote", F.col("remote") & F.col("rule").isNull()).drop("rule")
-    changes = owner_deltas(remote, out)
-    initial = initial_view(view, src)
+    # both are read several times below; the changes are small, the view is what the warehouse holds
+    changes = owner_deltas(remote, out).persist()
+    initial = initial_view(view, src).persist()
     rows = initial.select(F.lit(0).cast("bigint").alias("owner"), *out, MULT, F.lit(0).alias("reset")).unionByName(changes.select("owner", *out, MULT, F.lit(0).alias("reset")))
-    tuples = rows.select(*out).distinct()
     resets = []
     for n in view.names:
         if KEY_DELETE in rules and n in src.updates and (keys := view.key_outputs(n)) is not None:
             dels = src.log(view, n).where("sgn < 0").select(F.col("seq").alias("owner"), *(F.col(c).alias(f"_k{i}") for i, (c, _) in enumerate(keys)))
             on = reduce(lambda a, b: a & b, [F.col(o).eqNullSafe(F.col(f"_k{i}")) for i, (_, o) in enumerate(keys)])
-            resets.append(tuples.join(src.hinted(dels, n), on).select("owner", *out, F.lit(0).cast("bigint").alias(MULT), F.lit(1).alias("reset")))
+            resets.append((src.hinted(dels, n), on))
     if resets:
-        rows = reduce(DataFrame.unionByName, [rows, *resets])
+        # only tuples under a deleted key go through the windows
+        hit = [rows.join(d.drop("owner"), on, "left_semi") for d, on in resets]
+        rows = reduce(DataFrame.unionByName, hit).distinct() if len(hit) > 1 else hit[0]
+        tuples = rows.select(*out).distinct()
+        rows = reduce(DataFrame.unionByName, [rows, *(tuples.join(d, on).select("owner", *out, F.lit(0).cast("bigint").alias(MULT), F.lit(1).alias("reset")) for d, on in resets)])
         by = Window.partitionBy(*out).orderBy("owner", "reset")
         rows = rows.withColumn("_part", F.sum("reset").over(by.rowsBetween(Window.unboundedPreceding, 0)))
         # a reset stands first in its part; what it takes out is the sum of the part before
@@ -363,7 +468,7 @@ def local(view: ViewSpec, src: SourceLog, sched: Schedule, rules: tuple[str, ...
     steps, installs = _in_order(k, out, changes, _visible(view, sched))
     asks = remote.where("remote").select("seq").distinct()
     queried = kinds.where("rule is null").select("seq").union(asks).distinct()
-    return Run("local", view, src, sched, initial, steps, remote, installs, queried, notes={"kinds": kinds})
+    return Run("local", view, src, sched, initial, steps, remote, installs, queried, _after_all(initial, changes, out), {"kinds": kinds})
 
 
 # ---- several views, sums of views ------------------------------------------------------------------------

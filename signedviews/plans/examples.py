@@ -2,10 +2,7 @@
 
 from __future__ import annotations
 
-from functools import reduce
-
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from signedviews.functions import correctness
 from signedviews.operators import maintain
@@ -49,16 +46,20 @@ def case(spark: SparkSession, view: ViewSpec, base: dict, rows: list, ev: list[i
 
 
 def suite(spark: SparkSession) -> DataFrame:
-    """(ex, algo, tuple, mult): the final view of each example by each method."""
-    parts = []
-    for name, (view, base, rows, ev, _, _) in EXAMPLES.items():
-        src, sched = case(spark, view, base, rows, ev)
-        for run in (maintain.basic(view, src, sched), maintain.eager(view, src, sched), maintain.lazy(view, src, sched)):
-            parts.append(run.final.select(F.lit(name).alias("ex"), F.lit(run.algo).alias("algo"), F.concat_ws(",", *(F.col(c).cast("string") for c in view.output)).alias("tuple"), "mult"))
-    view, base, rows, ev = EX5
-    src, sched = case(spark, view, base, rows, ev)
-    parts.append(maintain.keyed(view, src, sched).final.select(F.lit("ex5").alias("ex"), F.lit("keyed").alias("algo"), F.concat_ws(",", "w", "y").alias("tuple"), "mult"))
-    return reduce(DataFrame.unionByName, parts)
+    """(ex, algo, tuple, mult): the final view of each example by each method; a few rows each, gathered run by run."""
+    rows = []
+
+    def add(name: str, run) -> None:
+        rows.extend((name, run.algo, ",".join(str(r[c]) for c in run.view.output), r["mult"]) for r in run.final.collect())
+
+    for name, (view, base, log, ev, _, _) in EXAMPLES.items():
+        src, sched = case(spark, view, base, log, ev)
+        for method in (maintain.basic, maintain.eager, maintain.lazy):
+            add(name, method(view, src, sched))
+    view, base, log, ev = EX5
+    src, sched = case(spark, view, base, log, ev)
+    add("ex5", maintain.keyed(view, src, sched))
+    return spark.createDataFrame(rows, "ex string, algo string, tuple string, mult bigint")
 
 
 def suite_sql() -> str:
@@ -71,18 +72,76 @@ def suite_sql() -> str:
     return "SELECT ex, algo, tuple, CAST(mult AS BIGINT) AS mult FROM (VALUES " + ", ".join(f"('{a}', '{b}', '{c}', {m})" for a, b, c, m in rows) + ") AS t(ex, algo, tuple, mult)"
 
 
+#: Updates whose source states differ but for one that comes back, and a row that is inserted and deleted while its query is pending.
+LEVELS = (WY_KEYED, {"r1": [(1, 2)], "r2": [(2, 3)]}, [("r2", 1, (2, 4)), ("r1", 1, (5, 2)), ("r2", 1, (2, 6)), ("r2", -1, (2, 6)), ("r1", -1, (1, 2))])
+
+
 def level_table(spark: SparkSession) -> DataFrame:
-    """The levels of correctness that each method keeps on the example with three overlapping inserts, and on the keyed one."""
-    view, base, rows, ev, _, _ = EXAMPLES["ex4"]
-    src, sched = case(spark, view, base, rows, ev)
-    src = src.cached()
-    first = [maintain.basic(view, src, sched), maintain.eager(view, src, sched), maintain.eager(view, src, sched, buffer=False), maintain.lazy(view, src, sched), maintain.mirror(view, src), maintain.recompute(view, src, sched, 3, timeline=True)]
-    view, base, rows, ev = STRAY
-    other, when = case(spark, view, base, rows, ev)
-    return correctness.levels([*first, maintain.keyed(view, other, when), maintain.keyed(view, other, when, guard=False), maintain.local(view, other, when)])
+    """(algo and five levels) of each method on updates that all overlap, and of some under a schedule without overlap."""
+    view, base, rows = LEVELS
+    k = len(rows)
+    src, sched = case(spark, view, base, rows, [k] * k)
+    src, calm = src.cached(), schedule.best(spark, k)
+    run = lambda method, name=None, when=sched, **options: _called(method(view, src, when, **options), name)
+    runs = [
+        run(maintain.basic),
+        run(maintain.eager),
+        run(maintain.eager, buffer=False),
+        run(maintain.lazy),
+        run(maintain.local),
+        run(maintain.mirror),
+        run(maintain.keyed),
+        run(maintain.keyed, "keyed_unguarded", guard=False),
+        run(maintain.keyed, "keyed_not_waiting", wait=False),
+        run(maintain.recompute, s=2),
+        run(maintain.recompute, "recompute_each", calm, s=1),
+        run(maintain.recompute, "recompute_unflushed", calm, s=2, flush=False),
+        run(maintain.eager, "eager_calm", calm),
+    ]
+    return correctness.levels(runs)
+
+
+def _called(run, name: str | None):
+    # lazy and local keep their names, by which their positions are known
+    run.algo = name or run.algo
+    return run
+
+
+def defined_levels(view_states: list, source_states: list) -> tuple[bool, bool, bool, bool, bool]:
+    """The five levels by their definitions, on sequences of states."""
+    match = [[i for i, s in enumerate(source_states) if s == v] for v in view_states]
+    ends, weak = view_states[-1] == source_states[-1], all(match)
+    ordered = weak and all(min(a) <= max(b) for j, b in enumerate(match) for a in match[:j])
+    return ends, weak, ordered, ordered and ends, ordered and ends and all(s in view_states for s in source_states)
 
 
 def level_sql() -> str:
-    """What the definitions give for those runs."""
-    rows = [("basic", 0, 0, 0, 0, 0), ("eager", 1, 1, 1, 1, 1), ("eager_unbuffered", 1, 0, 0, 0, 0), ("lazy", 1, 1, 1, 1, 1), ("mirror", 1, 1, 1, 1, 1), ("recompute", 1, 1, 1, 1, 1), ("keyed", 1, 1, 1, 1, 0), ("keyed_unguarded", 0, 1, 1, 0, 0), ("local", 1, 1, 1, 1, 1)]
-    return "SELECT algo, a::BOOLEAN AS convergent, b::BOOLEAN AS weakly_consistent, c::BOOLEAN AS consistent, d::BOOLEAN AS strongly_consistent, e::BOOLEAN AS complete FROM (VALUES " + ", ".join(map(str, rows)) + ") AS t(algo, a, b, c, d, e)"
+    """The levels from the event-by-event interpreter's states, by their definitions."""
+    from signedviews.plans.refmachine import TinyView, machine_updates
+    from signedviews.plans.refmachine import run as machine
+
+    view, base, rows = LEVELS
+    tiny = TinyView(("r1", "r2"), lambda a, b: a[1] == b[0], lambda a, b: (a[0], b[1]))
+    keys, view_keys = {"r1": lambda r: r[0], "r2": lambda r: r[1]}, {"r1": lambda t: t[0], "r2": lambda t: t[1]}
+    k, updates = len(rows), machine_updates(rows)
+    worst, calm = {j: k for j in range(1, k + 1)}, {j: j for j in range(1, k + 1)}
+    go = lambda algo, ev=worst, **more: machine(tiny, base, updates, ev, algo, keys, view_keys, **more)
+    truth = go("basic", calm).source_states
+    at = lambda points, ev: [truth[0], *(truth[ev[p]] for p in points)]
+    states = {
+        "basic": go("basic").states,
+        "eager": go("eager").states,
+        "eager_unbuffered": go("eager_unbuffered").states,
+        "lazy": go("lazy").states,
+        "local": truth,
+        "mirror": truth,
+        "keyed": go("keyed").states,
+        "keyed_unguarded": go("keyed", guard=False).states,
+        "keyed_not_waiting": [truth[0], *go("keyed").collects],
+        "recompute": at((2, 4, 5), worst),
+        "recompute_each": at(range(1, k + 1), calm),
+        "recompute_unflushed": at((2, 4), calm),
+        "eager_calm": go("eager", calm).states,
+    }
+    values = ", ".join(f"('{n}', {', '.join(str(x).lower() for x in defined_levels(s, truth))})" for n, s in states.items())
+    return f"SELECT * FROM (VALUES {values}) AS t(algo, convergent, weakly_consistent, consistent, strongly_consistent, complete)"

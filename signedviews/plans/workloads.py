@@ -16,7 +16,8 @@ from signedviews.operators import aggregates, maintain
 from signedviews.plans import examples
 from signedviews.plans.model import Relation, ViewSpec, ViewSum
 from signedviews.sources import schedule, updates
-from signedviews.sources.source_log import SourceLog, chains
+from signedviews.sources.ordering import numbered, running_sums, seq_bucket
+from signedviews.sources.source_log import SourceLog
 from signedviews.sources.tables import load
 from signedviews.sources.updates import Rule
 
@@ -35,7 +36,10 @@ RULES = {
     "embeddings": Rule("vec_id"),
     "events": Rule("event_id", ties=("user_id",)),
     "conversations": Rule("conv_id", ties=("turn",)),
+    "pages": Rule("page_id"),
 }
+#: New customers come before their orders, so that no order ever lacks its customer.
+PARENTS = {"customer": Rule("c_custkey", (3,), (), ()), "orders": Rule("o_custkey", (3,), (), (), ("o_orderkey",))}
 VIEWS = {
     "chain3": ViewSpec("chain3", (CUSTOMER, ORDERS, LINEITEM), (("c_custkey", "o_custkey"), ("o_orderkey", "l_orderkey")), (("w", "c_acctbal"), ("z", "l_quantity")), "c_acctbal > l_quantity * 175"),
     "cust_orders": ViewSpec("cust_orders", (Relation("customer", ("c_custkey",), key=("c_custkey",)), Relation("orders", ("o_orderkey", "o_custkey", "o_totalprice"), key=("o_orderkey",))), (("c_custkey", "o_custkey"),), (("c_custkey", "c_custkey"), ("o_orderkey", "o_orderkey"), ("o_totalprice", "o_totalprice"))),
@@ -47,6 +51,9 @@ VIEWS = {
     "chain5": ViewSpec("chain5", (Relation("region", ("r_regionkey", "r_name")), Relation("nation", ("n_nationkey", "n_regionkey")), Relation("customer", ("c_custkey", "c_nationkey")), Relation("orders", ("o_orderkey", "o_custkey")), Relation("lineitem", ("l_orderkey", "l_quantity"))), (("r_regionkey", "n_regionkey"), ("n_nationkey", "c_nationkey"), ("c_custkey", "o_custkey"), ("o_orderkey", "l_orderkey")), (("r_name", "r_name"), ("l_quantity", "l_quantity"))),
     "dialog": ViewSpec("dialog", (Relation("turn_a", ("conv_a", "turn_a", "role_a"), table="conversations", rename=(("conv_a", "conv_id"), ("turn_a", "turn"), ("role_a", "role"))), Relation("turn_b", ("conv_b", "before_b", "role_b"), table="conversations", rename=(("conv_b", "conv_id"), ("before_b", "before"), ("role_b", "role")))), (("conv_a", "conv_b"), ("turn_a", "before_b")), (("conv_id", "conv_a"), ("turn", "turn_a"), ("role_a", "role_a"), ("role_b", "role_b"))),
     "vec_docs": ViewSpec("vec_docs", (Relation("embeddings", ("vec_id", "embedding", "label")), Relation("documents", ("doc_id", "lang"))), (("vec_id", "doc_id"),), (("label", "label"), ("lang", "lang"), ("dims", "cast(size(embedding) as bigint)"))),
+    "pages_docs": ViewSpec("pages_docs", (Relation("pages", ("page_id", "url")), Relation("documents", ("doc_id", "lang"))), (("page_id", "doc_id"),), (("host", "parse_url(url, 'HOST')"), ("lang", "lang"))),
+    "status": ViewSpec("status", (Relation("orders", ("o_orderkey", "o_orderstatus", "o_orderpriority"), where="o_orderstatus <> 'F'"),), (), (("o_orderstatus", "o_orderstatus"), ("o_orderpriority", "o_orderpriority"))),
+    "balances": ViewSpec("balances", (Relation("customer", ("c_custkey", "c_acctbal"), key=("c_custkey",)), Relation("orders", ("o_orderkey", "o_custkey"))), (("c_custkey", "o_custkey"),), (("c_acctbal", "c_acctbal"), ("o_orderkey", "o_orderkey"))),
     "events_props": ViewSpec("events_props", (Relation("events", ("user_id", "props")), Relation("customer", ("c_custkey", "c_nationkey"))), (("user_id", "c_custkey"),), (("user_id", "user_id"), ("k", "cast(get_json_object(props, '$.k') as bigint)"))),
 }
 
@@ -102,6 +109,11 @@ final("chain3_eager_unbuffered", "chain3", "lag8", buffer=False)
 final("chain3_lazy_worst", "chain3", "worst", maintain.lazy)
 final("chain3_mirror", "chain3", "worst", maintain.mirror)
 final("chain3_recompute_s10", "chain3", "worst", maintain.recompute, s=10)
+final("cust_orders_recompute_s100", "cust_orders", "batch100", maintain.recompute, s=100)
+final("nation_customer_recompute_s1", "nation_customer", "best", maintain.recompute, s=1)
+final("chain3_eager_patient", "chain3", "lag8", maintain.patient, patience=50)
+final("status_local", "status", "worst", maintain.local)
+final("pages_hosts_eager", "pages_docs", "lag8")
 final("chain3_basic_worst", "chain3", "worst", maintain.basic)
 final("chain4_eager", "chain4", "worst")
 final("chain5_eager", "chain5", "batch32", factored=False)
@@ -131,9 +143,9 @@ def chain3_basic_anomaly(spark: SparkSession, folder: str) -> DataFrame:
 
 @query
 def chain3_eager_installs(spark: SparkSession, folder: str) -> DataFrame:
-    """(epoch, view_rows, copies): the view's size after each installation, 16 updates at a time, for 160 updates."""
+    """(epoch, view_rows, copies): the view's size after each installation, 16 updates at a time."""
     view = VIEWS["chain3"]
-    src = source(spark, folder, view, limit=160)
+    src = source(spark, folder, view)
     run = maintain.eager(view, src, at(spark, src, "batch16"))
     rows = run.initial.withColumn("step", F.lit(0).cast("bigint")).unionByName(run.steps)
     w = Window.partitionBy(*view.output).orderBy("step")
@@ -142,28 +154,28 @@ def chain3_eager_installs(spark: SparkSession, folder: str) -> DataFrame:
     per = rows.groupBy("step").agg(F.sum("_rows").alias("r"), F.sum(MULT).alias("c"))
     marks = run.installs.select("step", F.lit(0).cast("bigint").alias("r"), F.lit(0).cast("bigint").alias("c"), F.col("reflected").alias("epoch"))
     total = per.withColumn("epoch", F.lit(None).cast("bigint")).unionByName(marks).groupBy("step").agg(F.sum("r").alias("r"), F.sum("c").alias("c"), F.max("epoch").alias("epoch"))
-    upto = Window.orderBy("step").rowsBetween(Window.unboundedPreceding, 0)
-    return total.select("epoch", F.sum("r").over(upto).cast("bigint").alias("view_rows"), F.sum("c").over(upto).cast("bigint").alias("copies")).where("epoch is not null")
+    upto = running_sums(total, maintain.step_bucket("step", src.k), ["step"], {"view_rows": F.col("r"), "copies": F.col("c")})
+    return upto.where("epoch is not null").select("epoch", "view_rows", "copies")
 
 
 @query
 def chain3_source_states(spark: SparkSession, folder: str) -> DataFrame:
-    """(s, copies): the true view's tuples after s updates, for multiples of 16 up to 160, from the owners' changes."""
+    """(s, copies): the true view's tuples after s updates, for multiples of 16, from the owners' changes."""
     view = VIEWS["chain3"]
-    src = source(spark, folder, view, limit=160)
+    src = source(spark, folder, view)
     run = maintain.lazy(view, src, at(spark, src, "lag8"))
     changes = maintain.owner_deltas(run.answers, view.output).groupBy("owner").agg(F.sum(MULT).alias("c"))
     zero = run.initial.agg(F.sum(MULT).alias("c")).select(F.lit(0).cast("bigint").alias("owner"), F.coalesce("c", F.lit(0)).alias("c"))
     marks = run.sched.table().select(F.col("seq").alias("owner"), F.lit(0).cast("bigint").alias("c"))
     rows = changes.unionByName(zero).unionByName(marks).groupBy("owner").agg(F.sum("c").alias("c"))
-    upto = Window.orderBy("owner").rowsBetween(Window.unboundedPreceding, 0)
-    return rows.select(F.col("owner").alias("s"), F.sum("c").over(upto).cast("bigint").alias("copies")).where("s % 16 = 0")
+    return running_sums(rows, seq_bucket("owner"), ["owner"], {"copies": F.col("c")}).where("owner % 16 = 0").select(F.col("owner").alias("s"), "copies")
 
 
 @query
 def eager_terms_by_size(spark: SparkSession, folder: str) -> DataFrame:
+    """(bound_size, terms): the terms of all queries by the number of tuples they bind, counted by running sums."""
     view = VIEWS["chain3"]
-    src = source(spark, folder, view, limit=60)
+    src = source(spark, folder, view)
     return cost.term_counts(view, src, at(spark, src, "lag8"))
 
 
@@ -172,14 +184,14 @@ def eager_pair_terms(spark: SparkSession, folder: str) -> DataFrame:
     """Compensating terms with two bound tuples over the whole log, counted by running counts instead of a join."""
     view = VIEWS["chain3"]
     src = source(spark, folder, view)
-    return spark.createDataFrame([(cost.pair_terms(src, at(spark, src, "lag8")),)], "pairs bigint")
+    return spark.createDataFrame([(cost.pair_terms(view, src, at(spark, src, "lag8")),)], "pairs bigint")
 
 
 @query
 def eager_answer_rows(spark: SparkSession, folder: str) -> DataFrame:
-    """(seq, bound, rows): rows of each term's answer before anything is netted, for 200 inserts."""
+    """(seq, bound, rows): derivations in each term's answer before anything is netted, deletes among them."""
     view = VIEWS["chain3"]
-    src = source(spark, folder, view, limit=200, only="insert")
+    src = source(spark, folder, view)
     run = maintain.eager(view, src, at(spark, src, "worst"))
     return run.answers.groupBy("seq", "bound").agg(F.count("*").cast("bigint").alias("rows"))
 
@@ -190,9 +202,16 @@ def pending_depth(spark: SparkSession, folder: str) -> DataFrame:
     return schedule.pending(at(spark, src, "lag8"))
 
 
+@query
+def pending_sets(spark: SparkSession, folder: str) -> DataFrame:
+    """(seq, at, open): the queries pending when an update is heard and after its answer, as lists of numbers."""
+    src = source(spark, folder, VIEWS["chain3"])
+    return schedule.pending_sets(at(spark, src, "lag8")).select("seq", "at", F.array_join("open", ",").alias("open"))
+
+
 @query
 def event_trace(spark: SparkSession, folder: str) -> DataFrame:
-    src = source(spark, folder, VIEWS["chain3"], limit=200)
+    src = source(spark, folder, VIEWS["chain3"])
     return schedule.event_trace(at(spark, src, "lag8"))
 
 
@@ -201,7 +220,7 @@ def starved_updates(spark: SparkSession, folder: str) -> DataFrame:
     """(seq, since): updates more than 50 after the last installation under a constant lag."""
     from signedviews.streaming.maintenance import starving
 
-    src = source(spark, folder, VIEWS["chain3"], limit=200)
+    src = source(spark, folder, VIEWS["chain3"])
     return starving(at(spark, src, "lag8"), 50)
 
 
@@ -217,22 +236,84 @@ def example_suite(spark: SparkSession, folder: str) -> DataFrame:
 
 @query
 def staleness_by_algo(spark: SparkSession, folder: str) -> DataFrame:
-    """(algo, most): the most updates that were heard but not shown, on 200 updates answered eight late."""
+    """(algo, most): the most updates that were heard but not shown; answers come eight updates late, a recomputation every 50."""
     view = VIEWS["supp_line"]
-    src = source(spark, folder, view, limit=200)
+    src = source(spark, folder, view)
     sched = at(spark, src, "lag8")
-    runs = [maintain.eager(view, src, sched), maintain.mirror(view, src, sched), maintain.recompute(view, src, schedule.best(spark, src.k), 50)]
+    runs = [maintain.eager(view, src, sched), maintain.patient(view, src, sched, 50), maintain.lazy(view, src, sched), maintain.local(view, src, sched), maintain.mirror(view, src, sched), maintain.recompute(view, src, schedule.best(spark, src.k), 50)]
     return reduce(DataFrame.unionByName, [correctness.staleness(r).agg(F.max("unreflected").cast("bigint").alias("most")).select(F.lit(r.algo).alias("algo"), "most") for r in runs])
 
 
 @query
 def observed_costs(spark: SparkSession, folder: str) -> DataFrame:
-    """(algo, messages, rows_moved): what each method asked and was sent, for 100 inserts, all before the first answer."""
+    """(algo, messages, terms, local_terms, rows_moved, bytes_moved, mv_rows, mirror_rows): what each method asked, was sent and keeps; all updates come before the first answer."""
     view = VIEWS["chain3"]
-    src = source(spark, folder, view, limit=100, only="insert")
+    src = source(spark, folder, view)
     sched = at(spark, src, "worst")
-    runs = [maintain.basic(view, src, sched), maintain.eager(view, src, sched), maintain.mirror(view, src, sched), maintain.recompute(view, src, sched, 100)]
-    return reduce(DataFrame.unionByName, [cost.observed(r) for r in runs]).select("algo", "messages", "rows_moved")
+    runs = [maintain.basic(view, src, sched), maintain.eager(view, src, sched), maintain.local(view, src, sched), maintain.mirror(view, src, sched), maintain.recompute(view, src, sched, max(1, src.k // 4))]
+    return reduce(DataFrame.unionByName, [cost.observed(r) for r in runs]).drop("width_bytes")
+
+
+@query
+def mirror_storage(spark: SparkSession, folder: str) -> DataFrame:
+    """(relation, copies, bytes) that a mirror of the view's columns holds after the last update."""
+    view = VIEWS["cust_orders"]
+    src = source(spark, folder, view)
+    return maintain.mirror_storage(maintain.mirror(view, src))
+
+
+#: Numbers of updates, from the three of the smallest case on.
+FEW = (3, 300)
+
+
+def turns(spark: SparkSession, folder: str, view: ViewSpec, k: int, only: str | None) -> SourceLog:
+    """The view's source with the first k updates, which take turns over the relations; so few that they are literal rows of the plan."""
+    src = source(spark, folder, view, only=only)
+    few = {n: spark.createDataFrame(df.collect(), df.schema) for n, df in updates.round_robin(src.updates, k).items()}
+    src.release()
+    return SourceLog(src.base, few)
+
+
+def _digest(run, **more) -> DataFrame:
+    """One row of counts; the answers are computed once."""
+    answers = run.answers.persist()
+    moved = cost.shipped(run).agg(F.coalesce(F.sum("rows"), F.lit(0))).first()[0]
+    size = run.final.agg(F.count("*"), F.coalesce(F.sum(MULT), F.lit(0))).first()
+    answers.unpersist()
+    row = {**more, "messages": cost.messages(run), "rows_moved": int(moved), "view_rows": int(size[0]), "copies": int(size[1])}
+    return run.src.spark.createDataFrame([tuple(row.values())], ", ".join(f"{n} {'string' if isinstance(v, str) else 'bigint'}" for n, v in row.items()))
+
+
+def _k_updates(name: str, view: str, method, **options) -> None:
+    def run(spark: SparkSession, folder: str) -> DataFrame:
+        """(kind, k, messages, rows_moved, view_rows, copies): k updates, of inserts and of both kinds, all before the first answer."""
+        parts = []
+        for kind, only in (("inserts", "insert"), ("mixed", None)):
+            for k in FEW:
+                src = turns(spark, folder, VIEWS[view], k, only)
+                parts.append(_digest(method(VIEWS[view], src, at(spark, src, "worst"), **options), kind=kind, k=k))
+        return reduce(DataFrame.unionByName, parts)
+
+    run.__name__ = name
+    QUERIES[name] = run
+
+
+_k_updates("chain3_k_updates_basic", "chain3", maintain.basic)
+_k_updates("chain3_k_updates_eager", "chain3", maintain.eager)
+_k_updates("chain3_k_updates_lazy", "chain3", maintain.lazy)
+_k_updates("chain3_k_updates_local", "chain3", maintain.local)
+_k_updates("chain3_k_updates_recompute", "chain3", maintain.recompute, s=10)
+_k_updates("cust_orders_k_updates_keyed", "cust_orders", maintain.keyed)
+
+
+@query
+def chain3_three_updates(spark: SparkSession, folder: str) -> DataFrame:
+    """(method, messages, rows_moved, view_rows, copies): one insert for each relation, by the compensating method without and with overlap, and recomputed once and each time."""
+    view = VIEWS["chain3"]
+    src = turns(spark, folder, view, 3, "insert")
+    best, worst = at(spark, src, "best"), at(spark, src, "worst")
+    runs = {"eager_best": maintain.eager(view, src, best), "eager_worst": maintain.eager(view, src, worst), "recompute_best": maintain.recompute(view, src, worst, 3), "recompute_worst": maintain.recompute(view, src, best, 1)}
+    return reduce(DataFrame.unionByName, [_digest(r, method=n) for n, r in runs.items()])
 
 
 @query
@@ -251,7 +332,7 @@ def messages_by_algo(spark: SparkSession, folder: str) -> DataFrame:
     view = VIEWS["cust_orders"]
     src = source(spark, folder, view)
     sched = at(spark, src, "lag8")
-    rows = [(r.algo, 0, cost.messages(r)) for r in (maintain.basic(view, src, sched), maintain.eager(view, src, sched), maintain.lazy(view, src, sched), maintain.mirror(view, src, sched), maintain.keyed(view, src, sched))]
+    rows = [(r.algo, 0, cost.messages(r)) for r in (maintain.basic(view, src, sched), maintain.eager(view, src, sched), maintain.lazy(view, src, sched), maintain.mirror(view, src, sched), maintain.keyed(view, src, sched), maintain.local(view, src, sched))]
     rows += [("recompute", s, 2 * maintain.recompute_points(sched, s).count()) for s in (1, 10, 100)]
     return spark.createDataFrame(rows, "algo string, s bigint, messages bigint")
 
@@ -271,6 +352,32 @@ _keyed("keyed_docs_labels", "docs_labels", "lag8")
 _keyed("keyed_nation_customer", "nation_customer", "worst")
 
 
+@query
+def keyed_cust_orders_not_waiting(spark: SparkSession, folder: str) -> DataFrame:
+    """The working copy shown after each event: through states that never were, to the same end."""
+    view = VIEWS["cust_orders"]
+    src = source(spark, folder, view)
+    return maintain.keyed(view, src, at(spark, src, "lag8"), wait=False).final.drop(MULT)
+
+
+@query
+def local_parent_inserts(spark: SparkSession, folder: str) -> DataFrame:
+    """New customers, whom no order refers to yet, are handled without a query; checked before the rule is used."""
+    view = VIEWS["balances"]
+    src = source(spark, folder, view, rules=PARENTS)
+    parents = {"customer": "c_custkey"} if updates.check_parent(view, src, "customer", "c_custkey", "orders", "o_custkey") else {}
+    return maintain.local(view, src, at(spark, src, "lag8"), rules=(maintain.PARENT_INSERT,), parents=parents).final
+
+
+@query
+def cust_supp_balance_band(spark: SparkSession, folder: str) -> DataFrame:
+    """(c_custkey, s_suppkey): balances that differ by at most one, by a join over cells."""
+    from signedviews.functions.joins import band_join
+
+    pairs = band_join(load(spark, folder, "customer").select("c_custkey", "c_acctbal"), load(spark, folder, "supplier").select("s_suppkey", "s_acctbal"), "c_acctbal", "s_acctbal", 1.0)
+    return pairs.select("c_custkey", "s_suppkey")
+
+
 @query
 def keyed_unguarded_extra(spark: SparkSession, folder: str) -> DataFrame:
     """What the printed form of the keyed method keeps for good and should not: rows inserted and deleted while their query is pending."""
@@ -326,7 +433,7 @@ def events_props_eager(spark: SparkSession, folder: str) -> DataFrame:
 def event_log(spark: SparkSession, folder: str) -> DataFrame:
     """Sign-ups and errors as inserts and deletes in the order of their clock."""
     e = load(spark, folder, "events").where("event_type in ('signup', 'error')")
-    return e.withColumn("seq", F.row_number().over(Window.orderBy("ts", "event_id")).cast("bigint")).withColumn("sgn", F.when(F.col("event_type") == "signup", 1).otherwise(-1))
+    return numbered(e, F.date_trunc("hour", "ts"), ["ts", "event_id"]).withColumn("sgn", F.when(F.col("event_type") == "signup", 1).otherwise(-1))
 
 
 @query
@@ -435,6 +542,22 @@ def fig_messages_vs_period(spark: SparkSession, folder: str) -> DataFrame:
     return cost.sweep(spark, "s", 1, 30, ["messages_recompute", "messages_eager"], CostParams(k=30))
 
 
+@query
+def fig_messages_by_method(spark: SparkSession, folder: str) -> DataFrame:
+    """(k, recompute_once, recompute_each, eager, mirror): one row for each number of updates, methods as columns."""
+    k = spark.range(1, 31).select(F.col("id").alias("k"))
+    long = k.select("k", F.explode(F.map_from_arrays(F.array(*map(F.lit, METHODS)), F.array(F.lit(2).cast("bigint"), 2 * F.col("k"), 2 * F.col("k"), F.lit(0).cast("bigint")))).alias("method", "messages"))
+    return long.groupBy("k").pivot("method", list(METHODS)).agg(F.sum("messages"))
+
+
+METHODS = ("recompute_once", "recompute_each", "eager", "mirror")
+
+
+@query
+def crossovers_in_cardinality(spark: SparkSession, folder: str) -> DataFrame:
+    return cost.crossovers_in_cardinality(spark)
+
+
 @query
 def crossovers(spark: SparkSession, folder: str) -> DataFrame:
     return cost.crossovers(spark)
@@ -464,54 +587,85 @@ def synthetic(spark: SparkSession, folder: str, k: int, C: int = 100, J: int = 4
     return SourceLog(base, logs)
 
 
-SYNTHETIC_K = (3, 9, 30, 60)
+SYNTHETIC_K, SYNTHETIC_C = (3, 9, 30, 60), (8, 12, 20, 40, 60, 100)
+#: Numbers of one run's updates lie apart from the next one's.
+APART = 1000
+
+
+def several(spark: SparkSession, folder: str, runs: list[tuple[int, int]], J: int = 4) -> tuple[ViewSpec, SourceLog, schedule.Schedule, schedule.Schedule]:
+    """Synthetic chains of (C, k) as one source: every relation has a column that tells the run, the view joins on it too, and numbers of updates are APART for each run. With the best and the worst schedule."""
+    base: dict[str, list[DataFrame]] = {n: [] for n in SYNTHETIC.names}
+    logs: dict[str, list[DataFrame]] = {n: [] for n in SYNTHETIC.names}
+    ends = []
+    for i, (C, k) in enumerate(runs):
+        src = synthetic(spark, folder, k, C, J)
+        for n, own in zip(SYNTHETIC.names, ("run", "run2", "run3"), strict=True):
+            base[n].append(src.base[n].withColumn(own, F.lit(i)))
+            logs[n].append(src.updates[n].withColumn("seq", F.col("seq") + i * APART).withColumn(own, F.lit(i)))
+        ends.append((i, k))
+    whole = lambda parts: {n: reduce(DataFrame.unionByName, p) for n, p in parts.items()}
+    view = ViewSpec("several", tuple(Relation(r.name, (*r.columns, own)) for r, own in zip(SYNTHETIC.relations, ("run", "run2", "run3"), strict=True)), (*SYNTHETIC.joins, ("run", "run2"), ("run2", "run3")), (*SYNTHETIC.select, ("run", "run")), SYNTHETIC.where)
+    last = reduce(lambda a, b: a.when(F.expr(f"seq div {APART}") == b[0], b[0] * APART + b[1]), ends, F.when(F.lit(False), 0))
+    k = sum(k for _, k in runs)
+    return view, SourceLog(whole(base), whole(logs)), schedule.Schedule(spark, k, lambda s: s, never_overlaps=True), schedule.Schedule(spark, k, lambda s: last)
+
+
+def _synthetic_rows(spark: SparkSession, folder: str, runs: list[tuple[int, int]]) -> DataFrame:
+    """(run, algo, rows): rows sent under the best and the worst schedule and for one recomputation, all runs in one plan each."""
+    view, src, best, worst = several(spark, folder, runs)
+    every = spark.range(len(runs)).select(F.col("id").cast("int").alias("run"))
+    parts = []
+    for algo, sched in (("eager_best", best), ("eager_worst", worst)):
+        parts.append(maintain.all_terms(view, src, sched).where("remote").groupBy("run").agg(F.sum(F.abs(MULT)).cast("bigint").alias("rows")).withColumn("algo", F.lit(algo)))
+    once = view.evaluate(src.as_of(view, len(runs) * APART)).groupBy("run").agg(F.sum(MULT).cast("bigint").alias("rows")).withColumn("algo", F.lit("recompute_once"))
+    algos = every.withColumn("algo", F.explode(F.array(F.lit("eager_best"), F.lit("eager_worst"), F.lit("recompute_once"))))
+    return algos.join(reduce(DataFrame.unionByName, [*parts, once]), ["run", "algo"], "left").select("run", "algo", F.coalesce("rows", F.lit(0)).cast("bigint").alias("rows"))
+
+
+def _named_run(rows: DataFrame, name: str, values: tuple[int, ...]) -> DataFrame:
+    of = F.element_at(F.array(*(F.lit(v).cast("bigint") for v in values)), F.col("run") + 1)
+    return rows.select(of.alias(name), "algo", "rows")
 
 
 @query
 def synthetic_bytes_observed(spark: SparkSession, folder: str) -> DataFrame:
     """(k, algo, rows): rows that the source sends, under the best and the worst schedule and for one recomputation."""
+    return _named_run(_synthetic_rows(spark, folder, [(100, k) for k in SYNTHETIC_K]), "k", SYNTHETIC_K)
+
+
+@query
+def synthetic_bytes_by_cardinality(spark: SparkSession, folder: str) -> DataFrame:
+    """(C, algo, rows) for three updates on relations of C rows: recomputation grows with C, increments do not."""
+    return _named_run(_synthetic_rows(spark, folder, [(C, 3) for C in SYNTHETIC_C]), "C", SYNTHETIC_C)
+
+
+def _both_schedules(spark: SparkSession, folder: str, ks: tuple[int, ...], measure) -> DataFrame:
     parts = []
-    for k in SYNTHETIC_K:
+    for k in ks:
         src = synthetic(spark, folder, k)
-        for algo, sched in (("eager_best", schedule.best(spark, k)), ("eager_worst", schedule.worst(spark, k))):
-            rows = maintain.eager(SYNTHETIC, src, sched).answers.where("remote").agg(F.coalesce(F.sum(F.abs(MULT)), F.lit(0)).cast("bigint").alias("rows"))
-            parts.append(rows.select(F.lit(k).cast("bigint").alias("k"), F.lit(algo).alias("algo"), "rows"))
-        once = SYNTHETIC.evaluate(src.as_of(SYNTHETIC, k)).agg(F.sum(MULT).cast("bigint").alias("rows"))
-        parts.append(once.select(F.lit(k).cast("bigint").alias("k"), F.lit("recompute_once").alias("algo"), "rows"))
-    return reduce(DataFrame.unionByName, parts)
+        for when, sched in (("best", schedule.best(spark, k)), ("worst", schedule.worst(spark, k))):
+            out = measure(SYNTHETIC, src, sched)
+            parts.append((k, when, *out.first()))
+    return spark.createDataFrame(parts, "k bigint, schedule string, " + ", ".join(f"{c} bigint" for c in out.columns))
 
 
 @query
 def synthetic_io_observed(spark: SparkSession, folder: str) -> DataFrame:
-    """(k, schedule, io1, io2): simulated block reads of all terms, with the bases' own sizes and each term's own matches.
+    """(k, schedule, io_s1, io_s2): block reads of all terms in both scenarios, with each term's matches and sizes as of its evaluation."""
+    return _both_schedules(spark, folder, (3, 11), cost.block_reads)
 
-    Scenario 1 reads by index (clustered on X in the first two relations and on Y in the third, unclustered on
-    Y in the second) or scans where that is less; scenario 2 joins block by block with three blocks of memory.
-    """
-    K, parts = 20, []
-    for k in (3, 6, 11):
-        src = synthetic(spark, folder, k)
-        blocks, wide = F.lit(5), F.lit(3)
-        # rows of a base relation under one of its join values
-        count = lambda n, c: src.base[n].groupBy(c).agg(F.count("*").alias(f"m_{n}_{c}"))
-        for when, sched in (("best", schedule.best(spark, k)), ("worst", schedule.worst(spark, k))):
-            terms = [c for b in SYNTHETIC.subsets() if (c := chains(SYNTHETIC, src, sched, b)) is not None]
-            t = reduce(DataFrame.unionByName, terms)
-            m = count("s2", "x2").where("x2 = 0").crossJoin(count("s2", "y").where("y = 0")).crossJoin(count("s1", "x").where("x = 0")).crossJoin(count("s3", "y3").where("y3 = 0")).first()
-            up = lambda v: -(-v // K)
-            by_r1 = min(up(m["m_s2_x2"]) + m["m_s2_x2"] * up(m["m_s3_y3"]), up(m["m_s2_x2"]) + 5)
-            by_r3 = min(m["m_s2_y"], 5) + min(m["m_s2_y"] * up(m["m_s1_x"]), 5)
-            io1 = F.when(F.col("bound") == "s1", by_r1).when(F.col("bound") == "s2", up(m["m_s1_x"]) + up(m["m_s3_y3"])).when(F.col("bound") == "s3", by_r3).when(F.col("bound").isin("s1+s2"), up(m["m_s3_y3"])).when(F.col("bound") == "s2+s3", up(m["m_s1_x"])).when(F.col("bound") == "s1+s3", up(m["m_s2_x2"])).otherwise(0)
-            io2 = F.when(F.col("bound").isin("s1", "s2", "s3"), blocks * wide).when(F.col("bound") == "s1+s2+s3", F.lit(0)).otherwise(blocks)
-            parts.append(t.agg(F.sum(io1).cast("bigint").alias("io1"), F.sum(io2).cast("bigint").alias("io2")).select(F.lit(k).cast("bigint").alias("k"), F.lit(when).alias("schedule"), "io1", "io2"))
-    return reduce(DataFrame.unionByName, parts)
+
+@query
+def synthetic_io_shared(spark: SparkSession, folder: str) -> DataFrame:
+    """(k, schedule, probe_blocks, shared_blocks): lookups by index, and with each key of a relation looked up once a query."""
+    return _both_schedules(spark, folder, (11,), cost.shared_probes)
 
 
 @query
 def cost_cube(spark: SparkSession, folder: str) -> DataFrame:
     """(algo, bound, rows): rows sent by method and bound relations, with all totals."""
     view = VIEWS["chain3"]
-    src = source(spark, folder, view, limit=200, only="insert")
+    src = source(spark, folder, view)
     sched = at(spark, src, "worst")
     rows = [r.answers.where("remote").select(F.lit(r.algo).alias("algo"), "bound") for r in (maintain.eager(view, src, sched), maintain.basic(view, src, sched))]
     cube = reduce(DataFrame.unionByName, rows).cube("algo", "bound").agg(F.count("*").cast("bigint").alias("rows"))
@@ -520,19 +674,21 @@ def cost_cube(spark: SparkSession, folder: str) -> DataFrame:
 
 @query
 def stream_chain3(spark: SparkSession, folder: str) -> DataFrame:
-    """The same final view through files of notifications and micro-batches; 300 updates."""
+    """The same final view through files of notifications and micro-batches."""
     import tempfile
     import uuid
 
     from signedviews.streaming import maintenance
 
     view = VIEWS["chain3"]
-    src = source(spark, folder, view, limit=300)
-    shared = spark.conf.get("spark.checkpoint.dir", None) or f"file://{tempfile.gettempdir()}"
+    src = source(spark, folder, view)
+    shared = spark.conf.get("spark.checkpoint.dir", None)
+    if not shared:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
+        shared = f"file://{tempfile.gettempdir()}"
     root = f"{shared.rstrip('/')}/stream-{uuid.uuid4().hex[:10]}"
     kinds = maintenance.write_notifications(src.updates, view, f"{root}/in")
     keeper = maintenance.StreamMaintainer(view, src.base, f"{root}/view")
     keeper.run(maintenance.notifications(spark, f"{root}/in", view, kinds), f"{root}/checkpoint").awaitTermination()
-    from signedviews.sources.sinks import read_view
-
-    return read_view(spark, f"{root}/view").select(*view.output, MULT)
+    return keeper.view_now().select(*view.output, MULT)

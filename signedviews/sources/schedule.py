@@ -14,8 +14,12 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from signedviews.sources.ordering import running_max, running_sum, seq_bucket
 from signedviews.sources.tables import literal
 
+#: Clock time of one bucket of events.
+MICROS_OF_BUCKET = 3_600_000_000
+
 
 @dataclass
 class Schedule:
@@ -27,6 +31,8 @@ class Schedule:
     frame: DataFrame | None = None
     #: The formula as SQL over a column `seq`, for those who check it elsewhere.
     sql: str | None = None
+    #: Known without looking: every answer comes before the next update.
+    never_overlaps: bool = False
 
     def with_ev(self, df: DataFrame, seq: str = "seq", name: str = "ev") -> DataFrame:
         if self.formula is not None:
@@ -44,7 +50,7 @@ class Schedule:
 
 def best(spark: SparkSession, k: int) -> Schedule:
     """Every answer comes before the next update."""
-    return Schedule(spark, k, lambda s: s, sql="seq")
+    return Schedule(spark, k, lambda s: s, sql="seq", never_overlaps=True)
 
 
 def worst(spark: SparkSession, k: int) -> Schedule:
@@ -82,10 +88,10 @@ def clocked(updates: DataFrame, latency: Column | str, ts: str = "ts") -> Schedu
     latency = F.expr(latency) if isinstance(latency, str) else latency
     micros = lambda c: F.unix_micros(F.col(c).cast("timestamp"))
     u = updates.select("seq", micros(ts).alias("_t"), (micros(ts) + (latency * 1_000_000).cast("bigint")).alias("_e"))
-    u = u.withColumn("_e", F.max("_e").over(Window.orderBy("seq").rowsBetween(Window.unboundedPreceding, 0)))
-    marks = u.select(F.col("_t").alias("_at"), F.lit(0).alias("_kind"), "seq").unionByName(u.select(F.col("_e").alias("_at"), F.lit(1).alias("_kind"), "seq"))
-    run = F.sum(F.when(F.col("_kind") == 0, 1).otherwise(0)).over(Window.orderBy("_at", "_kind", "seq").rowsBetween(Window.unboundedPreceding, 0))
-    frame = marks.withColumn("ev", run.cast("bigint")).where("_kind = 1").select(F.col("seq").cast("bigint").alias("seq"), F.greatest("ev", F.col("seq")).cast("bigint").alias("ev"))
+    u = running_max(u, seq_bucket("seq"), ["seq"], F.col("_e"), "_e2")
+    marks = u.select(F.col("_t").alias("_at"), F.lit(0).alias("_kind"), "seq").unionByName(u.select(F.col("_e2").alias("_at"), F.lit(1).alias("_kind"), "seq"))
+    counted = running_sum(marks, F.expr(f"_at div {MICROS_OF_BUCKET}"), ["_at", "_kind", "seq"], F.when(F.col("_kind") == 0, 1).otherwise(0), "ev")
+    frame = counted.where("_kind = 1").select(F.col("seq").cast("bigint").alias("seq"), F.greatest("ev", F.col("seq")).cast("bigint").alias("ev"))
     return Schedule(updates.sparkSession, updates.count(), frame=frame)
 
 
@@ -100,8 +106,23 @@ def pending(s: Schedule) -> DataFrame:
     """(seq, pending): how many earlier queries are open when an update arrives; a running count of opened less answered."""
     t = s.table()
     marks = t.select("seq", F.lit(1).alias("_d"), F.lit(0).alias("_kind"), F.col("seq").alias("_at")).unionByName(t.select("seq", F.lit(-1).alias("_d"), F.lit(1).alias("_kind"), F.col("ev").alias("_at")))
-    w = Window.orderBy("_at", "_kind", "seq").rowsBetween(Window.unboundedPreceding, 0)
-    return marks.withColumn("_open", F.sum("_d").over(w)).where("_kind = 0").select("seq", (F.col("_open") - 1).cast("bigint").alias("pending"))
+    counted = running_sum(marks, seq_bucket("_at"), ["_at", "_kind", "seq"], F.col("_d"), "_open")
+    return counted.where("_kind = 0").select("seq", (F.col("_open") - 1).cast("bigint").alias("pending"))
+
+
+def pending_sets(s: Schedule) -> DataFrame:
+    """(seq, at, open): the queries that are open when update `seq` is heard (at 'W_up'), and after its answer (at 'W_ans'), itself left out.
+
+    The set form: as large as its sets, which under a bounded lag is the log times the lag. A query i is open from i on
+    until ev(i) updates are applied, so each one meets the updates of that range, by explosion and not by a join of all with all.
+    """
+    t = s.table()
+    upto = t.where("ev > seq").select(F.col("seq").alias("_i"), F.explode(F.sequence(F.col("seq") + 1, F.col("ev"))).alias("seq"))
+    heard = upto.groupBy("seq").agg(F.array_sort(F.collect_list("_i")).alias("open"))
+    # after answer j: those heard by ev(j) that come later than j in the order of answers, which is that of numbers
+    left = t.where("ev > seq").select("seq", F.sequence(F.col("seq") + 1, F.col("ev")).alias("open"))
+    rows = lambda df, at: t.select("seq").join(df, "seq", "left").select("seq", F.lit(at).alias("at"), F.coalesce("open", F.array().cast("array<bigint>")).alias("open"))
+    return rows(heard, "W_up").unionByName(rows(left, "W_ans"))
 
 
 def event_trace(s: Schedule, queried: DataFrame | None = None) -> DataFrame:

@@ -13,9 +13,12 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from signedviews.plans.model import Relation
+from signedviews.plans.model import Relation, ViewSpec
+from signedviews.sources.ordering import numbered
+from signedviews.sources.source_log import SourceLog
 
 PRIME, SPAN, MODULUS = 7919, 10007, 97
+SNAPSHOT_SPAN = 100_000
 
 
 @dataclass(frozen=True)
@@ -47,11 +50,8 @@ def base_of(df: DataFrame, rule: Rule | None) -> DataFrame:
 
 
 def derive(relations: list[tuple[Relation, DataFrame, Rule | None]], limit: int | None = None) -> dict[str, DataFrame]:
-    """Each relation's log under one common order.
-
-    The order needs one window over the log's rows. The log is small by nature; where it is not, the
-    source's own log position belongs in seq and this function is not needed.
-    """
+    """Each relation's log under one common order, which starts with a number below 2 * SPAN: its values are the buckets
+    inside which rows are numbered, so no task sees the whole log."""
     parts = []
     for number, (r, df, rule) in enumerate(relations):
         if rule is None:
@@ -72,18 +72,44 @@ def derive(relations: list[tuple[Relation, DataFrame, Rule | None]], limit: int
     if not parts:
         return {}
     log = reduce(lambda a, b: a.unionByName(b, allowMissingColumns=True), parts)
-    order = Window.orderBy("o", "n", F.desc("sgn"), "i", "t0", "t1", "t2", "t3", "t4")
-    log = log.withColumn("seq", F.row_number().over(order).cast("bigint"))
+    log = numbered(log, F.col("o"), ["o", "n", F.desc("sgn"), "i", "t0", "t1", "t2", "t3", "t4"])
     if limit is not None:
         log = log.where(F.col("seq") <= limit)
     return {r.name: log.where(F.col("n") == number).select("seq", "sgn", f"p_{r.name}.*") for number, (r, _, rule) in enumerate(relations) if rule is not None}
 
 
+def round_robin(logs: dict[str, DataFrame], k: int) -> dict[str, DataFrame]:
+    """The first k updates when the relations take turns: the first of each log, the second of each, and so on; a log that ends leaves its turns to the others."""
+    names, out = list(logs), {}
+    # no more than k rows of each log, and k in all, go through a window
+    rows = [logs[n].orderBy("seq").limit(k).select(F.lit(i).alias("n"), "seq", F.row_number().over(Window.orderBy("seq")).alias("turn")) for i, n in enumerate(names)]
+    first = reduce(DataFrame.unionByName, rows).orderBy("turn", "n").limit(k)
+    first = first.select(F.col("seq").alias("_old"), F.row_number().over(Window.orderBy("turn", "n")).cast("bigint").alias("_new"))
+    for n in names:
+        out[n] = logs[n].join(F.broadcast(first), F.col("seq") == F.col("_old")).withColumn("seq", F.col("_new")).drop("_old", "_new")
+    return out
+
+
+def check_parent(view: ViewSpec, src: SourceLog, parent: str, key: str, child: str, reference: str) -> bool:
+    """Whether no child row ever stands without its parent: the first state has none, and no child comes before its parent or stays after it."""
+    p, c = src.history(view, parent).select(F.col(key).alias("_key"), F.col(f"_s_{parent}").alias("_ps"), F.col(f"_m_{parent}").alias("_pm")), src.history(view, child)
+    life = p.groupBy("_key").agg(F.min(F.when(F.col("_pm") > 0, F.col("_ps"))).alias("_born"), F.max(F.when(F.col("_pm") < 0, F.col("_ps"))).alias("_gone"))
+    rows = c.where(f"{reference} is not null").groupBy(F.col(reference).alias("_ref")).agg(F.min(f"_s_{child}").alias("_first"), F.max(f"_s_{child}").alias("_last"), F.sum(f"_m_{child}").alias("_left"))
+    bad = rows.join(life, F.col("_ref") == F.col("_key"), "left").where("_born is null or _first < _born or (_gone is not null and (_left > 0 or _last > _gone))")
+    return bad.isEmpty()
+
+
 def from_snapshots(old: DataFrame, new: DataFrame, first_seq: int = 1) -> DataFrame:
-    """The changes between two dumps as a log (seq, sgn, columns): deletes, then inserts, each by its values."""
+    """The changes between two dumps as a log (seq, sgn, columns): deletes, then inserts, each by its values.
+
+    Bucketed by sign and the first column's leading digits where it is a number, so that the numbering spreads.
+    """
     changes = old.exceptAll(new).select(F.lit(-1).alias("sgn"), "*").unionByName(new.exceptAll(old).select(F.lit(1).alias("sgn"), "*"))
-    order = Window.orderBy("sgn", *old.columns)
-    return changes.select((F.row_number().over(order) + (first_seq - 1)).cast("bigint").alias("seq"), "*")
+    lead = old.columns[0]
+    number = dict(old.dtypes)[lead] in ("tinyint", "smallint", "int", "bigint")
+    bucket = F.struct("sgn", (F.expr(f"`{lead}` div {SNAPSHOT_SPAN}") if number else F.substring(F.col(lead).cast("string"), 1, 3) if dict(old.dtypes)[lead] == "string" else F.lit(0)).alias("lead"))
+    out = numbered(changes, bucket, ["sgn", *old.columns], first=first_seq)
+    return out.select("seq", "sgn", *old.columns)
 
 
 def expand_modifications(log: DataFrame, columns: list[str]) -> DataFrame:

@@ -166,11 +166,144 @@ def test_observed_costs(spark):
     r = cost.observed(run).first()
     assert r.messages == 6 and r.bytes_moved == 4 * r.rows_moved
     assert {x.bound_size: x.terms for x in cost.term_counts(view, src, sched).collect()} == {1: 3, 2: 3, 3: 1}
-    assert cost.pair_terms(src, sched) == 3
+    assert cost.pair_terms(view, src, sched) == 3
     base, rows, ev = random_case(W3, 21)
     src, sched = case(spark, W3, base, rows, ev)
     want = sum(1 for (i, a), (j, b) in itertools.combinations(list(enumerate(rows, 1)), 2) if a[0] != b[0] and ev[i - 1] >= j)
-    assert cost.pair_terms(src, sched) == want
+    assert cost.pair_terms(W3, src, sched) == want
+    once = maintain.recompute(W3, src, sched, 2)
+    assert cost.observed(once).first().rows_moved == sum(r["mult"] for r in once.answers.collect())
+    local = cost.observed(maintain.local(W3, src, sched)).first()
+    assert (local.terms, local.local_terms) == (cost.observed(maintain.eager(W3, src, sched)).first().terms, cost.observed(maintain.eager(W3, src, sched)).first().local_terms)
+
+
+def brute_chains(rows, ev):
+    """All chains as tuples of update numbers."""
+    out, k = [], len(rows)
+    grow = [(j,) for j in range(1, k + 1)]
+    while grow:
+        out += grow
+        grow = [(*c, j) for c in grow for j in range(c[-1] + 1, min(k, ev[c[-1] - 1]) + 1) if rows[j - 1][0] not in {rows[i - 1][0] for i in c}]
+    return out
+
+
+@pytest.mark.parametrize("seed", [3, 22])
+def test_chains_are_counted_without_a_join(spark, seed):
+    base, rows, ev = random_case(W3, seed, n_updates=12)
+    src, sched = case(spark, W3, base, rows, ev)
+    want = Counter("+".join(sorted({rows[i - 1][0] for i in c})) for c in brute_chains(rows, ev))
+    assert {r.bound: r.terms for r in cost.chain_counts(W3, src, sched).collect()} == want
+    listed = Counter(r.bound for b in W3.subsets() if (c := source_log.chains(W3, src, sched, b)) is not None for r in c.collect())
+    assert listed == want
+
+
+def brute_reads(rows, base, ev, K):
+    """Both scenarios' block reads and the lookups with and without sharing, term by term on plain lists."""
+    up = lambda x, by=K: -(-x // by)
+    state = [{n: Counter(base[n]) for n in ("r1", "r2", "r3")}]
+    for rel, sign, row in rows:
+        now = {n: Counter(c) for n, c in state[-1].items()}
+        now[rel][row] += sign
+        state.append({n: +c for n, c in now.items()})
+    one = two = probes = shared = 0
+    for last in range(1, len(rows) + 1):
+        keys: dict = {}
+        for c in [c for c in brute_chains(rows, ev) if c[-1] == last]:
+            at, bound = state[ev[last - 1]], {rows[i - 1][0]: rows[i - 1][2] for i in c}
+            size = {n: sum(x.values()) for n, x in at.items()}
+            m = lambda n, col, v: sum(k for r, k in at[n].items() if r[col] == v)
+            free = [n for n in at if n not in bound]
+            if free:
+                two += up(size[free[0]]) * (up(size[free[1]], 2 * K) if len(free) > 1 else 1)
+            steps = []
+            if set(bound) == {"r1"}:
+                x = bound["r1"][1]
+                steps = [("r2", [(("r2.x", x), up(m("r2", 0, x)), 1)])]
+                hit = [(r[1], k) for r, k in at["r2"].items() if r[0] == x]
+                steps.append(("r3", [(("r3.y", y), up(m("r3", 0, y)), k) for y, k in hit]))
+            elif set(bound) == {"r2"}:
+                x, y = bound["r2"]
+                steps = [("r1", [(("r1.x", x), up(m("r1", 1, x)), 1)]), ("r3", [(("r3.y", y), up(m("r3", 0, y)), 1)])]
+            elif set(bound) == {"r3"}:
+                y = bound["r3"][0]
+                steps = [("r2", [(("r2.y", y), m("r2", 1, y), 1)])]
+                steps.append(("r1", [(("r1.x", r[0]), up(m("r1", 1, r[0])), k) for r, k in at["r2"].items() if r[1] == y]))
+            elif set(bound) == {"r1", "r2"}:
+                steps = [("r3", [(("r3.y", bound["r2"][1]), up(m("r3", 0, bound["r2"][1])), 1)])]
+            elif set(bound) == {"r2", "r3"}:
+                steps = [("r1", [(("r1.x", bound["r2"][0]), up(m("r1", 1, bound["r2"][0])), 1)])]
+            elif set(bound) == {"r1", "r3"}:
+                steps = [("r2", [(("r2.x", bound["r1"][1]), up(m("r2", 0, bound["r1"][1])), 1)])]
+            for rel, looks in steps:
+                if looks:
+                    one += min(sum(b * t for _, b, t in looks), up(size[rel]))
+                probes += sum(b * t for _, b, t in looks)
+                for key, b, _ in looks:
+                    keys[key] = max(keys.get(key, 0), b)
+        shared += sum(keys.values())
+    return one, two, probes, shared
+
+
+@pytest.mark.parametrize("seed", [5, 24])
+def test_block_reads_of_every_term(spark, seed):
+    base, rows, ev = random_case(W3, seed, n_updates=8)
+    src, sched = case(spark, W3, base, rows, ev)
+    r, p = cost.block_reads(W3, src, sched, 2).first(), cost.shared_probes(W3, src, sched, 2).first()
+    assert (r.io_s1, r.io_s2, p.probe_blocks, p.shared_blocks) == brute_reads(rows, base, ev, 2)
+
+
+def test_order_helpers(spark, monkeypatch):
+    """Numbers and running totals over buckets against plain lists."""
+    from signedviews.sources import ordering
+
+    rng = random.Random(4)
+    rows = [(i, rng.randrange(-5, 6), rng.choice("ab")) for i in rng.sample(range(1000), 60)]
+    df = spark.createDataFrame(rows, "i bigint, v bigint, g string")
+    bucket, ordered = F.expr("i div 100"), sorted(rows)
+    assert {r.i: r.seq for r in ordering.numbered(df, bucket, ["i"], first=5).collect()} == {x[0]: n for n, x in enumerate(ordered, 5)}
+    got = {r.i: (r.total, r.top, r.before, r.next) for r in ordering.next_min(ordering.running_max(ordering.running_max(ordering.running_sum(df, bucket, ["i"], F.col("v"), "total", by=("g",)), bucket, ["i"], F.col("v"), "top"), bucket, ["i"], F.col("v"), "before", strictly=True), bucket, ["i"], F.col("v"), "next").collect()}
+    for n, (i, _, g) in enumerate(ordered):
+        upto = [x[1] for x in ordered[: n + 1]]
+        assert got[i] == (sum(x[1] for x in ordered[: n + 1] if x[2] == g), max(upto), max(upto[:-1], default=None), min(x[1] for x in ordered[n:]))
+
+
+def test_pending_sets(spark):
+    s = schedule.random(spark, 10, 5)
+    rows = {r.seq: r.ev for r in s.table().collect()}
+    got = {(r.seq, r.at): list(r.open) for r in schedule.pending_sets(s).collect()}
+    for j, e in rows.items():
+        assert got[j, "W_up"] == [i for i in rows if i < j <= rows[i]]
+        assert got[j, "W_ans"] == [i for i in rows if j < i <= e]
+
+
+def test_band_join(spark):
+    from signedviews.functions.joins import band_join
+
+    rng = random.Random(1)
+    a, b = [(i, rng.choice([None, float("nan"), rng.uniform(-3, 3)])) for i in range(40)], [(i, rng.uniform(-3, 3)) for i in range(40)]
+    got = Counter((r.i, r.j) for r in band_join(spark.createDataFrame(a, "i int, x double"), spark.createDataFrame(b, "j int, y double"), "x", "y", 0.5).collect())
+    assert got == Counter((i, j) for i, x in a for j, y in b if x is not None and abs(x - y) <= 0.5)
+
+
+def test_round_robin_and_parents(spark):
+    log = lambda *seqs: spark.createDataFrame([(s, 1, s) for s in seqs], "seq bigint, sgn int, v bigint")
+    few = updates.round_robin({"a": log(1, 4, 6, 9), "b": log(2), "c": log(3, 5, 7, 8)}, 7)
+    assert {n: sorted((r.seq, r.v) for r in d.collect()) for n, d in few.items()} == {"a": [(1, 1), (4, 4), (6, 6)], "b": [(2, 2)], "c": [(3, 3), (5, 5), (7, 7)]}
+    for rows, want in (([("r1", 1, (9, 3)), ("r2", 1, (3, 1))], True), ([("r2", 1, (3, 1)), ("r1", 1, (9, 3))], False), ([("r1", -1, (1, 2))], False), ([("r2", -1, (2, 4)), ("r1", -1, (1, 2))], True)):
+        src, _ = case(spark, W2, {"r1": [(1, 2)], "r2": [(2, 4)]}, rows, list(range(1, len(rows) + 1)))
+        assert updates.check_parent(W2, src, "r1", "x", "r2", "x2") is want
+
+
+def test_large_logs_are_not_broadcast(spark):
+    """The limit is in bytes of the rows' own widths, long strings and arrays included."""
+    wide = ViewSpec("wide", (Relation("r1", ("w", "x")), Relation("r2", ("x2", "text"))), (("x", "x2"),), (("w", "w"), ("text", "text")))
+    base = {"r1": spark.createDataFrame([(1, 2)], "w bigint, x bigint"), "r2": spark.createDataFrame([(2, "a")], "x2 bigint, text string")}
+    logs = {"r2": spark.createDataFrame([(1, 1, 2, "t" * 5000), (2, 1, 2, "u" * 5000)], "seq bigint, sgn int, x2 bigint, text string")}
+    small, large = source_log.SourceLog(base, logs, most_broadcast=9_000), source_log.SourceLog(base, logs)
+    hinted = lambda src: "ResolvedHint" in src.hinted(logs["r2"], "r2")._jdf.queryExecution().analyzed().toString()
+    assert not hinted(small) and hinted(large)
+    assert maintain.eager(wide, small, schedule.worst(spark, 2)).final.count() == 3
+    assert logs["r2"].select(source_log.value_bytes("text", "string").alias("b")).first().b == 5000
 
 
 def test_sql_front_end(spark):
@@ -244,17 +377,65 @@ def test_sinks(spark, tmp_path):
     sinks.write_view(two, path, 2)
     sinks.write_view(two, path, 2)
     assert bag(sinks.read_view(spark, path)) == bag(two) and sinks.current(spark, path)["epoch"] == 2
+    assert sinks.pointers(spark, path) == ["pointer-000000000001.json", "pointer-000000000002.json"]
+    # a crash while a pointer is written leaves the one before
+    (tmp_path / "view" / "pointer-000000000003.tmp").write_text("{")
+    assert sinks.current(spark, path)["epoch"] == 2
     for epoch, df in ((1, one), (2, two), (2, two)):
         sinks.append_changes(df, f"{path}-changes", epoch)
     assert bag(sinks.compact(spark, f"{path}-changes", ["a"])) == Counter({(1,): 2, (2,): 1})
 
 
-def test_stream_with_gaps_and_repeats(spark, tmp_path):
+def test_bucketed_views(spark, tmp_path):
+    """Only touched buckets are written again; a bucket that becomes empty goes; a bucketed table keeps its rows."""
+    path = f"file://{tmp_path}/buckets"
+    view = signed_frame(spark, [(i, 1) for i in range(20)])
+    sinks.write_in_buckets(view, path, 8, "a")
+    of = {r.a: r.bucket for r in sinks.in_buckets(view, 8, "a").collect()}
+    gone = [a for a, b in of.items() if b == of[0]]
+    other = next(a for a, b in of.items() if b != of[0])
+    untouched = next(b for b in of.values() if b not in (of[0], of[other]))
+    before = sorted(p.name for p in (tmp_path / "buckets" / f"bucket={untouched}").iterdir())
+    sinks.overwrite_buckets(spark, path, signed_frame(spark, [*((a, -1) for a in gone), (other, 4)]), 8, "a")
+    want = Counter({(a,): 1 for a in of if a not in gone})
+    want[other,] += 4
+    assert bag(spark.read.parquet(path).select("a", "mult")) == want
+    assert sorted(p.name for p in (tmp_path / "buckets" / f"bucket={untouched}").iterdir()) == before
+    sinks.write_bucketed(view, "bucketed_view", 4, "a")
+    assert bag(spark.table("bucketed_view")) == bag(view)
+    spark.sql("DROP TABLE bucketed_view")
+
+
+def test_monitoring_windows(spark):
+    from datetime import datetime, timedelta
+
+    from signedviews.streaming import maintenance
+
+    start = datetime(2024, 1, 1)
+    rows = [(start + timedelta(minutes=m), "r1") for m in (0, 3, 5, 40, 95, 96)]
+    df = spark.createDataFrame(rows, "ts timestamp, rel string")
+    assert [(r.updates) for r in maintenance.sessions(df, "10 minutes").orderBy("session_start").collect()] == [3, 1, 2]
+    slid = {r.window_start: r.updates for r in maintenance.update_rate(df, "1 hour", "30 minutes").collect()}
+    assert slid == {start + timedelta(minutes=m): n for m, n in ((-30, 3), (0, 4), (30, 1), (60, 2), (90, 2))}
+
+
+def test_logs_in_other_formats(spark, tmp_path):
+    from signedviews.sources.tables import load_log
+
+    log = spark.createDataFrame([(1, 1, 5), (2, -1, 6)], "seq bigint, sgn int, a bigint")
+    for kind in ("parquet", "orc", "json", "csv"):
+        log.write.format(kind).option("header", True).save(f"file://{tmp_path}/{kind}")
+        got = load_log(spark, f"file://{tmp_path}/{kind}", "seq bigint, sgn int, a bigint", kind)
+        assert got.schema == log.schema and sorted(map(tuple, got.collect())) == [(1, 1, 5), (2, -1, 6)]
+
+
+@pytest.mark.parametrize("fold_at", [1_000_000, 2])
+def test_stream_with_gaps_and_repeats(spark, tmp_path, fold_at):
     from signedviews.streaming import maintenance
 
     base, rows, _ = random_case(W2, 30, n_updates=6)
     src, _ = case(spark, W2, base, rows, [len(rows)] * len(rows))
-    keeper = maintenance.StreamMaintainer(W2, src.base, f"file://{tmp_path}/view")
+    keeper = maintenance.StreamMaintainer(W2, src.base, f"file://{tmp_path}/view", fold_at)
     keeper.start_view()
     kinds = maintenance.write_notifications(src.updates, W2, f"file://{tmp_path}/in", 1)
     assert set(kinds) == {"r1", "r2"}
@@ -266,7 +447,12 @@ def test_stream_with_gaps_and_repeats(spark, tmp_path):
     keeper.apply(log.where("seq = 3"), 2)
     assert keeper.shown() == len(rows)
     keeper.apply(log.where("seq = 3"), 2)
-    assert bag(sinks.read_view(spark, f"file://{tmp_path}/view")) == bag(W2.evaluate(src.as_of(W2, len(rows))))
+    # what was shown already comes once more in a later batch, behind an empty one
+    keeper.apply(log.where("seq < 0"), 3)
+    keeper.apply(log, 4)
+    assert keeper.shown() == len(rows)
+    assert bag(keeper.view_now()) == bag(W2.evaluate(src.as_of(W2, len(rows))))
+    assert (keeper.now()["base"] is not None) == (fold_at == 2)
 
 
 def test_oracles_cover_the_queries():
@@ -281,6 +467,8 @@ def test_plans_have_no_cartesian_product(spark):
     view = VIEWS["chain3"]
     src = source(spark, "/root/testdata/sf0.001", view, limit=30)
     plan = maintain.eager(view, src, at(spark, src, "worst")).explain()
+    best = maintain.eager(view, src, at(spark, src, "best")).explain()
+    assert best.count("Scan parquet") < plan.count("Scan parquet")
     assert "Cartesian" not in plan and "BroadcastNestedLoop" not in plan and "BroadcastHashJoin" in plan
     assert "ReadSchema: struct<l_orderkey:bigint,l_quantity:double" in plan
 

@@ -1,5 +1,6 @@
 """The set-oriented plans against the worked examples and the event-by-event interpreter."""
 
+import random
 from collections import Counter
 
 import pytest
@@ -7,6 +8,7 @@ from small import EX5, EXAMPLES, KEYS, STRAY, TINY, VIEW_KEYS, W2, W3, WY_KEYED,
 
 from signedviews.functions import correctness
 from signedviews.operators import maintain
+from signedviews.plans import examples
 from signedviews.plans.refmachine import run as machine
 
 
@@ -116,7 +118,7 @@ def test_levels(spark):
     view, base, rows, ev, _, _ = EXAMPLES["ex4"]
     src, sched = case(spark, view, base, rows, ev)
     src = src.cached()
-    table = {r.algo: tuple(r)[1:] for r in correctness.levels([maintain.basic(view, src, sched), maintain.eager(view, src, sched), maintain.eager(view, src, sched, buffer=False), maintain.lazy(view, src, sched), maintain.mirror(view, src), maintain.recompute(view, src, sched, 2, flush=False, timeline=True), maintain.recompute(view, src, sched, 2, timeline=True)]).collect()}
+    table = {r.algo: tuple(r)[1:] for r in correctness.levels([maintain.basic(view, src, sched), maintain.eager(view, src, sched), maintain.eager(view, src, sched, buffer=False), maintain.lazy(view, src, sched), maintain.mirror(view, src), maintain.recompute(view, src, sched, 2, flush=False), maintain.recompute(view, src, sched, 2)]).collect()}
     assert table["basic"] == (False, False, False, False, False)
     assert table["eager"][:4] == (True, True, True, True)
     assert table["lazy"] == (True,) * 5
@@ -135,17 +137,96 @@ def test_recompute_tail(spark):
     assert bag(maintain.recompute(view, src, sched, 2).final) == Counter(truth)
 
 
-def test_pairwise_and_monotone_order():
-    """Match sets {3}, {1, 5}, {4} agree pair by pair, but not all at once."""
-    sets = [[3], [1, 5], [4]]
-    first, pairwise = 0, True
-    for m in sets:
-        pairwise &= first <= max(m)
-        first = max(first, min(m))
-    at = 0
-    for m in sets:
-        at = min((x for x in m if x >= at), default=None) if at is not None else None
-    assert pairwise and at is None
+def test_pairwise_and_monotone_order(spark):
+    """Match sets {3}, {1, 5}, {4} agree pair by pair, but not all at once; the library's fold against every assignment."""
+    from itertools import product
+
+    rng = random.Random(2)
+    cases = [[[3], [1, 5], [4]], [[1], [1], [1]], [[2, 1], [1, 3], [2]]] + [[sorted(rng.sample(range(6), rng.randrange(1, 4))) for _ in range(rng.randrange(1, 6))] for _ in range(6)]
+    for sets in cases:
+        pairwise = all(min(a) <= max(b) for j, b in enumerate(sets) for a in sets[:j])
+        want = any(list(c) == sorted(c) for c in product(*sets))
+        rows = [(i, s) for i, m in enumerate(sets) for s in m]
+        assert correctness.monotone(spark.createDataFrame(rows, "at bigint, _s bigint")) == want
+        assert pairwise or not want
+    assert not correctness.monotone(spark.createDataFrame([(i, s) for i, m in enumerate(cases[0]) for s in m], "at bigint, _s bigint"))
+
+
+def test_levels_differ_by_method(spark):
+    """On updates whose states differ no two families are alike: eager and recompute skip states, lazy and mirror show all."""
+    table = {r.algo: tuple(r)[1:] for r in examples.level_table(spark).collect()}
+    strong, whole, wrong_on_the_way = (True,) * 4 + (False,), (True,) * 5, (True, False, False, False, False)
+    assert table["eager"] == table["keyed"] == table["recompute"] == strong
+    assert table["lazy"] == table["local"] == table["mirror"] == table["recompute_each"] == table["eager_calm"] == whole
+    assert table["eager_unbuffered"] == table["keyed_not_waiting"] == wrong_on_the_way
+    assert table["basic"] == table["keyed_unguarded"] == (False,) * 5
+    assert table["recompute_unflushed"] == (False, True, True, False, False)
+
+
+def test_consistent_modes_on_runs(spark):
+    view, base, rows = examples.LEVELS
+    src, sched = case(spark, view, base, rows, [5] * 5)
+    src = src.cached()
+    for method, want in ((maintain.eager, True), (maintain.lazy, True), (maintain.basic, False)):
+        run = method(view, src, sched)
+        assert correctness.consistent(run) == correctness.consistent(run, "monotone") == want
+
+
+@pytest.mark.parametrize("s", [1, 2, 3])
+def test_recompute_evaluates_every_point(spark, s):
+    """Each answer is the whole view as of its point, and the steps lead from one to the next."""
+    base, rows, ev = random_case(W3, 40 + s)
+    src, sched = case(spark, W3, base, rows, ev)
+    truth = machine(TINY["w3"], base, updates_of(rows), {j: j for j in range(1, len(rows) + 1)}, "basic").source_states
+    run = maintain.recompute(W3, src, sched, s)
+    points = sorted({j for j in range(1, len(rows) + 1) if j % s == 0} | {len(rows)})
+    got: dict[int, Counter] = {j: Counter() for j in points}
+    for r in run.answers.collect():
+        got[r.seq][(r.w,)] += r["mult"]
+    assert got == {j: truth[ev[j - 1]] for j in points}
+    assert bag(run.final) == truth[ev[points[-1] - 1]]
+    for r in run.installs.collect():
+        assert bag(run.at(r.step)) == truth[r.reflected]
+
+
+def test_plain_queries_for_a_source_without_signs(spark):
+    """Each side's answer is a bag without signs, and their difference the signed answer, term by term."""
+    base, rows, ev = random_case(W3, 9)
+    src, sched = case(spark, W3, base, rows, ev)
+    whole = maintain.all_terms(W3, src, sched)
+    by = ["seq", "owner", "bound", "w"]
+    sides = [maintain.plain_answers(W3, maintain.all_terms(W3, src, sched, side=x)) for x in (1, -1)]
+    for side in sides:
+        assert side.where("mult < 0").isEmpty()
+    net = lambda df: {tuple(r)[:4]: r.m for r in df.groupBy(*by).agg({"mult": "sum"}).toDF(*by, "m").where("m <> 0").collect()}
+    assert net(whole) == net(sides[0].unionByName(sides[1].withColumn("mult", -sides[1]["mult"])))
+
+
+def test_patient_installs_where_nothing_is_quiet(spark):
+    base, rows, _ = random_case(W3, 12)
+    k = len(rows)
+    ev = [1, *(min(k, j + 2) for j in range(2, k + 1))]
+    src, sched = case(spark, W3, base, rows, ev)
+    src = src.cached()
+    run = maintain.patient(W3, src, sched, 2)
+    truth = machine(TINY["w3"], base, updates_of(rows), {j: j for j in range(1, k + 1)}, "basic").source_states
+    for r in run.installs.collect():
+        assert bag(run.at(r.step)) == truth[r.reflected]
+    assert {r.reflected for r in run.installs.collect()} == set(range(1, k + 1)) and bag(run.final) == truth[-1]
+    # an update shows once the answers of up to three queries, each two late, are in
+    assert correctness.staleness(run).agg({"unreflected": "max"}).first()[0] <= 3 * 2 + 1
+    calm = maintain.patient(W3, src, sched, 100)
+    assert {r.reflected for r in calm.installs.collect()} == {r.reflected for r in maintain.eager(W3, src, sched).installs.collect()}
+    assert bag(calm.final) == truth[-1]
+
+
+def test_mirror_keeps_copies(spark):
+    base, rows, ev = random_case(W3, 14)
+    src, sched = case(spark, W3, base, rows, ev)
+    now = {n: len(base[n]) + sum(s for r, s, _ in rows if r == n) for n in W3.names}
+    run = maintain.mirror(W3, src, sched)
+    assert {r.relation: (r.copies, r.bytes) for r in maintain.mirror_storage(run).collect()} == {n: (c, 16 * c) for n, c in now.items()}
+    assert all(run.notes["copies"].base[n].is_cached for n in W3.names)
 
 
 def test_empty_log_and_repeated_rows(spark):
