@@ -153,7 +153,7 @@ def get_buffer(uri: str):
     """A file's bytes: memory-mapped where the shared folder is mounted, read once elsewhere."""
     files, path = filesystem(uri)
     if uri.startswith("file:"):
-        return np.memmap(path, dtype=np.uint8, mode="r") if os.path.getsize(path) else np.zeros(0, np.uint8)
+        return np.asarray(np.memmap(path, dtype=np.uint8, mode="r")) if os.path.getsize(path) else np.zeros(0, np.uint8)
     with files.open_input_file(path) as f:
         return np.frombuffer(f.read(), dtype=np.uint8)
 

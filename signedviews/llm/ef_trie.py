@@ -41,6 +41,8 @@ ORDER = 3
 VOCABULARY_SHARD, GRAM_SHARD = 250_000, 2_000_000
 SHARE_STEP, WEIGHT_STEP = 8 / 255, 8 / 65535
 TOKENS_AT_ONCE, WORDS_AT_ONCE = 2_000_000, 1_000_000
+#: Bytes of text looked up together: the more, the fewer lookups.
+SLICE = 5_000_000
 #: Files that a worker keeps mapped at once.
 MOST_MAPPED = 1024
 
@@ -223,7 +225,7 @@ def build_vocabulary(training: DataFrame, folder: str, shards: int) -> list[tupl
             return _blobs(own, [pack_sorted(keys[at[s] : at[s + 1]], counts[at[s] : at[s + 1]]) for s in own])
 
         for batch in batches:
-            for part in slices(batch):
+            for part in slices(batch, limit=SLICE):
                 h, place, _ = tokens(part.column("text").to_pylist())
                 keys, counts = combine(np.concatenate([keys, h]), np.concatenate([counts, np.bincount(place, minlength=h.size)]))
                 if keys.size > WORDS_AT_ONCE:
@@ -399,7 +401,7 @@ def count_grams(training: DataFrame, vocabulary: Vocabulary, folder: str, pieces
                 yield _blobs([s], [pack_levels(part)])
 
         for batch in batches:
-            for part in slices(batch):
+            for part in slices(batch, limit=SLICE):
                 h, place, sizes = tokens(part.column("text").to_pylist())
                 number, _ = vocabulary.numbers(h)
                 own, pos = extended(place, sizes, int(np.searchsorted(h, np.uint64(END))))
@@ -569,7 +571,7 @@ def scored(docs: DataFrame, order: int = ORDER) -> DataFrame:
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         trie = Trie(Vocabulary(vocabulary), shards, order)
         for batch in batches:
-            for part in slices(batch):
+            for part in slices(batch, limit=SLICE):
                 n, known, base, score = trie.score(part.column("text").to_pylist())
                 yield pa.record_batch({"doc_id": part.column("doc_id"), "n_tokens": pa.array(n), "n_known": pa.array(known), "train_tokens": pa.array(np.full(n.size, trie.vocabulary.tokens)), "base_score": pa.array(base), "score": pa.array(score)})
 
