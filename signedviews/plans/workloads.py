@@ -130,7 +130,7 @@ def chain3_eager_sliced(spark: SparkSession, folder: str) -> DataFrame:
     view = VIEWS["chain3"]
     src = source(spark, folder, view)
     run = maintain.eager(view, affected(view, src), at(spark, src, "worst"))
-    return signed.add(maintain.initial_view(view, src), run.steps.drop("step"))
+    return signed.add(maintain.initial_view(view, src), run.answers.select(*view.output, MULT))
 
 
 @query
@@ -466,7 +466,7 @@ def agg_view_eager(spark: SparkSession, folder: str) -> DataFrame:
     run = maintain.eager(price, src, at(spark, src, "batch64"))
     sums = {"cents": F.col("cents")}
     before = aggregates.totals(run.initial, ["c_custkey"], sums)
-    out = aggregates.maintain_totals(before, run.steps.drop("step"), ["c_custkey"], sums)
+    out = aggregates.maintain_totals(before, run.answers.select(*price.output, MULT), ["c_custkey"], sums)
     return out.select("c_custkey", F.col("n").alias("n_lines"), F.col("cents").cast("bigint").alias("cents"))
 
 

@@ -57,10 +57,10 @@ def running_max(df: DataFrame, bucket: Column, order: list, value: Column, name:
     return _with_before(df, totals).withColumn(name, F.greatest("_before", own)).drop("_bucket", "_before", "_value")
 
 
-def next_min(df: DataFrame, bucket: Column, order: list, value: Column, name: str) -> DataFrame:
-    """`df` with the smallest `value` of all rows from each row on; `order` goes up."""
+def next_min(df: DataFrame, bucket: Column, order: list[str], value: Column, name: str) -> DataFrame:
+    """`df` with the smallest `value` of all rows from each row on; `order` goes up. Windows go down, so that their frames only grow."""
     df = df.withColumn("_bucket", bucket).withColumn("_value", value)
-    after = Window.orderBy("_bucket").rowsBetween(1, Window.unboundedFollowing)
-    totals = df.groupBy("_bucket").agg(F.min("_value").alias("_n")).select("_bucket", F.min("_n").over(after).alias("_before"))
-    own = F.min("_value").over(Window.partitionBy("_bucket").orderBy(*order).rowsBetween(0, Window.unboundedFollowing))
-    return _with_before(df, totals).withColumn(name, F.least("_before", own)).drop("_bucket", "_before", "_value")
+    after = Window.orderBy(F.desc("_bucket")).rowsBetween(Window.unboundedPreceding, -1)
+    totals = df.groupBy("_bucket").agg(F.min("_value").alias("_n")).select("_bucket", F.min("_n").over(after).alias("_after"))
+    own = F.min("_value").over(Window.partitionBy("_bucket").orderBy(*(F.desc(c) for c in order)).rowsBetween(Window.unboundedPreceding, 0))
+    return _with_before(df, totals).withColumn(name, F.least("_after", own)).drop("_bucket", "_after", "_value")

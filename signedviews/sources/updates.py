@@ -75,6 +75,8 @@ def derive(relations: list[tuple[Relation, DataFrame, Rule | None]], limit: int
     log = numbered(log, F.col("o"), ["o", "n", F.desc("sgn"), "i", "t0", "t1", "t2", "t3", "t4"])
     if limit is not None:
         log = log.where(F.col("seq") <= limit)
+    # numbered once, then split by relation
+    log = log.persist()
     return {r.name: log.where(F.col("n") == number).select("seq", "sgn", f"p_{r.name}.*") for number, (r, _, rule) in enumerate(relations) if rule is not None}
 
 
