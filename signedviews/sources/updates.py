@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from signedviews.plans.model import Relation, ViewSpec
-from signedviews.sources.ordering import numbered
+from signedviews.sources.ordering import SPAN_OF_SEQ, numbered
 from signedviews.sources.source_log import SourceLog
 
 PRIME, SPAN, MODULUS = 7919, 10007, 97
@@ -75,8 +75,9 @@ def derive(relations: list[tuple[Relation, DataFrame, Rule | None]], limit: int
     log = numbered(log, F.col("o"), ["o", "n", F.desc("sgn"), "i", "t0", "t1", "t2", "t3", "t4"])
     if limit is not None:
         log = log.where(F.col("seq") <= limit)
-    # numbered once, then split by relation
+    # numbered once, then split by relation, in as few partitions as its rows need
     log = log.persist()
+    log = log.coalesce(max(1, -(-log.count() // SPAN_OF_SEQ)))
     return {r.name: log.where(F.col("n") == number).select("seq", "sgn", f"p_{r.name}.*") for number, (r, _, rule) in enumerate(relations) if rule is not None}
 
 
