@@ -28,7 +28,7 @@ def _running(first: DataFrame, changes: DataFrame, steps: DataFrame, output: lis
     per = changes.groupBy("at").agg(*signed.fingerprint(output))
     marks = steps.select("at").distinct().select("at", *(F.lit(0).cast("decimal(38,0)").alias(p) for p in PRINTS))
     rows = zero.unionByName(per).unionByName(marks).groupBy("at").agg(*(F.sum(F.coalesce(p, F.lit(0).cast("decimal(38,0)"))).cast("decimal(38,0)").alias(p) for p in PRINTS))
-    return running_sums(rows, F.expr(f"at div {span}L"), ["at"], {p: F.col(p) for p in PRINTS}, kind="decimal(38,0)").select("at", *PRINTS)
+    return running_sums(rows, maintain.divided("at", span), ["at"], {p: F.col(p) for p in PRINTS}, kind="decimal(38,0)").select("at", *PRINTS)
 
 
 def source_states(run: Run) -> DataFrame:
@@ -85,7 +85,7 @@ def consistent(run: Run, mode: str = "pairwise") -> bool:
         return False
     if mode == "pairwise":
         span = SPAN_OF_SEQ * 2 * (run.sched.k + 1) * _scale(run)
-        before = running_max(m, F.expr(f"at div {span}L"), ["at"], F.col("first"), "_furthest", strictly=True)
+        before = running_max(m, maintain.divided("at", span), ["at"], F.col("first"), "_furthest", strictly=True)
         return before.where(F.col("_furthest") > F.col("last")).isEmpty()
     v, s = _states(run)
     matched = v.join(s.withColumnRenamed("at", "_s"), PRINTS).select("at", "_s")
@@ -125,7 +125,7 @@ def measured(run: Run) -> tuple[bool, bool, bool, bool, bool]:
     """All five levels, from the rows at the end and one pass over view states, source states and their matches."""
     v, s = _states(run)
     span = SPAN_OF_SEQ * 2 * (run.sched.k + 1) * _scale(run)
-    m = running_max(_matches(run), F.expr(f"at div {span}L"), ["at"], F.col("first"), "_furthest", strictly=True)
+    m = running_max(_matches(run), maintain.divided("at", span), ["at"], F.col("first"), "_furthest", strictly=True)
     unlike = m.agg(F.count(F.when(F.col("n") == 0, 1)).alias("unlike"), F.count(F.when(F.col("_furthest") > F.col("last"), 1)).alias("back"))
     hidden = s.join(v.select(*PRINTS), PRINTS, "left_anti").agg(F.count("*").alias("hidden"))
     r, ends = unlike.crossJoin(hidden).first(), convergent(run)
@@ -172,7 +172,7 @@ def staleness(run: Run) -> DataFrame:
     t = run.sched.table()
     none = F.lit(None).cast("bigint")
     heard = t.select(maintain.heard(F.col("seq"), k).alias("step"), F.col("seq").alias("h"), none.alias("s"))
-    shown = run.installs.where("reflected is not null").select((F.col("step") / _scale(run)).cast("bigint").alias("step"), none.alias("h"), F.col("reflected").alias("s"))
+    shown = run.installs.where("reflected is not null").select(maintain.divided("step", _scale(run)).alias("step"), none.alias("h"), F.col("reflected").alias("s"))
     per = heard.unionByName(shown).groupBy("step").agg(F.max("h").alias("h"), F.max("s").alias("s"))
     bucket = maintain.step_bucket("step", k)
     per = running_max(running_max(per, bucket, ["step"], F.col("h"), "_h"), bucket, ["step"], F.col("s"), "_s")
